@@ -137,3 +137,16 @@ def shingle_sets(texts: list, words: int = 5) -> list[np.ndarray]:
         else:
             out.append(np.zeros(0, np.uint64))
     return out
+
+
+def slices(batch, column: str = "text", size: int = 8 << 20):
+    """Consecutive parts of an Arrow batch with about `size` bytes of text each, at least one row: bounds a worker's memory."""
+    import pyarrow.compute as pc
+
+    ends = np.cumsum(pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False).astype(np.int64))
+    at = 0
+    while at < batch.num_rows:
+        done = int(ends[at - 1]) if at else 0
+        stop = max(at + 1, int(np.searchsorted(ends, done + size, side="right")))
+        yield batch.slice(at, stop - at)
+        at = stop

@@ -4,19 +4,46 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
+from gridjoin.llm.media import media_columns
 from gridjoin.llm.ngram_join import ngram_jaccard_components
+from gridjoin.llm.pii import personal_data
+from gridjoin.llm.sentencepiece_codec import encoded
+from gridjoin.llm.topk import exact_topk
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op4_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return personal_data(table(spark, sf_dir, "documents"), redact=False)
+
+
+def op5_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return media_columns(table(spark, sf_dir, "documents"), full=False)
+
+
+def op7_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return encoded(table(spark, sf_dir, "documents"), ids=False)
+
+
+def op9_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    vectors = table(spark, sf_dir, "embeddings")
+    return exact_topk(vectors, vectors.where("vec_id % 50 = 0"))
+
+
 def op10_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_jaccard_components(table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict:
-    return {"op10_ngram_jaccard": op10_ngram_jaccard}
+    return {
+        "op4_personal_data": op4_personal_data,
+        "op5_media_columns": op5_media_columns,
+        "op7_sentencepiece": op7_sentencepiece,
+        "op9_exact_topk": op9_exact_topk,
+        "op10_ngram_jaccard": op10_ngram_jaccard,
+    }
 
 
 def oracle_sql() -> dict[str, str]:
