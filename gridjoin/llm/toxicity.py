@@ -18,10 +18,11 @@ from pyspark.sql import functions as F
 from gridjoin.llm._common import lay_out, mix64, slices, word_hashes
 
 CATEGORIES = ("low_quality", "toxic_english", "toxic_other", "toxic")
-SAMPLE = 6000  # labelled texts that the chain learns from, at most
+SAMPLE = 4000  # labelled texts that the chain learns from, at most
 FOLDS = 4
+CHUNK = 200  # texts whose features are made at once in training
 PICKED = 60  # features that a chain keeps for each category
-SUPPORT = 6  # texts that must hold a feature
+SUPPORT = 5  # texts that must hold a feature
 STEMS = (4, 5, 6)  # bytes of a word's beginning that count as features of their own
 RATE = 200.0
 RIDGE = 2.0
@@ -88,14 +89,20 @@ def _apply(x: np.ndarray, w: np.ndarray) -> np.ndarray:
     return _sigmoid(x @ w[:-1] + w[-1])
 
 
-def fit(texts: list[str], labels: np.ndarray) -> Chain:
-    """labels: one 0/1 column for each of CATEGORIES."""
+def _held(texts: list[str], at: int) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct features of each text, and the text's number from `at` on."""
     hashes, owner, _ = text_features(texts)
     order = np.lexsort((owner, hashes))
     hashes, owner = hashes[order], owner[order]
     first = np.ones(len(hashes), bool)
     first[1:] = (hashes[1:] != hashes[:-1]) | (owner[1:] != owner[:-1])
-    hashes, owner = hashes[first], owner[first]
+    return hashes[first], (owner[first] + at).astype(np.int32)
+
+
+def fit(texts: list[str], labels: np.ndarray) -> Chain:
+    """labels: one 0/1 column for each of CATEGORIES."""
+    pairs = [_held(texts[at : at + CHUNK], at) for at in range(0, len(texts), CHUNK)]
+    hashes, owner = (np.concatenate(x) for x in zip(*pairs))
     name, index, support = np.unique(hashes, return_inverse=True, return_counts=True)
     kept = []
     for c in range(labels.shape[1]):
@@ -107,7 +114,7 @@ def fit(texts: list[str], labels: np.ndarray) -> Chain:
         order = np.argsort(-z, kind="stable")[:PICKED]
         kept.append(name[order[z[order] > 2.5]])
     features = np.unique(np.concatenate(kept))
-    x = design(texts, features)
+    x = np.vstack([design(texts[at : at + CHUNK], features) for at in range(0, len(texts), CHUNK)])
     fold = np.arange(len(texts)) % FOLDS
     links, held = [], np.zeros((len(texts), 0))
     for c in range(labels.shape[1]):
@@ -161,7 +168,7 @@ SCHEMA = "doc_id long, " + ", ".join(f"p_{c} double" for c in CATEGORIES) + ", t
 def _score(chain: Chain | None):
     def run(batches):
         for batch in batches:
-            for part in slices(batch, size=4 << 20):
+            for part in slices(batch, size=2 << 20):
                 p, toxic = judged(chain, part.column("text").to_pylist())
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), *(pa.array(p[:, k]) for k in range(len(CATEGORIES))), pa.array(toxic)], [x.split()[0] for x in SCHEMA.split(", ")])
 
@@ -189,7 +196,7 @@ def without_toxic(docs: DataFrame, chain: Chain | None) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            for part in slices(batch, size=4 << 20):
+            for part in slices(batch, size=2 << 20):
                 yield part.filter(pa.array(~judged(chain, part.column("text").to_pylist())[1]))
 
     return docs.mapInArrow(run, docs.schema)
