@@ -1,11 +1,22 @@
-"""Registry of the engine's queries and of the SQL that checks them."""
+"""All registered queries of the engine."""
 
 from __future__ import annotations
 
+from pyspark.sql import DataFrame, SparkSession
+
+from gridjoin import registry
+from gridjoin.operators import aggregates, joins, relational, scans  # noqa: F401
+from gridjoin.streaming import queries as streams  # noqa: F401
+from gridjoin.workloads import cluster, schemes, skew  # noqa: F401
+
 
 def queries() -> dict:
-    return {}
+    return dict(registry.QUERIES)
+
+
+def oracle_sql() -> dict[str, str]:
+    return dict(registry.SQL)
 
 
-def oracle_sql() -> dict:
-    return {}
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return cluster.failing_machines(spark, sf_dir, threshold=1)
