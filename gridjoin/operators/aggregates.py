@@ -57,7 +57,7 @@ def agg_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("agg_pivot", "SELECT o_orderstatus, " + ", ".join(f"""count(*) FILTER (o_orderpriority = '{p}') AS "{p}" """ for p in ("1-URGENT", "2-HIGH")) + " FROM orders GROUP BY o_orderstatus")
 def agg_pivot(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return table(spark, sf_dir, "orders").groupBy("o_orderstatus").pivot("o_orderpriority", ["1-URGENT", "2-HIGH"]).agg(F.count("*")).na.fill(0)
+    return table(spark, sf_dir, "orders").groupBy("o_orderstatus").pivot("o_orderpriority", ["1-URGENT", "2-HIGH"]).agg(F.count(F.lit(1))).na.fill(0)
 
 
 @query("agg_stats", "SELECT l_returnflag, round(var_samp(l_quantity), 4) AS v, round(stddev_samp(l_quantity), 4) AS s, round(corr(l_quantity, l_linenumber), 4) AS c FROM lineitem GROUP BY l_returnflag")

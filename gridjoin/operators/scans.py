@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import uuid
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -140,13 +141,13 @@ def array_explode(spark: SparkSession, sf_dir: str) -> DataFrame:
     return table(spark, sf_dir, "embeddings").select("label", F.explode("embedding").alias("x")).where("x > 0").groupBy("label").agg(F.count("*").alias("n"))
 
 
-@query("array_higher_order", "SELECT vec_id, len(list_filter(embedding, x -> x > 0)) AS positive, CAST(list_sum(list_transform(embedding, x -> CAST(floor(CAST(x AS DOUBLE) * 256) AS BIGINT))) AS BIGINT) AS total FROM embeddings")
+@query("array_higher_order", "SELECT vec_id, len(list_filter(embedding, lambda x: x > 0)) AS positive, CAST(list_sum(list_transform(embedding, lambda x: CAST(floor(CAST(x AS DOUBLE) * 256) AS BIGINT))) AS BIGINT) AS total FROM embeddings")
 def array_higher_order(spark: SparkSession, sf_dir: str) -> DataFrame:
     total = F.aggregate("embedding", F.lit(0).cast("bigint"), lambda a, x: a + F.floor(x.cast("double") * 256))
     return table(spark, sf_dir, "embeddings").select("vec_id", F.size(F.filter("embedding", lambda x: x > 0)).cast("bigint").alias("positive"), total.alias("total"))
 
 
-@query("embedding_norm", "SELECT vec_id, round(sqrt(list_sum(list_transform(embedding, x -> CAST(x AS DOUBLE) * CAST(x AS DOUBLE)))), 4) AS norm FROM embeddings")
+@query("embedding_norm", "SELECT vec_id, round(sqrt(list_sum(list_transform(embedding, lambda x: CAST(x AS DOUBLE) * CAST(x AS DOUBLE)))), 4) AS norm FROM embeddings")
 def embedding_norm(spark: SparkSession, sf_dir: str) -> DataFrame:
     total = F.aggregate("embedding", F.lit(0.0), lambda a, x: a + x.cast("double") * x.cast("double"))
     return table(spark, sf_dir, "embeddings").select("vec_id", F.round(F.sqrt(total), 4).alias("norm"))
@@ -166,8 +167,6 @@ def json_props(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("udf_scalar_arrow", "SELECT p_partkey, CASE WHEN p_retailprice < 1000 THEN 'low' WHEN p_retailprice < 1500 THEN 'mid' ELSE 'high' END AS band FROM part")
 def udf_scalar_arrow(spark: SparkSession, sf_dir: str) -> DataFrame:
-    import pandas as pd
-
     @F.pandas_udf("string")
     def band(price: pd.Series) -> pd.Series:
         return pd.cut(price, [float("-inf"), 1000, 1500, float("inf")], right=False, labels=["low", "mid", "high"]).astype(str)
@@ -177,8 +176,6 @@ def udf_scalar_arrow(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("udf_grouped_agg", "SELECT l_suppkey, CAST(sum(CAST(l_quantity AS BIGINT) * l_linenumber) AS BIGINT) AS weighted FROM lineitem GROUP BY l_suppkey")
 def udf_grouped_agg(spark: SparkSession, sf_dir: str) -> DataFrame:
-    import pandas as pd
-
     @F.pandas_udf("bigint")
     def weighted(q: pd.Series, n: pd.Series) -> int:
         return int((q.astype("int64") * n).sum())

@@ -119,12 +119,19 @@ EXAMPLE = {
     "random": RandomCube.plan(_Names(), EQUAL, 64),
     "mixed": MixedCube.plan(_Names(), EQUAL, 64, {"r_y"}),
 }
+
+
+def shown(cube: Cube) -> str:
+    """Sizes of the axes that divide anything."""
+    return " x ".join(str(d) for d in cube.dims if d > 1)
+
+
 CASES = [("hash", False), ("random", False), ("mixed", False), ("hash", True), ("random", True), ("mixed", True)]
 
 
 def _summary_sql(scheme: str, skew: bool) -> str:
     cube = EXAMPLE[scheme]
-    return f"""SELECT '{scheme}' AS scheme, '{"skewed" if skew else "uniform"}' AS data, '{" x ".join(map(str, cube.dims))}' AS dims, routed, max_load, cells_used,
+    return f"""SELECT '{scheme}' AS scheme, '{"skewed" if skew else "uniform"}' AS data, '{shown(cube)}' AS dims, routed, max_load, cells_used,
 round(max_load / h, 4) AS load_in_h, round(max_load * cells_used / routed, 4) AS skew_degree, round(routed / (3.0 * h), 4) AS replication
 FROM (WITH {SKEWED_SQL if skew else UNIFORM_SQL}, c AS ({routed_sql(_Names(), cube)}), l AS (SELECT cell, sum(n) AS load FROM c GROUP BY cell)
 SELECT CAST(sum(load) AS BIGINT) AS routed, CAST(max(load) AS BIGINT) AS max_load, count(*) AS cells_used, CAST((SELECT count(*) FROM r) AS DOUBLE) AS h FROM l)"""
@@ -138,7 +145,7 @@ def load_table(spark: SparkSession, sf_dir: str) -> DataFrame:
     for scheme, skew in CASES:
         cube = EXAMPLE[scheme]
         one = metrics.load_summary(routed_counts(example_graph(spark, sf_dir, skew), cube), h)
-        one = one.select(F.lit(scheme).alias("scheme"), F.lit("skewed" if skew else "uniform").alias("data"), F.lit(" x ".join(map(str, cube.dims))).alias("dims"), "routed", "max_load", "cells_used", "load_in_h", "skew_degree", F.round(F.col("routed") / (3.0 * h), 4).alias("replication"))
+        one = one.select(F.lit(scheme).alias("scheme"), F.lit("skewed" if skew else "uniform").alias("data"), F.lit(shown(cube)).alias("dims"), "routed", "max_load", "cells_used", "load_in_h", "skew_degree", F.round(F.col("routed") / (3.0 * h), 4).alias("replication"))
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -161,7 +168,7 @@ KNOWN = [("hash", "8 x 8", 0.265625, 5.666667), ("random", "4 x 4 x 4", 0.75, 16
 
 @query("best_dims_table", "SELECT * FROM (VALUES " + ", ".join(f"('{a}', '{b}', CAST({c} AS DOUBLE), CAST({d} AS DOUBLE))" for a, b, c, d in KNOWN) + ") AS t(scheme, dims, load_in_h, replication)")
 def best_dims_table(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = [(k, " x ".join(map(str, c.dims)), round(c.predicted_load(), 6), round(c.predicted_replication(), 6)) for k, c in EXAMPLE.items()]
+    rows = [(k, shown(c), round(c.predicted_load(), 6), round(c.predicted_replication(), 6)) for k, c in EXAMPLE.items()]
     return spark.createDataFrame(rows, "scheme string, dims string, load_in_h double, replication double")
 
 
@@ -195,8 +202,8 @@ def network_factors(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("skew_verdicts", """SELECT 'orders' AS rel, 'o_orderkey' AS key, count(*) = count(DISTINCT o_orderkey) AS skew_free FROM orders
 UNION ALL SELECT 'part', 'p_partkey', count(*) = count(DISTINCT p_partkey) FROM part UNION ALL SELECT 'supplier', 's_suppkey', count(*) = count(DISTINCT s_suppkey) FROM supplier
 UNION ALL SELECT 'customer', 'c_custkey', count(*) = count(DISTINCT c_custkey) FROM customer UNION ALL SELECT 'events', 'event_id', count(*) = count(DISTINCT event_id) FROM events
-UNION ALL SELECT 'lineitem', 'l_linenumber', (SELECT max(c) * 64 <= sum(c) FROM (SELECT count(*) AS c FROM lineitem GROUP BY l_linenumber)) FROM lineitem
-UNION ALL SELECT 'lineitem', 'l_orderkey', (SELECT max(c) * 64 <= sum(c) FROM (SELECT count(*) AS c FROM lineitem GROUP BY l_orderkey)) FROM lineitem""")
+UNION ALL SELECT 'lineitem', 'l_linenumber', (SELECT max(c) * 64 <= sum(c) FROM (SELECT count(*) AS c FROM lineitem GROUP BY l_linenumber))
+UNION ALL SELECT 'lineitem', 'l_orderkey', (SELECT max(c) * 64 <= sum(c) FROM (SELECT count(*) AS c FROM lineitem GROUP BY l_orderkey))""")
 def skew_verdicts(spark: SparkSession, sf_dir: str) -> DataFrame:
     keys = [("orders", "o_orderkey"), ("part", "p_partkey"), ("supplier", "s_suppkey"), ("customer", "c_custkey"), ("events", "event_id"), ("lineitem", "l_linenumber"), ("lineitem", "l_orderkey")]
     rows = [(t, k, skew_verdict(table(spark, sf_dir, t), k, 64).skew_free) for t, k in keys]
