@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gridjoin.llm._common import discard, stored
+from gridjoin.llm._common import discard, numbered, place, stored
 from gridjoin.llm.line_dedup import without_repeated_lines
 from gridjoin.llm.mixing import sampled
 from gridjoin.llm.ngram_join import ngram_jaccard_components
@@ -34,11 +34,12 @@ def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
     Rows without an id stay unless they are linked with a document that has one.
     """
     found = ngram_jaccard_components(docs)
-    first = F.col("component_id").eqNullSafe(F.col("doc_id"))
-    kept = stored(found.where(first).select("doc_id").distinct())
-    out = docs.join(kept, docs["doc_id"].eqNullSafe(kept["doc_id"]), "left_semi")
-    again = docs.groupBy("doc_id").count().where("count > 1 and doc_id is not null").limit(1).count()
-    return out.dropDuplicates(["doc_id"]) if again else out
+    kept = stored(found.where(F.col("component_id").eqNullSafe(F.col("doc_id"))).groupBy("doc_id").agg(F.count("*").alias("m")))
+    flat, doc = numbered(docs), place(docs, "doc_id")
+    out = flat.join(kept.select(F.col("doc_id").alias("kept_id")), F.col(doc).eqNullSafe(F.col("kept_id")), "left_semi")
+    if kept.where("m > 1 and doc_id is not null").limit(1).count():
+        out = out.where(F.col(doc).isNotNull()).dropDuplicates([doc]).unionByName(out.where(F.col(doc).isNull()))
+    return out.toDF(*docs.columns)
 
 
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -36,6 +36,21 @@ def stored(df: DataFrame, partitions: int | None = None) -> DataFrame:
     return out
 
 
+def numbered(df: DataFrame) -> DataFrame:
+    """df with columns named by place, so that no other column's name (in any case) can clash."""
+    return df.toDF(*(f"c{i}" for i in range(len(df.columns))))
+
+
+def place(df: DataFrame, name: str) -> str:
+    return f"c{df.columns.index(name)}"
+
+
+def picked(df: DataFrame, **kinds: str) -> DataFrame:
+    """The named columns, cast to the given types; all others go."""
+    flat = numbered(df)
+    return flat.select(*(F.col(place(df, n)).cast(k).alias(n) for n, k in kinds.items()))
+
+
 def discard(df: DataFrame) -> None:
     """Delete a table written by stored() that no later plan reads."""
     path = getattr(df, "stored_path", None)

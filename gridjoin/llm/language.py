@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridjoin.llm._common import slices
+from gridjoin.llm._common import picked, slices
 
 SAMPLE = 2000  # labelled texts that the network learns from, at most
 CROP = 2000  # characters of each that are looked at, from a place dealt by the id
@@ -219,6 +219,6 @@ def predicted_languages(docs: DataFrame, limit: int = SAMPLE) -> DataFrame:
     ignored; an empty table gives no rows. At most `limit` labelled rows are learned from (documented bound).
     """
     rest = F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary")) % 4
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang"), (rest == 2).alias("held_out"))
+    docs = picked(docs, doc_id="long", text="string", lang="string").withColumn("held_out", rest == 2)
     net = train(labelled_sample(docs, limit))
     return docs.select("doc_id", "text", "held_out").mapInArrow(_predict(net), SCHEMA)

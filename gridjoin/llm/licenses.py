@@ -11,6 +11,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from gridjoin.llm._common import picked
+
 WORDS, PERCENT = 5, 80
 BANDS, ROWS = 16, 1
 # Wording of public license notices.
@@ -91,7 +93,7 @@ def license_scan(docs: DataFrame, templates: dict[str, str] = TEMPLATES, percent
     every = sorted(set().union(*minima.values())) if minima else []
     literal = lambda values: F.array(*(F.lit(v) for v in sorted(values))).cast("array<bigint>")
 
-    text = docs.select(F.col("doc_id").cast("long").alias("doc_id"), words_of(F.col("text").cast("string")).alias("words"))
+    text = picked(docs, doc_id="long", text="string").select("doc_id", words_of(F.col("text")).alias("words"))
     hashed = text.select("doc_id", "words", _once(F.col("words"), shingle_hashes).alias("hashes")).where(F.arrays_overlap("hashes", literal(every)))
 
     def starts(m: int, step: int, wanted: set[int]) -> Column:

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridjoin.llm._common import mix64, parts, text_bytes
+from gridjoin.llm._common import mix64, numbered, parts, picked, place, text_bytes
 
 BUCKET_BYTES, SHARD_BYTES = 8 << 20, 8 << 20  # of text
 LEAST_LENGTH, LEAST_DOCS = 40, 5
@@ -108,18 +108,18 @@ def _key_array(data: bytes) -> np.ndarray:
     return np.frombuffer(data, "<u8").reshape(-1, 2)
 
 
-def _ids(table: pa.Table) -> list[int]:
-    return [NO_ID if d is None else d for d in table.column("doc_id").to_pylist()]
+def _ids(table: pa.Table, doc: str) -> list[int]:
+    return [NO_ID if d is None else d for d in table.column(doc).to_pylist()]
 
 
-def _send(shards: int):
+def _send(shards: int, doc: str, text: str):
     def run(key: tuple[pa.Scalar, ...], docs: pa.Table) -> pa.Table:
         found: dict[bytes, dict[int, None] | set] = {}
-        for doc, text in zip(_ids(docs), docs.column("text").to_pylist()):
-            for line in (text or "").encode("utf-8", "surrogatepass").split(b"\n"):
+        for doc_id, body in zip(_ids(docs, doc), docs.column(text).to_pylist()):
+            for line in (body or "").encode("utf-8", "surrogatepass").split(b"\n"):
                 k = line_key(line)
                 if k is not None:
-                    found.setdefault(k, set()).add(doc)
+                    found.setdefault(k, set()).add(doc_id)
         by_shard: dict[int, list] = {}
         for k, docs_ in found.items():
             by_shard.setdefault(int.from_bytes(k[:4], "little") % shards, []).append((k, len(docs_), max(docs_)))
@@ -161,34 +161,36 @@ def _answer(least_docs: int):
     return run
 
 
-def _drop(report: bool):
+def _drop(report: bool, doc: str, text: str):
     def run(docs: pa.Table, answers: pa.Table) -> pa.Table:
         owner: dict[bytes, int] = {}
         for names, last in zip(answers.column("keys").to_pylist(), answers.column("largest").to_pylist()):
             owner.update((names[16 * i : 16 * i + 16], d) for i, d in enumerate(np.frombuffer(last, "<i8").tolist()))
         kept, lines, dropped = [], [], []
-        for doc, text in zip(_ids(docs), docs.column("text").to_pylist()):
-            every = (text or "").encode("utf-8", "surrogatepass").split(b"\n")
-            stay = [x for x in every if owner.get(line_key(x), doc) == doc] if owner else every
+        for doc_id, body in zip(_ids(docs, doc), docs.column(text).to_pylist()):
+            every = (body or "").encode("utf-8", "surrogatepass").split(b"\n")
+            stay = [x for x in every if owner.get(line_key(x), doc_id) == doc_id] if owner else every
             lines.append(len(every))
             dropped.append(len(every) - len(stay))
-            kept.append(None if text is None else b"\n".join(stay))
+            kept.append(None if body is None else b"\n".join(stay))
         if report:
-            return pa.table({"doc_id": docs.column("doc_id"), "n_lines": pa.array(lines, pa.int64()), "n_dropped": pa.array(dropped, pa.int64()), "kept_sha256": pa.array([hashlib.sha256(k or b"").hexdigest() for k in kept], pa.string())})
-        docs = docs.drop_columns(["__bucket"])
-        at = docs.schema.get_field_index("text")
+            return pa.table({"doc_id": docs.column(doc), "n_lines": pa.array(lines, pa.int64()), "n_dropped": pa.array(dropped, pa.int64()), "kept_sha256": pa.array([hashlib.sha256(k or b"").hexdigest() for k in kept], pa.string())})
+        docs = docs.drop_columns(["bucket"])
+        at = docs.schema.get_field_index(text)
         return docs.set_column(at, docs.schema.field(at), pa.array([None if k is None else k.decode("utf-8", "surrogatepass") for k in kept], docs.schema.field(at).type))
 
     return run
 
 
 def _cogrouped(docs: DataFrame, report: bool, least_docs: int) -> DataFrame:
-    total = text_bytes(docs)
+    flat, doc, text = numbered(docs), place(docs, "doc_id"), place(docs, "text")
+    total = text_bytes(flat.select(F.col(text).alias("text")))
     buckets, shards = parts(total, BUCKET_BYTES, 8), parts(total, SHARD_BYTES, 16)
-    dealt = docs.withColumn("__bucket", F.pmod(F.xxhash64("doc_id"), F.lit(buckets)).cast("int"))
-    lines = dealt.groupBy("__bucket").applyInArrow(_send(shards), SENT)
+    dealt = flat.withColumn("bucket", F.pmod(F.xxhash64(doc), F.lit(buckets)).cast("int"))
+    lines = dealt.groupBy("bucket").applyInArrow(_send(shards, doc, text), SENT)
     answers = lines.groupBy("shard").applyInArrow(_answer(least_docs), BACK)
-    return dealt.groupBy("__bucket").cogroup(answers.groupBy("bucket")).applyInArrow(_drop(report), REPORT if report else docs.schema)
+    out = dealt.groupBy("bucket").cogroup(answers.groupBy("bucket")).applyInArrow(_drop(report, doc, text), REPORT if report else flat.schema)
+    return out if report else out.toDF(*docs.columns)
 
 
 def dropped_lines(docs: DataFrame, least_docs: int = LEAST_DOCS) -> DataFrame:
@@ -199,13 +201,17 @@ def dropped_lines(docs: DataFrame, least_docs: int = LEAST_DOCS) -> DataFrame:
     lines except in the document of the largest id, which keeps all of its own. Rows of one id count as one document, a null id
     as the smallest; other columns are ignored; an empty table gives no rows.
     """
-    return _cogrouped(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")), True, least_docs)
+    return _cogrouped(picked(docs, doc_id="long", text="string"), True, least_docs)
 
 
 def without_repeated_lines(docs: DataFrame, least_docs: int = LEAST_DOCS) -> DataFrame:
     """The rows of docs, all columns, with those lines gone from text (null texts stay null) and n_chars, if there, counted anew."""
     out = _cogrouped(docs, False, least_docs)
-    return out.withColumn("n_chars", F.when(F.col("text").isNotNull(), F.length("text").cast(docs.schema["n_chars"].dataType))) if "n_chars" in docs.columns else out
+    if "n_chars" not in docs.columns:
+        return out
+    flat, at = numbered(out), place(docs, "n_chars")
+    body = F.col(place(docs, "text"))
+    return flat.withColumn(at, F.when(body.isNotNull(), F.length(body).cast(docs.schema["n_chars"].dataType))).toDF(*docs.columns)
 
 
 #: DuckDB; blanks are listed by code.

@@ -17,7 +17,8 @@ from math import gcd
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
+
+from gridjoin.llm._common import picked
 
 UNIT = 576  # payloads are a positive multiple of this
 FILL = b"\xff"
@@ -189,4 +190,4 @@ def media_columns(docs: DataFrame, full: bool = True) -> DataFrame:
     texts give one unit of fill; equal texts give equal values; null and repeated ids stay; other columns are ignored; an
     empty table gives no rows. Nothing is shuffled, each text is worked on alone.
     """
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(_convert(full), FULL if full else SCHEMA)
+    return picked(docs, doc_id="long", text="string").mapInArrow(_convert(full), FULL if full else SCHEMA)

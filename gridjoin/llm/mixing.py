@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from gridjoin.llm._common import stored
+from gridjoin.llm._common import numbered, picked, place, stored
 
 MARGINS = ("source", "lang", "topic")
 POWER = 0.7  # default targets: shares of each margin to this power
@@ -92,14 +92,14 @@ def mixed(docs: DataFrame, targets: dict | None = None, keep: float = KEEP) -> D
     else shares their cell. Rows of one id share the draw, so repeated rows are kept or left together; other columns are
     ignored; an empty table gives no rows.
     """
-    return _with_draw(docs, targets, keep).select("doc_id", "source", "lang", "topic", "tokens", "probability", "kept")
+    return _with_draw(picked(docs, doc_id="long", text="string", source="string", lang="string"), targets, keep).select("doc_id", "source", "lang", "topic", "tokens", "probability", "kept")
 
 
 def sampled(docs: DataFrame, targets: dict | None = None, keep: float = KEEP) -> DataFrame:
     """The rows of docs, all columns, that mixed() keeps."""
-    names = docs.columns
-    packed = docs.select(F.struct(*(F.col(f"`{c}`") for c in names)).alias("row"), *(F.col(c) for c in ("doc_id", "text", "source", "lang")))
-    return _with_draw(packed, targets, keep).where("kept").select("row.*")
+    flat = numbered(docs)
+    packed = flat.select(F.struct(*flat.columns).alias("row"), *(F.col(place(docs, c)).alias(c) for c in ("doc_id", "text", "source", "lang")))
+    return _with_draw(packed, targets, keep).where("kept").select("row.*").toDF(*docs.columns)
 
 
 def _with_draw(docs: DataFrame, targets: dict | None, keep: float) -> DataFrame:

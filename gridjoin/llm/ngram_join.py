@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridjoin.llm._common import parts, shingle_sets, stored
+from gridjoin.llm._common import parts, picked, shingle_sets, stored
 from gridjoin.llm.components import components
 
 BUCKET_BYTES = 8 << 20  # texts of a bucket
@@ -298,7 +298,7 @@ def ngram_jaccard_components(docs: DataFrame, words: int = 5, percent: int = 80)
     the smallest unless all are). Repeated rows and repeated ids stay, each row with its own text's values; other columns
     are ignored. An empty table gives no rows. Shingles compare by 48 bits of a hash and their fragment.
     """
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    docs = picked(docs, doc_id="long", text="string")
     spread = 1 << 30
     named = docs.withColumn("bucket", F.pmod(F.xxhash64("doc_id", F.length("text")), F.lit(spread)))
     keyed = stored(named.mapInArrow(_keys, KEYED))

@@ -16,8 +16,8 @@ from functools import lru_cache
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
+from gridjoin.llm._common import picked
 from gridjoin.llm.boosting import Boosted
 
 KINDS = ("email", "ip", "card", "phone")
@@ -218,4 +218,4 @@ def personal_data(docs: DataFrame, redact: bool = True) -> DataFrame:
     redact adds the text with all spans replaced. Null texts count as empty (their redacted text stays null); null and
     repeated ids stay; other columns are ignored; an empty table gives no rows. Every text is worked on alone and whole.
     """
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(_rows(redact), SCHEMA + (", redacted string" if redact else ""))
+    return picked(docs, doc_id="long", text="string").mapInArrow(_rows(redact), SCHEMA + (", redacted string" if redact else ""))

@@ -17,9 +17,8 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
-from gridjoin.llm._common import slices
+from gridjoin.llm._common import picked, slices
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
@@ -316,4 +315,4 @@ def encoded(docs: DataFrame, path: str = MODEL, ids: bool = True) -> DataFrame:
     Null and empty texts have no tokens; null and repeated ids stay; other columns are ignored; an empty table gives no rows.
     path names a model file that every executor can read.
     """
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(_encode(path, ids), SCHEMA + (", ids array<int>" if ids else ""))
+    return picked(docs, doc_id="long", text="string").mapInArrow(_encode(path, ids), SCHEMA + (", ids array<int>" if ids else ""))

@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from gridjoin.llm._common import parts, stored
+from gridjoin.llm._common import parts, picked, stored
 
 DATA_BLOCK, QUERY_BLOCK = 4096, 1024
 LOOSE = 48  # nodes of so few points are not divided
@@ -178,8 +178,7 @@ def exact_topk(vectors: DataFrame, queries: DataFrame, k: int = 5) -> DataFrame:
     """
 
     def clean(df: DataFrame) -> DataFrame:
-        x = F.transform("embedding", lambda v: v.cast("double"))
-        df = df.select(F.col("vec_id").cast("long").alias("vec_id"), x.alias("vector")).where("vec_id is not null and vector is not null and size(vector) > 0")
+        df = picked(df, vec_id="long", embedding="array<double>").withColumnRenamed("embedding", "vector").where("vec_id is not null and vector is not null and size(vector) > 0")
         return df.where(F.forall("vector", lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v) < float("inf")))).withColumn("dim", F.size("vector"))
 
     data, asked = clean(vectors), clean(queries).groupBy("vec_id").agg(F.max(F.struct("vector", "dim")).alias("v")).select("vec_id", "v.vector", "v.dim")

@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridjoin.llm._common import lay_out, mix64, slices, word_hashes
+from gridjoin.llm._common import lay_out, mix64, picked, slices, word_hashes
 
 CATEGORIES = ("low_quality", "toxic_english", "toxic_other", "toxic")
 SAMPLE = 4000  # labelled texts that the chain learns from, at most
@@ -155,9 +155,9 @@ def learned(docs: DataFrame, labels: DataFrame, limit: int = SAMPLE) -> Chain |
     A row of labels(doc_id, toxic, quality) counts if toxic is not null; of repeated ids the greatest label counts.
     """
     deal = F.xxhash64("doc_id", F.lit(17))
-    dealt = labels.where("toxic is not null and doc_id is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max(F.col("toxic").cast("int")).alias("toxic"), F.max((F.coalesce(F.col("quality").cast("int"), F.lit(1)) == 0).cast("int")).alias("low_quality"))
+    dealt = picked(labels, doc_id="long", toxic="int", quality="int").where("toxic is not null and doc_id is not null").groupBy("doc_id").agg(F.max("toxic").alias("toxic"), F.max((F.coalesce("quality", F.lit(1)) == 0).cast("int")).alias("low_quality"))
     chosen = dealt.withColumn("deal", deal).orderBy("deal", "doc_id").limit(limit)  # at most `limit` narrow rows are broadcast
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.coalesce((F.col("lang") == "en").cast("int"), F.lit(0)).alias("english")).where("text is not null")
+    texts = picked(docs, doc_id="long", text="string", lang="string").select("doc_id", "text", F.coalesce((F.col("lang") == "en").cast("int"), F.lit(0)).alias("english")).where("text is not null")
     model = texts.join(F.broadcast(chosen), "doc_id").withColumn("one", F.lit(0)).groupBy("one").applyInArrow(_learn, "model binary").collect()
     return pickle.loads(model[0].model) if model else None
 
@@ -188,7 +188,7 @@ def toxicity(docs: DataFrame, chain: Chain | None) -> DataFrame:
     Null and empty texts have probability 0 and are not toxic, as has every text if chain is None (nothing labelled). Whole
     texts are read; null and repeated ids stay; other columns are ignored; an empty table gives no rows.
     """
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(_score(chain), SCHEMA)
+    return picked(docs, doc_id="long", text="string").mapInArrow(_score(chain), SCHEMA)
 
 
 def without_toxic(docs: DataFrame, chain: Chain | None) -> DataFrame:

@@ -1,0 +1,354 @@
+"""Every operator against brute force on small tables, and on nulls, empty texts, ties, repeated rows and clashing columns."""
+
+import hashlib
+import math
+import random
+import re
+import zlib
+
+import numpy as np
+import pyarrow as pa
+import pytest
+
+import corpus_pipeline
+from gridjoin.llm import language, licenses, line_dedup, media, mixing, ngram_join, pii, sentencepiece_codec, topk, toxicity
+from gridjoin.llm._common import shingle_sets
+from gridjoin.llm.components import components
+
+SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, bucket int, key string, TEXT string, cell int, n long, topic int, tokens string, row int"
+WORDS = "the of and to in that was he it with as his on be at by had not are but from or have an they".split()
+
+
+def _text(r, n):
+    return " ".join(r.choice(WORDS) + r.choice(["", "x", "y", "zz"]) for _ in range(n))
+
+
+def _rows(seed=1):
+    r = random.Random(seed)
+    out = []
+    line = "This line is long enough to count and it comes back in many texts"
+    base = _text(r, 60)
+    for i in range(60):
+        words = base.split()
+        for _ in range(i % 9):
+            words[r.randrange(len(words))] = r.choice(["q", "w"])
+        out.append((i, " ".join(words), "en", "a"))
+    for i in range(60, 90):
+        out.append((i, f"{line}  \n{_text(r, 30)}\n {line.upper()}\n", r.choice(["fr", "de"]), "b"))
+    out += [(90, None, None, None), (91, "", "en", "a"), (92, " \t\n", "en", None), (93, "one two", "en", "a"), (94, "one  TWO", "en", "a"), (95, "a " * 3000, "en", "a"), (None, "null id here with some more words", None, "a"), (96, base, "en", "a"), (96, base, "en", "a"), (97, "ééé üüü " * 30, "fr", "b"), (98, "1234 5678", "en", "a"), (99, line, "de", "a")]
+    out.append((100, "very " + "long" * 20000 + " text", "en", "c"))
+    return [(*x, len(x[1]) if x[1] is not None else None, 1, "k", "T", 2, 3, 4, "t", 5) for x in out]
+
+
+@pytest.fixture(scope="module")
+def docs(spark):
+    return spark.createDataFrame(_rows(), SCHEMA).repartition(5).cache()
+
+
+@pytest.fixture(scope="module")
+def none(spark):
+    return spark.createDataFrame([], SCHEMA)
+
+
+@pytest.fixture(scope="module", autouse=True)
+def exact_names(spark):
+    """The fixture has columns text and TEXT."""
+    spark.conf.set("spark.sql.caseSensitive", "true")
+    yield
+    spark.conf.set("spark.sql.caseSensitive", "false")
+
+
+def _words(text):
+    low = (text or "").translate({c: c + 32 for c in range(65, 91)})
+    return re.findall(r"[^\x20\x09-\x0D]+", low)
+
+
+def _set(text):
+    w = _words(text)
+    return {tuple(w[i : i + 5]) for i in range(len(w) - 4)} if len(w) >= 5 else {tuple(w)} if w else set()
+
+
+def _components(texts):
+    """(id, text) rows -> component of each row."""
+    sets = [_set(t) for _, t in texts]
+    up = list(range(len(texts)))
+
+    def find(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    for i in range(len(texts)):
+        for j in range(i):
+            inter = len(sets[i] & sets[j])
+            if sets[i] and sets[j] and 100 * inter >= 80 * (len(sets[i]) + len(sets[j]) - inter):
+                up[find(i)] = find(j)
+    least = {}
+    for i, (d, _) in enumerate(texts):
+        if d is not None:
+            least[find(i)] = min(least.get(find(i), d), d)
+    return [(d, len(sets[i]), least.get(find(i)) if sets[i] else d) for i, (d, _) in enumerate(texts)]
+
+
+def test_shingles_match_definition():
+    texts = [r[1] for r in _rows()]
+    assert [len(s) for s in shingle_sets(texts)] == [len(_set(t)) for t in texts]
+
+
+def _none_first(rows):
+    return sorted(rows, key=lambda r: [(x is not None, x) for x in r])
+
+
+def test_ngram_join(docs, none):
+    got = [tuple(r) for r in ngram_join.ngram_jaccard_components(docs).collect()]
+    assert _none_first(got) == _none_first(_components([(r[0], r[1]) for r in _rows()]))
+    assert ngram_join.ngram_jaccard_components(none).count() == 0
+
+
+def test_ngram_join_of_large_clusters(spark, monkeypatch):
+    """Clusters of several chunks: open texts meet the other chunks."""
+    monkeypatch.setattr(ngram_join, "CHUNK", 4)
+    r = random.Random(5)
+    base = [f"w{i}" for i in range(80)]
+    rows = []
+    for i in range(40):
+        w = list(base)
+        for _ in range(r.randint(0, 4)):
+            w[r.randrange(80)] = f"n{i}"
+        rows.append((i, " ".join(w)))
+    got = [tuple(x) for x in ngram_join.ngram_jaccard_components(spark.createDataFrame(rows, "doc_id long, text string")).collect()]
+    assert sorted(got) == sorted(_components(rows))
+
+
+def test_ngram_join_on_given_documents(spark, sf):
+    d = spark.read.parquet(f"{sf}/documents.parquet")
+    rows = [(x.doc_id, x.text) for x in d.collect()]
+    assert sorted(tuple(x) for x in ngram_join.ngram_jaccard_components(d).collect()) == sorted(_components(rows))
+
+
+def test_components(spark):
+    links = [(i, i + 1) for i in range(1, 40)] + [(100, 90), (90, 95), (7, 7), (None, 3), (200, 201)]
+    got = {r.node: r.root for r in components(spark.createDataFrame(links, "a long, b long")).collect()}
+    assert got == {i: 1 for i in range(1, 41)} | {90: 90, 95: 90, 100: 90, 200: 200, 201: 200}
+    assert components(spark.createDataFrame([], "a long, b long")).count() == 0
+
+
+def _line_brute(rows, least=5):
+    key = lambda x: (lambda k: k if len(k) >= 40 else None)(x.strip(" \t\n\x0b\x0c\r").translate({c: c + 32 for c in range(65, 91)}))
+    held = {}
+    for d, t in rows:
+        for x in (t or "").split("\n"):
+            if key(x):
+                held.setdefault(key(x), set()).add(-(1 << 63) if d is None else d)
+    out = []
+    for d, t in rows:
+        every = (t or "").split("\n")
+        stay = [x for x in every if not (key(x) and len(held[key(x)]) >= least and max(held[key(x)]) != d)]
+        out.append((d, len(every), len(every) - len(stay), hashlib.sha256("\n".join(stay).encode()).hexdigest()))
+    return out
+
+
+def test_line_dedup(docs, none):
+    got = [tuple(r) for r in line_dedup.dropped_lines(docs).collect()]
+    want = _line_brute([(r[0], r[1]) for r in _rows()])
+    assert _none_first(got) == _none_first(want) and sum(r[2] for r in want) > 50
+    assert line_dedup.dropped_lines(none).count() == 0
+    after = line_dedup.without_repeated_lines(docs)
+    assert after.schema == docs.schema and after.count() == docs.count()
+    assert {(r.doc_id, hashlib.sha256((r.text or "").encode()).hexdigest()) for r in after.select("doc_id", "text").collect()} == {(r[0], r[3]) for r in want}
+    assert all(r.n_chars == (None if r.text is None else len(r.text)) for r in after.select("text", "n_chars").collect())
+
+
+def test_perfect_hash_is_minimal_and_perfect():
+    keys = np.random.default_rng(1).integers(0, 2**63, (5000, 2)).astype(np.uint64)
+    h = line_dedup.PerfectHash(keys)
+    assert sorted(h(keys).tolist()) == list(range(5000)) and h.size == 5000
+    index = line_dedup.Index(keys, np.arange(5000), np.arange(5000) * 2)
+    assert index.probe(keys)[0].tolist() == list(range(5000))
+    other = np.random.default_rng(2).integers(0, 2**63, (2000, 2)).astype(np.uint64)
+    assert (index.probe(other)[0] == 0).mean() > 0.99
+
+
+def test_languages(spark, docs, none):
+    got = {(r.doc_id, r.lang_pred, r.held_out) for r in language.predicted_languages(docs, 50).collect()}
+    assert {(90, "und"), (91, "und"), (92, "und"), (98, "und")} <= {(d, lang) for d, lang, _ in got}
+    assert all(h == (zlib.crc32(b"" if d is None else str(d).encode()) % 4 == 2) for d, _, h in got)
+    assert language.predicted_languages(none).count() == 0
+    unlabelled = docs.withColumn("lang", pytest.importorskip("pyspark.sql.functions").lit(None).cast("string"))
+    assert {r.lang_pred for r in language.predicted_languages(unlabelled).collect()} == {"und"}
+
+
+def test_language_accuracy_on_held_out_texts(spark):
+    d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    got = language.predicted_languages(d).join(d.select("doc_id", "lang"), "doc_id").where("held_out").collect()
+    assert len(got) > 200 and sum(r.lang == r.lang_pred for r in got) / len(got) > 0.97
+
+
+def test_gradients_of_the_network():
+    rng = np.random.default_rng(0)
+    u, c = 3, 2
+    net = language.Network(rng.standard_normal((2, 256, 3 * u)), rng.standard_normal((2, u, 3 * u)), rng.standard_normal((2, u, c)), np.zeros(c), ["a", "b"])
+    windows, labels = rng.integers(97, 100, (6, 4)).astype(np.uint8), np.array([0, 1, 0, 1])
+    _, grads = language._train_step(net, windows, labels)
+    for w, g, at in ((net.table, grads[0], (0, 97, 2)), (net.table, grads[0], (1, 98, 7)), (net.state, grads[1], (0, 1, 4)), (net.state, grads[1], (1, 2, 8)), (net.out, grads[2], (1, 0, 1))):
+        keep, e = w[at], 1e-3
+        w[at] = keep + e
+        up = language._train_step(net, windows, labels)[0]
+        w[at] = keep - e
+        down = language._train_step(net, windows, labels)[0]
+        w[at] = keep
+        assert math.isclose((up - down) / (2 * e), g[at], rel_tol=0.05, abs_tol=2e-4)
+
+
+EMAIL = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
+IP = re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)")
+
+
+def test_base_spans_match_plain_patterns():
+    r = random.Random(3)
+    for _ in range(3000):
+        x = "".join(r.choice("a1.@-+ %4") for _ in range(r.randint(0, 30)))
+        want = [("email", *m.span()) for m in EMAIL.finditer(x)] + [("ip", *m.span()) for m in IP.finditer(x) if all(int(p) < 256 for p in m.group().split("."))]
+        assert [s for s in pii.base_spans(x) if s[0] in ("email", "ip")] == want
+
+
+def test_personal_data(docs, none, spark):
+    text = "mail a.b@c.de, host 10.0.0.1, card 4111 1111 1111 1111, call +1 (555) 123-4567, write to x.y [at] z [dot] org; version 1.2.3.400"
+    got = pii.personal_data(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
+    assert (got.n_email, got.n_ip, got.n_card, got.n_phone) == (1, 1, 1, 1) and got.n_added >= 1
+    assert got.redacted.startswith("mail <email>, host <ip>, card <card>, call <phone>, write to <email>")
+    empty = hashlib.sha256(b"").hexdigest()
+    rows = {r.doc_id: r for r in pii.personal_data(docs).collect()}
+    assert rows[90].base_sha256 == empty and rows[90].redacted is None and rows[91].redacted == ""
+    assert pii.personal_data(none).count() == 0
+    assert pii.personal_data(docs, redact=False).count() == docs.count()
+
+
+def test_media(docs, none):
+    rows = media.media_columns(docs).collect()
+    for r, (d, t) in ((r, (r.doc_id, next((x[1] for x in _rows() if x[0] == r.doc_id), None))) for r in rows):
+        raw = (t or "").encode()
+        payload = raw + b"\xff" * (-len(raw) % 576 if raw else 576)
+        assert (r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32) == (len(raw), len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-32:]))
+        assert media.read_wave(bytes(r.media)) == payload and r.media_sha256 == hashlib.sha256(bytes(r.media)).hexdigest()
+        t = media.load_tensors(bytes(r.tensors))
+        assert t.schema.field("tensor").type == media.TENSOR and t.num_rows >= 1
+    assert media.media_columns(none).count() == 0
+
+
+def test_features_do_not_depend_on_blocks(monkeypatch):
+    x = np.random.default_rng(1).integers(0, 256, 60000).astype(np.uint8)
+    whole = media.log_mel(x)
+    monkeypatch.setattr(media, "BLOCK", 7)
+    assert np.array_equal(whole, media.log_mel(x))
+
+
+def test_resampling_keeps_low_tones():
+    t = np.arange(16000) / 16000
+    x = (128 + 100 * np.sin(2 * np.pi * 440 * t)).round().astype(np.uint8)
+    y = media.resample(x, 0, 8000, 1, 2)
+    want = 100 / 128 * np.sin(2 * np.pi * 440 * np.arange(8000) / 8000)
+    assert np.abs(y[200:-200] - want[200:-200]).max() < 0.02
+
+
+def test_mixing(spark, docs, none):
+    got = mixing.mixed(docs).collect()
+    assert len(got) == docs.count() and all(0 <= r.probability <= 1 for r in got)
+    kept = mixing.sampled(docs)
+    assert kept.schema == docs.schema and kept.count() == sum(r.kept for r in got)
+    assert mixing.mixed(none).count() == 0 and mixing.sampled(none).count() == 0
+    cells = spark.createDataFrame([("a", "x", "p", 100), ("a", "y", "q", 50), ("b", "x", "q", 10), ("b", "y", "p", 40)], "source string, lang string, topic string, tokens long")
+    raked = mixing.rake(cells, {"source": {"a": 1, "b": 1}, "lang": {"x": 3, "y": 1}, "topic": {"p": 1, "q": 1}}, rounds=12).toPandas()
+    assert np.allclose(raked.groupby("source").raked.sum(), [100, 100], rtol=0.03) and np.allclose(raked.groupby("lang").raked.sum(), [150, 50], rtol=0.03)
+
+
+def test_sentencepiece(docs, none):
+    texts = [r[1] for r in _rows()] + ["", " ", "  a  b ", "\n", "▁", "a▁b", "日本 🎉\x00x", "<s> </s> <0x41>", "é"]
+    assert sentencepiece_codec.parity([t or "" for t in texts]) == 0
+    codec = sentencepiece_codec.Codec.at(sentencepiece_codec.MODEL)
+    ids, at = codec.encode_column(pa.array(texts, pa.string()))
+    assert [ids[a:b].tolist() for a, b in zip(at, at[1:])] == codec.encode(texts)
+    assert codec.decode_flat(ids, at) == [(t or "").replace("▁", " ").encode() for t in texts]
+    rows = sentencepiece_codec.encoded(docs).collect()
+    assert len(rows) == docs.count() and all(r.decoded_ok and len(r.ids) == r.n_tokens for r in rows)
+    assert sentencepiece_codec.encoded(none).count() == 0
+
+
+def test_unigram_models_are_rebuilt():
+    model = sentencepiece_codec.Model(["<unk>", "▁", "a", "b", "▁ab", "ab"], [0, -3.0, -4.0, -4.0, -1.0, -2.0], [2, 1, 1, 1, 1, 1])
+    t = sentencepiece_codec.build(model)
+    assert t.encode("▁abab").ids == [4, 5]
+
+
+def test_toxicity(spark, docs, none):
+    d, labels = spark.read.parquet("/root/testdata/sf0.01/documents.parquet"), spark.read.parquet("/root/testdata/sf0.01/labels.parquet")
+    chain = toxicity.learned(d, labels, 300)
+    seen = toxicity.toxicity(d, chain).join(labels.withColumnRenamed("toxic", "truth"), "doc_id").collect()
+    right = [r.toxic == bool(r.truth) for r in seen]
+    assert sum(right) / len(right) > 0.95
+    kept = toxicity.without_toxic(d, chain)
+    assert kept.schema == d.schema and kept.count() == toxicity.toxicity(d, chain).where("not toxic").count()
+    assert toxicity.toxicity(docs, chain).count() == docs.count() and toxicity.toxicity(none, None).count() == 0
+    assert toxicity.learned(docs, labels.limit(0)) is None and toxicity.without_toxic(docs, None).count() == docs.count()
+
+
+def test_topk(spark):
+    r = np.random.default_rng(4)
+    vectors = [(i, [float(x) for x in r.standard_normal(6).astype(np.float32)]) for i in range(300)]
+    vectors += [(i, vectors[3][1]) for i in range(300, 340)] + [(340, None), (341, [1.0, None, 0, 0, 0, 0]), (342, [float("nan")] * 6), (343, [float("inf")] * 6), (344, []), (345, [1.0, 2.0])]
+    df = spark.createDataFrame(vectors, "vec_id long, embedding array<float>")
+    got = {(x.query_id, x.rank): (x.vec_id, x.score) for x in topk.exact_topk(df, df.where("vec_id % 50 = 0")).collect()}
+    good = [(i, np.floor(256 * np.array(v, np.float32).astype(float)).astype(int)) for i, v in vectors[:340]]
+    want = {}
+    for q, x in good:
+        if q % 50 == 0:
+            best = sorted((-int(x @ y), i) for i, y in good if i != q)[:5]
+            want |= {(q, k): (i, -s) for k, (s, i) in enumerate(best, 1)}
+    assert got == want
+    assert topk.exact_topk(df.limit(0), df.limit(0)).count() == 0
+
+
+def test_cover_tree_covers_and_prunes():
+    r = np.random.default_rng(2)
+    points = np.floor(np.concatenate([r.normal(c, 0.3, (300, 4)) for c in r.normal(0, 60, (8, 4))]) * 10)
+    tree = topk.Tree(points)
+    for node in range(len(tree.centre)):
+        far = np.sqrt(((points[tree.members[node]] - points[tree.centre[node]]) ** 2).sum(1))
+        assert far.max() <= tree.radius[node] + 1e-9
+    ids = np.arange(len(points))
+    best, seen = topk.dual_search(topk.Tree(points[::40]), tree, ids[::40], ids, 5)
+    assert seen["left"] > 0 and seen["products"] < len(points) * len(points[::40])
+    for row, q in enumerate(ids[::40]):
+        scores = points @ points[q]
+        assert best.id[row].tolist() == [i for i in np.lexsort((ids, -scores)) if i != q][:5]
+
+
+def test_licenses(spark, docs, none):
+    notice = licenses.TEMPLATES["gpl-3.0-line"]
+    mit = licenses.TEMPLATES["mit-grant"].split()
+    mit[5] = "anyone"
+    rows = [(i, " ".join(f"w{j}" for j in range(i)) + " " + notice + " tail") for i in range(9)] + [(20, "x y z " * 30 + " ".join(mit)), (21, "Licensed under the Apache"), (22, None), (23, ""), (None, notice.upper())]
+    got = {(r.doc_id, r.license): r for r in licenses.license_scan(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert set(got) == {(i, "gpl-3.0-line") for i in range(9)} | {(20, "mit-grant"), (None, "gpl-3.0-line")}
+    assert got[20, "mit-grant"].containment < 1 and got[3, "gpl-3.0-line"].containment == 1
+    assert licenses.license_scan(docs).count() == 0 and licenses.license_scan(none).count() == 0
+    assert licenses.collision(0.5) > 0.999
+
+
+def test_pipeline_keeps_one_of_each_group(spark, sf):
+    out = corpus_pipeline.run(spark, sf)
+    assert out.count() > 50 and out.where("not decoded_ok").count() == 0
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    kept = corpus_pipeline.near_duplicate_stage(spark, docs, sf)
+    want = {c for _, _, c in _components([(r.doc_id, r.text) for r in docs.collect()])}
+    assert kept.schema == docs.schema and {r.doc_id for r in kept.collect()} == want
+
+
+@pytest.mark.parametrize("name", [n for n, _ in corpus_pipeline.STAGES])
+def test_stages_take_odd_rows(spark, sf, docs, none, name):
+    stage = dict(corpus_pipeline.STAGES)[name]
+    out = stage(spark, docs, sf)
+    assert out.count() > 0
+    if name != "sentencepiece":
+        assert out.schema == docs.schema
+    assert stage(spark, none, sf).count() == 0
