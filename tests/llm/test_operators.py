@@ -295,7 +295,7 @@ def test_toxicity(spark, docs, none):
 def test_topk(spark):
     r = np.random.default_rng(4)
     vectors = [(i, [float(x) for x in r.standard_normal(6).astype(np.float32)]) for i in range(300)]
-    vectors += [(i, vectors[3][1]) for i in range(300, 340)] + [(340, None), (341, [1.0, None, 0, 0, 0, 0]), (342, [float("nan")] * 6), (343, [float("inf")] * 6), (344, []), (345, [1.0, 2.0])]
+    vectors += [(i, vectors[3][1]) for i in range(300, 340)] + [(340, None), (341, [1.0, None, 0.0, 0.0, 0.0, 0.0]), (342, [float("nan")] * 6), (343, [float("inf")] * 6), (344, []), (345, [1.0, 2.0])]
     df = spark.createDataFrame(vectors, "vec_id long, embedding array<float>")
     got = {(x.query_id, x.rank): (x.vec_id, x.score) for x in topk.exact_topk(df, df.where("vec_id % 50 = 0")).collect()}
     good = [(i, np.floor(256 * np.array(v, np.float32).astype(float)).astype(int)) for i, v in vectors[:340]]
