@@ -22,7 +22,7 @@ from gridjoin.llm._common import picked, slices
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
-KEEP = 200_000  # words whose ids a worker keeps between batches
+KEEP = 120_000  # words whose ids a worker keeps between batches
 # Field numbers and codes of the model format.
 UNIGRAM, BPE = 1, 2
 NORMAL, UNKNOWN, CONTROL, USER, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
@@ -292,7 +292,7 @@ def _encode(path: str, keep: bool):
         codec = Codec.at(path)
         names = [x.split()[0] for x in SCHEMA.split(", ")] + ["ids"] * keep
         for batch in batches:
-            for part in slices(batch, size=3 << 20):
+            for part in slices(batch, size=2 << 20):
                 texts = part.column("text")
                 ids, offsets = codec.encode_column(texts)
                 back = codec.decode_flat(ids, offsets)
