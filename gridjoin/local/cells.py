@@ -43,3 +43,25 @@ def cube_local_join(graph: JoinGraph, cube: Cube, local: str = "views", arrival:
         return pd.DataFrame(got, columns=names)
 
     return rows.groupBy("cell").applyInPandas(run, ", ".join(f"`{n}` {kinds[n]}" for n in names))
+
+
+def local_join_work(graph: JoinGraph, cube: Cube, arrival: str | None = None) -> DataFrame:
+    """local, probes, stored: look-ups that each online local join makes over all cells for the same arrivals, and entries it
+    keeps; folded views keep join keys and multiplicities only."""
+    columns = {r.name: r.df.columns for r in graph.relations}
+    equi = [(a, b) for m in graph.classes.values() for a, b in zip(list(m.values()), list(m.values())[1:])]
+    keys = {c for m in graph.classes.values() for c in m.values()}
+
+    def run(cell: pd.DataFrame) -> pd.DataFrame:
+        cell = cell.sort_values(["ord", "rel"], kind="stable")
+        own = {r: list(zip(*(cell[c].tolist() for c in columns[r]))) for r in columns}
+        g = LocalGraph(columns, equi)
+        joins = {"indexed": LOCALS["indexed"](g), "views": LOCALS["views"](g), "folded_views": LOCALS["views"](g, keep=keys)}
+        for at, rel in enumerate(cell["rel"].tolist()):
+            for join in joins.values():
+                join.on_delta(rel, own[rel][at])
+        kept = lambda j: j.stored() if hasattr(j, "stored") else sum(map(len, j.rows.values()))
+        return pd.DataFrame([(k, j.probes, kept(j)) for k, j in joins.items()], columns=["local", "probes", "stored"])
+
+    rows = envelope(graph, cube, arrival).groupBy("cell").applyInPandas(run, "local string, probes long, stored long")
+    return rows.groupBy("local").agg(F.sum("probes").alias("probes"), F.sum("stored").alias("stored"))

@@ -148,6 +148,7 @@ class ViewTreeLocalJoin:
         self.nodes = [n for size in range(1, len(names)) for n in map(frozenset, combinations(names, size)) if len(graph.components(n)) == 1]
         self.views: dict[tuple[frozenset, str], dict] = {(n, r): defaultdict(lambda: defaultdict(int)) for n in self.nodes for r in names if r not in n and graph.adjacent(r) & n}
         self.bare: dict[frozenset, dict] = {n: defaultdict(int) for n in self.nodes}
+        self.readers = {n: [(r, self.views[m, r]) for m, r in self.views if m == n] for n in self.nodes}
         self.keep = keep
 
     def _project(self, rel: str, row: Row) -> Row:
@@ -187,12 +188,11 @@ class ViewTreeLocalJoin:
         self.bare[node][name] += m
         if not self.bare[node][name]:
             del self.bare[node][name]
-        for (n, other), view in self.views.items():
-            if n == node:
-                bucket = view[self.graph.key_of(combo, other)]
-                bucket[name] += m
-                if not bucket[name]:
-                    del bucket[name]
+        for other, view in self.readers[node]:
+            bucket = view[self.graph.key_of(combo, other)]
+            bucket[name] += m
+            if not bucket[name]:
+                del bucket[name]
 
     def stored(self) -> int:
         return sum(map(len, self.bare.values()))

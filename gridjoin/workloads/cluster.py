@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gridjoin.local.cells import cube_local_join
+from gridjoin.local.cells import cube_local_join, local_join_work
 from gridjoin.local.native import anti_join, cube_join, pipeline_join, semi_join
 from gridjoin.query import JoinGraph, MultiwayQuery
 from gridjoin.registry import query
@@ -77,6 +77,13 @@ for _local in ("indexed", "views"):
         return cube_local_join(graph, cube, local).groupBy("s_suppkey", "s_name").agg(F.count("*").alias("failures")).where("failures >= 45")
 
 
+@query("local_join_work")
+def local_work(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Look-ups of indexed and view-keeping local joins for the same plan and arrivals: the share of local work."""
+    graph, sizes = failing_graph(spark, sf_dir)
+    return local_join_work(graph, HashCube.plan(graph, sizes, 64))
+
+
 @query("failing_topk", "SELECT s_suppkey, count(*) AS failures FROM orders JOIN lineitem ON o_orderkey = l_orderkey JOIN supplier ON l_suppkey = s_suppkey WHERE o_orderpriority = '1-URGENT' AND l_returnflag = 'R' GROUP BY s_suppkey ORDER BY failures DESC, s_suppkey LIMIT 10")
 def failing_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     graph, cube = _planned(spark, sf_dir, MixedCube, skew_free={"o_orderkey"})

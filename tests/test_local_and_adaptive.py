@@ -106,6 +106,30 @@ def test_local_join_in_cells(spark, local):
     assert got == sorted((r, s, t) for r in range(12) for s in range(12) for t in range(6) if r % 4 == s % 4 and s % 3 == t % 3)
 
 
+def test_views_need_fewer_probes(spark, sf):
+    from gridjoin.workloads.cluster import local_work
+
+    work = {r.local: r for r in local_work(spark, sf).collect()}
+    assert work["folded_views"].probes <= work["views"].probes and work["folded_views"].stored <= work["views"].stored
+
+
+def test_savings_of_views_grow_with_relations():
+    ratio = []
+    for n in (2, 3, 4, 5):
+        names = [f"r{i}" for i in range(n)]
+        rels = {r: [f"a{i}", f"b{i}"] for i, r in enumerate(names)}
+        g = LocalGraph(rels, [(f"b{i}", f"a{i + 1}") for i in range(n - 1)])
+        keep = {a for attrs in rels.values() for a in attrs} - {"a0", f"b{n - 1}"}
+        views, indexed = ViewTreeLocalJoin(g, keep), IndexedLocalJoin(g)
+        r = random.Random(2)
+        for i in range(60 * n):
+            row = (r.randint(0, 2), r.randint(0, 2))
+            name = r.choice(names)
+            assert sum(m for _, m in views.on_delta(name, row)) == sum(m for _, m in indexed.on_delta(name, row))
+        ratio.append(indexed.probes / views.probes)
+    assert ratio == sorted(ratio) and ratio[-1] > 2 * ratio[0]
+
+
 def test_tiles_are_disjoint_and_cover():
     r = np.random.default_rng(1)
     rows, columns = r.integers(1, 50, 20).astype(float), r.integers(1, 50, 20).astype(float)
