@@ -51,6 +51,14 @@ def picked(df: DataFrame, **kinds: str) -> DataFrame:
     return flat.select(*(F.col(place(df, n)).cast(k).alias(n) for n, k in kinds.items()))
 
 
+def thinned(df: DataFrame, deal, limit: int) -> DataFrame:
+    """df cut by a hash to little more than `limit` rows (all of them if there are fewer), so that taking the first `limit` in
+    some order sends about that many rows to the driver however many tasks there are."""
+    rows = df.count()
+    share = min(1.0, 1.2 * (limit + 50) / max(rows, 1))
+    return df if share >= 1 else df.where(F.pmod(F.xxhash64(deal, F.lit(29)), F.lit(1 << 30)) < int(share * (1 << 30)))
+
+
 def discard(df: DataFrame) -> None:
     """Delete a table written by stored() that no later plan reads."""
     path = getattr(df, "stored_path", None)

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridjoin.llm._common import picked, slices
+from gridjoin.llm._common import picked, slices, thinned
 
 SAMPLE = 2000  # labelled texts that the network learns from, at most
 CROP = 2000  # characters of each that are looked at, from a place dealt by the id
@@ -206,7 +206,8 @@ def labelled_sample(docs: DataFrame, limit: int = SAMPLE) -> list[tuple[str, str
     """At most `limit` (text, lang) of rows that are not held out, dealt by a hash of the id; long texts by a crop from a dealt place."""
     deal = F.xxhash64("doc_id", F.lit(3))
     place = 1 + F.pmod(deal, F.greatest(F.length("text") - CROP, F.lit(1)))
-    rows = docs.where("lang is not null and text is not null and not held_out").select(F.substring("text", place.cast("int"), F.lit(CROP)).alias("text"), "lang", deal.alias("deal"))
+    some = thinned(docs.where("lang is not null and text is not null and not held_out"), deal, limit)
+    rows = some.select(F.substring("text", place.cast("int"), F.lit(CROP)).alias("text"), "lang", deal.alias("deal"))
     return [(r.text, r.lang) for r in rows.orderBy("deal", "text", "lang").limit(limit).collect()]
 
 

@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridjoin.llm._common import lay_out, mix64, picked, slices, word_hashes
+from gridjoin.llm._common import lay_out, mix64, picked, slices, thinned, word_hashes
 
 CATEGORIES = ("low_quality", "toxic_english", "toxic_other", "toxic")
 SAMPLE = 4000  # labelled texts that the chain learns from, at most
@@ -156,7 +156,7 @@ def learned(docs: DataFrame, labels: DataFrame, limit: int = SAMPLE) -> Chain |
     """
     deal = F.xxhash64("doc_id", F.lit(17))
     dealt = picked(labels, doc_id="long", toxic="int", quality="int").where("toxic is not null and doc_id is not null").groupBy("doc_id").agg(F.max("toxic").alias("toxic"), F.max((F.coalesce("quality", F.lit(1)) == 0).cast("int")).alias("low_quality"))
-    chosen = dealt.withColumn("deal", deal).orderBy("deal", "doc_id").limit(limit)  # at most `limit` narrow rows are broadcast
+    chosen = thinned(dealt, deal, limit).withColumn("deal", deal).orderBy("deal", "doc_id").limit(limit)  # at most `limit` narrow rows are broadcast
     texts = picked(docs, doc_id="long", text="string", lang="string").select("doc_id", "text", F.coalesce((F.col("lang") == "en").cast("int"), F.lit(0)).alias("english")).where("text is not null")
     model = texts.join(F.broadcast(chosen), "doc_id").withColumn("one", F.lit(0)).groupBy("one").applyInArrow(_learn, "model binary").collect()
     return pickle.loads(model[0].model) if model else None
