@@ -2,7 +2,11 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
+import tempfile
 import uuid
+from functools import lru_cache
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -14,12 +18,17 @@ from gridjoin.sources import table
 
 def scratch(spark: SparkSession, kind: str) -> str:
     """A fresh folder that driver and executors share; the system's temporary one only where the session names none."""
-    import tempfile
-
-    folder = spark.conf.get("spark.checkpoint.dir", None) or tempfile.gettempdir()
+    folder = spark.conf.get("spark.checkpoint.dir", None) or _own()
     return f"{folder.rstrip('/')}/gridjoin-{kind}-{uuid.uuid4().hex}"
 
 
+@lru_cache
+def _own() -> str:
+    folder = tempfile.mkdtemp(prefix="gridjoin-")
+    atexit.register(shutil.rmtree, folder, True)
+    return folder
+
+
 def cents(column: str):
     return F.round(F.col(column) * 100).cast("bigint")
 
