@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import atexit
 import contextlib
+import shutil
 import tempfile
 import uuid
 
@@ -23,6 +25,7 @@ def shared_dir(spark: SparkSession) -> str:
         folder = getattr(shared_dir, "own", None)
         if folder is None:
             folder = shared_dir.own = tempfile.mkdtemp(prefix="gridjoin-")
+            atexit.register(shutil.rmtree, folder, True)
     return folder.rstrip("/")
 
 
