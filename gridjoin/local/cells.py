@@ -1,65 +1,103 @@
-"""A private online local join for each cell of a cube."""
+"""A private online local join for each cell of a cube, over whole groups or batch by batch with kept state."""
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import pandas as pd
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from gridjoin.local.online import LOCALS, LocalGraph
 from gridjoin.query import JoinGraph
 from gridjoin.routing import fan_out
 from gridjoin.schemes import Cube
 
+WHOLE = {"tinyint", "smallint", "int", "bigint"}
+
 
 def envelope(graph: JoinGraph, cube: Cube, arrival: str | None = None) -> DataFrame:
-    """All relations' routed rows in one table: cell, rel, ord and the columns of every relation."""
+    """All relations' routed rows in one table: cell, rel, ord and the columns of every relation as text, so that columns a row
+    does not have cannot turn numbers into floats."""
     out = None
     for r in graph.relations:
-        part = fan_out(graph, cube, r.name).withColumn("rel", F.lit(r.name)).withColumn("ord", F.col(arrival or r.row_id).cast("bigint"))
+        routed = fan_out(graph, cube, r.name)
+        part = routed.select("cell", F.lit(r.name).alias("rel"), F.col(arrival or r.row_id).cast("bigint").alias("ord"), *(F.col(c).cast("string").alias(c) for c in r.df.columns))
         out = part if out is None else out.unionByName(part, allowMissingColumns=True)
     return out
 
 
+class _Shape:
+    """What a cell's task must know of the graph: attributes, their types and the equalities. Plain values, so it travels."""
+
+    def __init__(self, graph: JoinGraph):
+        self.columns = {r.name: list(r.df.columns) for r in graph.relations}
+        self.kinds = {c: k for r in graph.relations for c, k in r.df.dtypes}
+        self.equi = [(a, b) for m in graph.classes.values() for a, b in zip(list(m.values()), list(m.values())[1:])]
+        self.keys = {c for m in graph.classes.values() for c in m.values()}
+
+    def local(self) -> LocalGraph:
+        return LocalGraph(self.columns, self.equi)
+
+    def arrivals(self, cell: pd.DataFrame) -> Iterator[tuple[str, tuple]]:
+        """(relation, row) in order of arrival."""
+        cell = cell.sort_values(["ord", "rel"], kind="stable")
+        read = lambda c: (lambda v: None if v is None else int(v) if self.kinds[c] in WHOLE else float(v) if self.kinds[c] in ("double", "float") else v)
+        readers = {r: [(cell.columns.get_loc(c), read(c)) for c in cs] for r, cs in self.columns.items()}
+        at = cell.columns.get_loc("rel")
+        for row in cell.itertuples(index=False, name=None):
+            yield row[at], tuple(f(row[i]) for i, f in readers[row[at]])
+
+    def results(self, join, cell: pd.DataFrame) -> pd.DataFrame:
+        got = []
+        for rel, row in self.arrivals(cell):
+            for combo, m in join.on_delta(rel, row):
+                got += [[v for r in self.columns for v in combo[r]]] * m
+        return pd.DataFrame(got, columns=[c for cs in self.columns.values() for c in cs])
+
+    def schema(self) -> str:
+        return ", ".join(f"`{c}` {self.kinds[c]}" for cs in self.columns.values() for c in cs)
+
+
 def cube_local_join(graph: JoinGraph, cube: Cube, local: str = "views", arrival: str | None = None) -> DataFrame:
-    """The join of all relations by an online local join in every cell; equality predicates.
+    """The join of all relations by an online local join in every cell; equality predicates, columns of numbers and text.
 
     A cell's rows are one group in memory: choose the cube so that the predicted load of a cell fits a task.
     """
-    columns = {r.name: r.df.columns for r in graph.relations}
-    rows = envelope(graph, cube, arrival)
-    kinds = dict(rows.dtypes)
-    names = [c for r in graph.relations for c in columns[r.name]]
-    equi = [(a, b) for m in graph.classes.values() for a, b in zip(list(m.values()), list(m.values())[1:])]
+    shape = _Shape(graph)
 
     def run(cell: pd.DataFrame) -> pd.DataFrame:
-        join = LOCALS[local](LocalGraph(columns, equi))
-        got = []
-        cell = cell.sort_values(["ord", "rel"], kind="stable")
-        own = {r: list(zip(*(cell[c].tolist() for c in columns[r]))) for r in columns}
-        for at, rel in enumerate(cell["rel"].tolist()):
-            for combo, m in join.on_delta(rel, own[rel][at]):
-                got += [[combo[r][i] for r in columns for i in range(len(columns[r]))]] * m
-        return pd.DataFrame(got, columns=names)
+        return shape.results(LOCALS[local](shape.local()), cell)
+
+    return envelope(graph, cube, arrival).groupBy("cell").applyInPandas(run, shape.schema())
 
-    return rows.groupBy("cell").applyInPandas(run, ", ".join(f"`{n}` {kinds[n]}" for n in names))
+
+def cube_online_join(rows: DataFrame, graph: JoinGraph, local: str = "views") -> DataFrame:
+    """The same over a stream of an envelope: every cell keeps its local join as state, and a batch's new rows give the results
+    they complete. Cells are groups, so several may share a task and the cube can change without touching state partitions."""
+    shape = _Shape(graph)
+
+    def update(key: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        join = cloudpickle.loads(state.get[0]) if state.exists else LOCALS[local](shape.local())
+        yield shape.results(join, pd.concat(list(parts)))
+        state.update((cloudpickle.dumps(join),))
+
+    return rows.groupBy("cell").applyInPandasWithState(update, shape.schema(), "join binary", "append", GroupStateTimeout.NoTimeout)
 
 
 def local_join_work(graph: JoinGraph, cube: Cube, arrival: str | None = None) -> DataFrame:
     """local, probes, stored: look-ups that each online local join makes over all cells for the same arrivals, and entries it
     keeps; folded views keep join keys and multiplicities only."""
-    columns = {r.name: r.df.columns for r in graph.relations}
-    equi = [(a, b) for m in graph.classes.values() for a, b in zip(list(m.values()), list(m.values())[1:])]
-    keys = {c for m in graph.classes.values() for c in m.values()}
+    shape = _Shape(graph)
 
     def run(cell: pd.DataFrame) -> pd.DataFrame:
-        cell = cell.sort_values(["ord", "rel"], kind="stable")
-        own = {r: list(zip(*(cell[c].tolist() for c in columns[r]))) for r in columns}
-        g = LocalGraph(columns, equi)
-        joins = {"indexed": LOCALS["indexed"](g), "views": LOCALS["views"](g), "folded_views": LOCALS["views"](g, keep=keys)}
-        for at, rel in enumerate(cell["rel"].tolist()):
+        g = shape.local()
+        joins = {"indexed": LOCALS["indexed"](g), "views": LOCALS["views"](g), "folded_views": LOCALS["views"](g, keep=shape.keys)}
+        for rel, row in shape.arrivals(cell):
             for join in joins.values():
-                join.on_delta(rel, own[rel][at])
+                join.on_delta(rel, row)
         kept = lambda j: j.stored() if hasattr(j, "stored") else sum(map(len, j.rows.values()))
         return pd.DataFrame([(k, j.probes, kept(j)) for k, j in joins.items()], columns=["local", "probes", "stored"])
 

@@ -55,6 +55,11 @@ def anti_join(graph: JoinGraph, cube: Cube, rel: str) -> DataFrame:
     return graph.relation(rel).df.join(ids, F.col(row_id) == F.col("__id"), "left_anti")
 
 
+def left_join(graph: JoinGraph, cube: Cube, rel: str) -> DataFrame:
+    """The join, and the rows of one relation that occur in no result with nulls for all other columns."""
+    return cube_join(graph, cube).unionByName(anti_join(graph, cube, rel), allowMissingColumns=True)
+
+
 def delta_plan(graph: JoinGraph, deltas: dict[str, DataFrame], old: dict[str, DataFrame], new: dict[str, DataFrame]) -> DataFrame:
     """Change of the join when each relation changes by its delta (a column _m of +1 or -1 in every input).
 

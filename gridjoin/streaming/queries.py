@@ -5,12 +5,15 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from gridjoin.local.cells import cube_online_join, envelope
 from gridjoin.local.native import delta_plan
 from gridjoin.query import MultiwayQuery
 from gridjoin.registry import query
 from gridjoin.sources import SCHEMAS, line_id, stream, table
 from gridjoin.streaming import collected, event_files, replay
-from gridjoin.workloads.cluster import MACHINE_SQL, machine_score
+from gridjoin.operators.scans import scratch
+from gridjoin.schemes import HashCube
+from gridjoin.workloads.cluster import MACHINE_SQL, failing_graph, machine_score
 
 
 def _events(spark: SparkSession, sf_dir: str, parts: int = 3) -> DataFrame:
@@ -90,8 +93,6 @@ def scheduler_score_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The machine score kept up to date while tasks arrive in files: each batch's change of the three-way join by the delta
     rule, jobs and machines being there from the start. Stored batches are tables, so a batch that runs again changes nothing."""
     tasks = table(spark, sf_dir, "lineitem").select(line_id().alias("task"), "l_orderkey", "l_suppkey", "l_returnflag")
-    from gridjoin.operators.scans import scratch
-
     source, result = scratch(spark, "tasks"), scratch(spark, "joined")
     for i in range(3):
         tasks.where(F.pmod("task", F.lit(3)) == i).coalesce(2).write.mode("append").parquet(source)
@@ -112,4 +113,24 @@ def scheduler_score_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     return machine_score(joined)
 
 
+def _online(spark: SparkSession, sf_dir: str, local: str) -> DataFrame:
+    """Failed tasks of production jobs on machines, all three relations arriving in files, joined in cells that keep state."""
+    graph, sizes = failing_graph(spark, sf_dir)
+    cube = HashCube.plan(graph, sizes, 8)
+    rows, path = envelope(graph, cube), scratch(spark, "envelope")
+    for i in range(2):
+        rows.where(F.pmod(F.xxhash64("ord", "rel"), F.lit(2)) == i).coalesce(1).write.mode("append").parquet(path)
+    arriving = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(path)
+    joined = collected(cube_online_join(arriving, graph, local))
+    return joined.groupBy("s_suppkey").agg(F.count("*").alias("failures"))
+
+
+ONLINE_SQL = "SELECT s_suppkey, count(*) AS failures FROM orders JOIN lineitem ON o_orderkey = l_orderkey JOIN supplier ON l_suppkey = s_suppkey WHERE o_orderpriority = '1-URGENT' AND l_returnflag = 'R' GROUP BY s_suppkey"
+for _key, _local in (("stream_view_tree", "views"), ("stream_indexed_join", "indexed")):
+
+    @query(_key, ONLINE_SQL)
+    def _stateful(spark: SparkSession, sf_dir: str, local=_local) -> DataFrame:
+        return _online(spark, sf_dir, local)
+
+
 __all__ = ["SCHEMAS"]

@@ -6,12 +6,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridjoin.local.cells import cube_local_join, local_join_work
-from gridjoin.local.native import anti_join, cube_join, pipeline_join, semi_join
+from gridjoin.local.native import anti_join, cube_join, left_join, pipeline_join, semi_join
 from gridjoin.query import JoinGraph, MultiwayQuery
 from gridjoin.registry import query
 from gridjoin.schemes import Cube, HashCube, MixedCube, RandomCube
 from gridjoin.session import cube_session
-from gridjoin.sources import line_id, table
+from gridjoin.sources import LINE_ID, line_id, table
 
 P = 16
 JOBS = "o_orderpriority = '1-URGENT'"
@@ -102,6 +102,12 @@ def cube_anti(spark: SparkSession, sf_dir: str) -> DataFrame:
     return anti_join(graph, cube, "jobs")
 
 
+@query("cube_left", f"SELECT o_orderkey, task, s_suppkey FROM orders LEFT JOIN (SELECT {LINE_ID} AS task, l_orderkey, s_suppkey FROM lineitem JOIN supplier ON l_suppkey = s_suppkey WHERE l_returnflag = 'R') ON o_orderkey = l_orderkey WHERE o_orderpriority = '1-URGENT'")
+def cube_left(spark: SparkSession, sf_dir: str) -> DataFrame:
+    graph, cube = _planned(spark, sf_dir, HashCube)
+    return left_join(graph, cube, "jobs").select("o_orderkey", "task", "s_suppkey")
+
+
 def _joined(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All tasks with job and machine by the hash cube."""
     def graph_of(s):
