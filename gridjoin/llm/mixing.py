@@ -73,11 +73,20 @@ def rake(cells: DataFrame, targets: dict[str, dict[str, float]] | None = None, r
     return out.drop(*(f"t_{m}" for m in MARGINS))
 
 
-def probabilities(cells: DataFrame, targets: dict | None = None, keep: float = KEEP) -> DataFrame:
-    """cells with the probability (6 decimals) at which their documents are sampled: `keep` times raked over given weight, scaled
-    so that, with no probability over one, about the share `keep` of all tokens is expected."""
+def probabilities(cells: DataFrame, targets: dict | None = None, keep: float = KEEP, exact: bool = False) -> DataFrame:
+    """cells with the probability (6 decimals) at which their documents are sampled: `keep` times raked over given weight.
+
+    Clipped at one, the shortfall goes to the other cells until about the share `keep` of all tokens is expected, so shares miss
+    their targets where cells would be clipped. exact lowers `keep` instead, to the largest value at which no cell is clipped:
+    expected shares are then the raked ones, and fewer tokens are kept.
+    """
     raked = stored(rake(cells, targets))
     ratio = F.when(F.col("tokens") > 0, F.col("raked") / F.col("tokens")).otherwise(1.0)
+    if exact:
+        top = raked.where("tokens > 0").agg(F.max(ratio)).first()[0]
+        scale = min(keep, 1.0 / top) if top else keep
+        chance = F.when(F.col("tokens") > 0, F.least(F.lit(1.0), ratio * scale)).otherwise(1.0)
+        return raked.withColumn("probability", F.round(chance, 6))
     scale, total = keep, raked.agg(F.coalesce(F.sum("tokens"), F.lit(0)).cast("double")).first()[0]
     for _ in range(SETTLE if total else 0):
         got = raked.agg(F.sum(F.col("tokens") * F.least(F.lit(1.0), ratio * scale))).first()[0]
@@ -85,28 +94,36 @@ def probabilities(cells: DataFrame, targets: dict | None = None, keep: float = K
     return raked.withColumn("probability", F.round(F.least(F.lit(1.0), ratio * scale), 6))
 
 
-def mixed(docs: DataFrame, targets: dict | None = None, keep: float = KEEP) -> DataFrame:
+def achieved(chances: DataFrame) -> DataFrame:
+    """probabilities() -> margin, value, given, target, expected: shares of tokens before, as raked, and after sampling."""
+    parts = [F.struct(F.lit(m).alias("margin"), F.col(m).alias("value")) for m in MARGINS]
+    sums = chances.select(F.explode(F.array(*parts)).alias("at"), "tokens", "raked", (F.col("tokens") * F.col("probability")).alias("kept")).groupBy("at.margin", "at.value").agg(F.sum("tokens").alias("given"), F.sum("raked").alias("target"), F.sum("kept").alias("expected"))
+    over = Window.partitionBy("margin")
+    return sums.select("margin", "value", *((F.col(c) / F.sum(c).over(over)).alias(c) for c in ("given", "target", "expected")))
+
+
+def mixed(docs: DataFrame, targets: dict | None = None, keep: float = KEEP, exact: bool = False) -> DataFrame:
     """docs(doc_id, text, source, lang, ...) -> one row for each row: doc_id, source, lang, topic, tokens, probability, kept.
 
     A null source or language is the value (none); null and empty texts have no tokens and topic empty, and are kept if nothing
     else shares their cell. Rows of one id share the draw, so repeated rows are kept or left together; other columns are
     ignored; an empty table gives no rows.
     """
-    return _with_draw(picked(docs, doc_id="long", text="string", source="string", lang="string"), targets, keep).select("doc_id", "source", "lang", "topic", "tokens", "probability", "kept")
+    return _with_draw(picked(docs, doc_id="long", text="string", source="string", lang="string"), targets, keep, exact).select("doc_id", "source", "lang", "topic", "tokens", "probability", "kept")
 
 
-def sampled(docs: DataFrame, targets: dict | None = None, keep: float = KEEP) -> DataFrame:
+def sampled(docs: DataFrame, targets: dict | None = None, keep: float = KEEP, exact: bool = False) -> DataFrame:
     """The rows of docs, all columns, that mixed() keeps."""
     flat = numbered(docs)
     packed = flat.select(F.struct(*flat.columns).alias("row"), *(F.col(place(docs, c)).alias(c) for c in ("doc_id", "text", "source", "lang")))
-    return _with_draw(packed, targets, keep).where("kept").select("row.*").toDF(*docs.columns)
+    return _with_draw(packed, targets, keep, exact).where("kept").select("row.*").toDF(*docs.columns)
 
 
-def _with_draw(docs: DataFrame, targets: dict | None, keep: float) -> DataFrame:
+def _with_draw(docs: DataFrame, targets: dict | None, keep: float, exact: bool) -> DataFrame:
     text = F.col("text").cast("string")
     marked = docs.withColumns({"doc_id": F.col("doc_id").cast("long"), "source": F.coalesce(F.col("source").cast("string"), F.lit(NONE)), "lang": F.coalesce(F.col("lang").cast("string"), F.lit(NONE)), "topic": topic_of(text), "tokens": tokens_of(text)}).drop("text")
     cells = stored(marked.groupBy(*MARGINS).agg(F.sum("tokens").alias("tokens")))
-    chances = stored(probabilities(cells, targets, keep).select(*MARGINS, "probability"))
+    chances = stored(probabilities(cells, targets, keep, exact).select(*MARGINS, "probability"))
     if chances.count() <= FEW_CELLS:
         joined = marked.join(F.broadcast(chances), list(MARGINS))
     else:

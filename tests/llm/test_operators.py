@@ -262,6 +262,20 @@ def test_mixing(spark, docs, none):
     assert np.allclose(raked.groupby("source").raked.sum(), [100, 100], rtol=0.03) and np.allclose(raked.groupby("lang").raked.sum(), [150, 50], rtol=0.03)
 
 
+def test_exact_mixing_has_the_target_shares(spark):
+    rows = [("a", "x", "p", 9000), ("a", "y", "q", 400), ("b", "x", "q", 60), ("b", "y", "p", 900), ("b", "y", "q", 40), ("b", "y", "empty", 0)]
+    cells = spark.createDataFrame(rows, "source string, lang string, topic string, tokens long")
+    chances = mixing.probabilities(cells, exact=True)
+    assert chances.where("tokens > 0").agg({"probability": "max"}).first()[0] == 1.0
+    shares = mixing.achieved(chances).collect()
+    assert len(shares) == 7 and all(abs(r.expected - r.target) < 1e-4 for r in shares)
+    clipped = mixing.achieved(mixing.probabilities(cells)).collect()
+    assert max(abs(r.expected - r.target) for r in clipped) > 0.02
+    pairs = [(i, ("a " * 40).strip() if i % 20 else "a @ b", "s", "en") for i in range(400)]
+    docs = spark.createDataFrame(pairs, "doc_id long, text string, source string, lang string")
+    assert corpus_pipeline.mixing_stage(spark, docs, "").count() == mixing.sampled(docs, exact=True).count() < mixing.sampled(docs).count()
+
+
 def test_sentencepiece(docs, none):
     texts = [r[1] for r in _rows()] + ["", " ", "  a  b ", "\n", "▁", "a▁b", "日本 🎉\x00x", "<s> </s> <0x41>", "é"]
     assert sentencepiece_codec.parity([t or "" for t in texts]) == 0
