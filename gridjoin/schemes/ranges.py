@@ -64,11 +64,11 @@ def candidates(left: np.ndarray, right: np.ndarray, band: Band) -> np.ndarray:
     return np.array([[bool(a[0] and b[0]) and band.candidate(a[1], a[2], b[1], b[2]) for b in right] for a in left], bool).reshape(len(left), len(right))
 
 
-def join_distribution(left: DataFrame, l_key: str, right: DataFrame, r_key: str, band: Band, l_ends: list[int], r_ends: list[int], part: int = 16) -> np.ndarray:
-    """Estimated results of each bucket pair: a hash-dealt share of the left rows meets the right side's counts per key."""
+def join_distribution(left: DataFrame, l_key: str, right: DataFrame, r_key: str, band: Band, l_ends: list[int], r_ends: list[int]) -> np.ndarray:
+    """Results of each bucket pair: the counts per key of both sides meet, so the rows themselves are never joined."""
     if band.low is None or band.high is None:
         return np.zeros((len(l_ends) + 1, len(r_ends) + 1))
-    some = left.where(F.pmod(F.xxhash64(l_key, F.lit(5)), F.lit(part)) == 0).groupBy(F.col(l_key).alias("lk")).agg(F.count("*").alias("ln"))
+    some = left.where(F.col(l_key).isNotNull()).groupBy(F.col(l_key).alias("lk")).agg(F.count("*").alias("ln"))
     width = max(1, band.high - band.low)
     keys = right.groupBy(F.col(r_key).alias("rk")).agg(F.count("*").alias("rn")).withColumn("cell", F.floor(F.col("rk") / width))
     probes = some.withColumn("cell", F.explode(F.sequence(F.floor((F.col("lk") + band.low) / width), F.floor((F.col("lk") + band.high) / width))))
@@ -76,7 +76,7 @@ def join_distribution(left: DataFrame, l_key: str, right: DataFrame, r_key: str,
     rows = hit.groupBy(bucket_of("lk", l_ends).alias("u"), bucket_of("rk", r_ends).alias("v")).agg(F.sum(F.col("ln") * F.col("rn")).alias("n")).collect()
     out = np.zeros((len(l_ends) + 1, len(r_ends) + 1))
     for r in rows:
-        out[r.u, r.v] = float(r.n) * part
+        out[r.u, r.v] = float(r.n)
     return out
 
 
@@ -162,7 +162,7 @@ class MBucket:
 
 
 class EquiWeight(MBucket):
-    """Rectangles bound input and estimated results together."""
+    """Rectangles bound input and results together."""
 
     w_out = 1.0
 

@@ -247,7 +247,7 @@ def band_onebucket(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("output_skew")
 def output_skew(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Estimated results of the fullest region under both range schemes on a band join whose keys pile up."""
+    """Results of the fullest region under both range schemes on a band join whose keys pile up."""
     lines = table(spark, sf_dir, "lineitem").select((line_id() % 100003).alias("u"))
     left = lines.select(F.expr("100003 div (u + 1)").alias("a"))
     right = lines.select(F.expr("100003 div (100003 - u)").alias("b"))

@@ -16,7 +16,7 @@ from gridjoin.local.online import IndexedLocalJoin, LocalGraph, NestedLoopLocalJ
 from gridjoin.plans import Component, fuse, greedy_order
 from gridjoin.query import MultiwayQuery
 from gridjoin.schemes import HashCube
-from gridjoin.schemes.ranges import Band, EquiWeight, MBucket, candidates, tile
+from gridjoin.schemes.ranges import Band, EquiWeight, MBucket, candidates, join_distribution, tile
 from gridjoin.workloads import schemes as W
 
 CHAIN = {"r": ["r_id", "r_y"], "s": ["s_id", "s_y", "s_z"], "t": ["t_id", "t_z"]}
@@ -154,6 +154,16 @@ def test_equal_weight_bounds_output_better(spark):
     assert rows["equiweight"].greatest_output <= rows["mbucket"].greatest_output
 
 
+def test_results_of_bucket_pairs_are_exact(spark):
+    left, right = [1] * 50 + [2] * 16 + list(range(3, 40)) + [None], [1] * 30 + [3] * 9 + list(range(5, 30)) + [None]
+    a, b = spark.createDataFrame([(v,) for v in left], "a long"), spark.createDataFrame([(v,) for v in right], "b long")
+    want = np.zeros((3, 3))
+    for x in left[:-1]:
+        for y in right[:-1]:
+            want[(x > 1) + (x > 10), (y > 1) + (y > 10)] += 0 <= y - x <= 2
+    assert np.array_equal(join_distribution(a, "a", b, "b", Band(0, 2), [1, 10], [1, 10]), want)
+
+
 def test_range_plans_take_open_bands_and_nulls(spark):
     left = spark.createDataFrame([(i, i % 10 if i else None) for i in range(40)], "a_id long, a long")
     right = spark.createDataFrame([(i, i % 7) for i in range(30)], "b_id long, b long")
