@@ -8,6 +8,7 @@ when its calibrated probability reaches the kind's threshold and it does not cro
 
 from __future__ import annotations
 
+import bisect
 import hashlib
 import random
 import re
@@ -163,20 +164,34 @@ def find(texts: list[str | None], model: Boosted | None = None) -> list[tuple[li
         score = (model or trained()).probability(np.array(rows))
         standing: dict[int, list] = {}
         for p, (i, kind, a, b) in sorted(zip(score.tolist(), asked), key=lambda x: (-x[0], x[1])):
-            own = standing.setdefault(i, [])
-            if p >= THRESHOLD[kind] and len(own) < 1 << 20 and not any(a < d and c < b for c, d in own[-64:]):
-                own.append((a, b))
-                out[i][1].append((kind, a, b))
-    return [(base, _apart(added)) for base, added in out]
-
-
-def _apart(spans: list) -> list:
-    """Leftmost spans that do not cross one another."""
-    out, free = [], -1
-    for kind, a, b in sorted(spans, key=lambda s: (s[1], -s[2], s[0])):
-        if a >= free:
-            out.append((kind, a, b))
-            free = b
+            if p >= THRESHOLD[kind]:
+                standing.setdefault(i, []).append((kind, a, b))
+        for i, ranked in standing.items():
+            out[i][1].extend(_apart(ranked))
+    return out
+
+
+def _apart(ranked: list[tuple[str, int, int]]) -> list[tuple[str, int, int]]:
+    """Spans, best first, that cross no better one that stays; in order of place.
+
+    Spans are dealt to groups between which none crosses, so the sorted lists of those that stay are short in long texts too.
+    """
+    order = sorted(range(len(ranked)), key=lambda j: ranked[j][1:])
+    groups, free = [], -1
+    for j in order:
+        if ranked[j][1] >= free:
+            groups.append([])
+        groups[-1].append(j)
+        free = max(free, ranked[j][2])
+    out = []
+    for group in groups:
+        kept: list[tuple[int, int, str]] = []
+        for j in sorted(group):
+            kind, a, b = ranked[j]
+            k = bisect.bisect_left(kept, (a,))
+            if (k == 0 or kept[k - 1][1] <= a) and (k == len(kept) or kept[k][0] >= b):
+                kept.insert(k, (a, b, kind))
+        out += [(kind, a, b) for a, b, kind in kept]
     return out
 
 

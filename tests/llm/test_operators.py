@@ -224,6 +224,32 @@ def test_personal_data(docs, none, spark):
     assert pii.personal_data(docs, redact=False).count() == docs.count()
 
 
+class _Scores:
+    """A model that likes phones, and other spans a little less."""
+
+    def probability(self, rows):
+        return np.where(rows[:, pii.KINDS.index("phone")] == 1, 0.99, 0.98)
+
+
+def test_spans_of_long_texts_are_those_of_short_ones():
+    piece = "ab 10. 20. 30. 40 cd "
+    assert {k for k, *_ in pii.proposals(piece)} == {"ip", "phone"}
+    (_, one), (_, many) = pii.find([piece, piece * 300], _Scores())
+    assert [k for k, *_ in one] == ["phone"]
+    assert many == [(k, a + len(piece) * i, b + len(piece) * i) for i in range(300) for k, a, b in one]
+
+
+def test_better_spans_stay():
+    r = random.Random(4)
+    for _ in range(300):
+        ranked = [("ip", a, a + r.randint(1, 9)) for a in (r.randrange(60) for _ in range(r.randint(0, 25)))]
+        want = []
+        for s in ranked:
+            if all(s[2] <= o[1] or o[2] <= s[1] for o in want):
+                want.append(s)
+        assert pii._apart(ranked) == sorted(want, key=lambda s: s[1:])
+
+
 def test_media(docs, none):
     rows = media.media_columns(docs).collect()
     for r, (d, t) in ((r, (r.doc_id, next((x[1] for x in _rows() if x[0] == r.doc_id), None))) for r in rows):
