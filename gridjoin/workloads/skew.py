@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from gridjoin import metrics
 from gridjoin.functions import coordinate, coordinate_sql
 from gridjoin.registry import query
+from gridjoin.schemes.ranges import bucket_of
 from gridjoin.sources import LINE_ID, line_id, table
 
 CELLS, BATCHES = 8, 20
@@ -39,6 +40,29 @@ for _arrival, (_batch, _batch_sql) in ARRIVALS.items():
             return metrics.temporal_skew(rows, CELLS)
 
 
+def quantile_ends(df: DataFrame, key: str, cells: int, block: int = 1000) -> list[int]:
+    """Greatest keys of the ranges that cut df at exact quantiles; a key belongs to the range of the first of its rows.
+
+    Counts per key are summed within blocks of keys and over blocks, so only the blocks' sums are in one task.
+    """
+    counts = df.where(F.col(key).isNotNull()).groupBy(F.col(key).alias("k")).agg(F.count("*").alias("n")).withColumn("b", F.floor(F.col("k") / block))
+    up = Window.orderBy("b").rowsBetween(Window.unboundedPreceding, -1)
+    blocks = counts.groupBy("b").agg(F.sum("n").alias("bn")).select("b", F.coalesce(F.sum("bn").over(up), F.lit(0)).alias("before"), F.sum("bn").over(Window.partitionBy()).alias("total"))
+    within = Window.partitionBy("b").orderBy("k")
+    ranged = counts.withColumn("inner", F.sum("n").over(within) - F.col("n")).join(blocks, "b").select("k", F.expr(f"({cells} * (before + inner)) div total").alias("cell"))
+    return sorted(r.k for r in ranged.groupBy("cell").agg(F.max("k").alias("k")).collect())[:-1]
+
+
+# The range baseline above has the SQL's fixed width, which fits 100 suppliers only; these ranges fit any table.
+for _arrival, (_batch, _batch_sql) in ARRIVALS.items():
+
+    @query("temporal_skew_quantile" + ("" if _arrival == "sorted" else "_shuffled"), _skew_sql(_batch_sql, f"CAST({CELLS} * (rank() OVER (ORDER BY l_suppkey) - 1) // count(*) OVER () AS INTEGER)"))
+    def _quantile(spark: SparkSession, sf_dir: str, batch=_batch) -> DataFrame:
+        """Active cells and skew of each slice of the arrival order, ranges being quantiles of the whole table."""
+        lines = table(spark, sf_dir, "lineitem")
+        return metrics.temporal_skew(lines.select(batch().alias("batch"), bucket_of("l_suppkey", quantile_ends(lines, "l_suppkey", CELLS)).alias("cell")), CELLS)
+
+
 # A heavy key that changes every two batches and takes half of each batch.
 FLIP_BATCH = coordinate_sql("uid", BATCHES, 3)
 FLIP_KEY = f"CASE WHEN uid % 2 = 0 THEN ({FLIP_BATCH} // 2) * 1000003 + 17 ELSE l_orderkey END"

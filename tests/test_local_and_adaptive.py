@@ -164,6 +164,17 @@ def test_results_of_bucket_pairs_are_exact(spark):
     assert np.array_equal(join_distribution(a, "a", b, "b", Band(0, 2), [1, 10], [1, 10]), want)
 
 
+def test_quantile_ranges_fit_any_number_of_keys(spark):
+    from gridjoin.workloads import skew
+
+    for keys in (40, 1000, 12345):
+        rows = spark.range(keys * 3).select((F.col("id") % keys + 1).alias("k"))
+        n = [r["count"] for r in rows.groupBy(skew.bucket_of("k", skew.quantile_ends(rows, "k", 8)).alias("c")).count().collect()]
+        assert len(n) == 8 and max(n) - min(n) <= 3
+    heavy = spark.createDataFrame([(5,)] * 90 + [(v,) for v in range(6, 16)], "k long")
+    assert skew.quantile_ends(heavy, "k", 8) == [5]
+
+
 def test_range_plans_take_open_bands_and_nulls(spark):
     left = spark.createDataFrame([(i, i % 10 if i else None) for i in range(40)], "a_id long, a long")
     right = spark.createDataFrame([(i, i % 7) for i in range(30)], "b_id long, b long")
