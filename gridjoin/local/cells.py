@@ -61,8 +61,16 @@ class _Shape:
         return ", ".join(f"`{c}` {self.kinds[c]}" for cs in self.columns.values() for c in cs)
 
 
+def _holding(joined: DataFrame, graph: JoinGraph) -> DataFrame:
+    """Results for which the graph's other predicates hold; the local joins of cells meet by equalities only."""
+    for text, _ in graph.theta:
+        joined = joined.where(F.expr(text))
+    return joined
+
+
 def cube_local_join(graph: JoinGraph, cube: Cube, local: str = "views", arrival: str | None = None) -> DataFrame:
-    """The join of all relations by an online local join in every cell; equality predicates, columns of numbers and text.
+    """The join of all relations by an online local join in every cell; columns of numbers and text. Cells meet by equalities,
+    other predicates filter what they give, so without any equality a cell makes all its pairs.
 
     A cell's rows are one group in memory: choose the cube so that the predicted load of a cell fits a task.
     """
@@ -71,7 +79,7 @@ def cube_local_join(graph: JoinGraph, cube: Cube, local: str = "views", arrival:
     def run(cell: pd.DataFrame) -> pd.DataFrame:
         return shape.results(LOCALS[local](shape.local()), cell)
 
-    return envelope(graph, cube, arrival).groupBy("cell").applyInPandas(run, shape.schema())
+    return _holding(envelope(graph, cube, arrival).groupBy("cell").applyInPandas(run, shape.schema()), graph)
 
 
 def cube_online_join(rows: DataFrame, graph: JoinGraph, local: str = "views") -> DataFrame:
@@ -84,7 +92,7 @@ def cube_online_join(rows: DataFrame, graph: JoinGraph, local: str = "views") ->
         yield shape.results(join, pd.concat(list(parts)))
         state.update((cloudpickle.dumps(join),))
 
-    return rows.groupBy("cell").applyInPandasWithState(update, shape.schema(), "join binary", "append", GroupStateTimeout.NoTimeout)
+    return _holding(rows.groupBy("cell").applyInPandasWithState(update, shape.schema(), "join binary", "append", GroupStateTimeout.NoTimeout), graph)
 
 
 def local_join_work(graph: JoinGraph, cube: Cube, arrival: str | None = None) -> DataFrame:

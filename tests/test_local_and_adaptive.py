@@ -11,11 +11,11 @@ from pyspark.sql import functions as F
 from gridjoin.adaptive.controller import PeriodicRange, ReorderingPipeline, SchemeController, assign_parallelism, utilisation
 from gridjoin.adaptive.one_bucket import Controller, migration_plan, shape
 from gridjoin.adaptive.skew import check_independence, skew_verdict
-from gridjoin.local.cells import cube_local_join
+from gridjoin.local.cells import cube_local_join, cube_online_join, envelope
 from gridjoin.local.online import IndexedLocalJoin, LocalGraph, NestedLoopLocalJoin, SortedIndex, ViewTreeLocalJoin
-from gridjoin.plans import Component, fuse, greedy_order
+from gridjoin.plans import Component, PhysicalChoice, fuse, greedy_order, sql
 from gridjoin.query import MultiwayQuery
-from gridjoin.schemes import HashCube
+from gridjoin.schemes import HashCube, RandomCube
 from gridjoin.schemes.ranges import Band, EquiWeight, MBucket, candidates, join_distribution, tile
 from gridjoin.workloads import schemes as W
 
@@ -106,6 +106,26 @@ def test_local_join_in_cells(spark, local):
     assert got == sorted((r, s, t) for r in range(12) for s in range(12) for t in range(6) if r % 4 == s % 4 and s % 3 == t % 3)
 
 
+@pytest.mark.parametrize("local", ["indexed", "views"])
+def test_other_predicates_hold_in_cells(spark, local):
+    rows = {"a": spark.range(20).select(F.col("id").alias("a_id"), (F.col("id") % 5).alias("a_k"), (F.col("id") % 7).alias("a_v")), "b": spark.range(15).select(F.col("id").alias("b_id"), (F.col("id") % 5).alias("b_k"), (F.col("id") % 4).alias("b_v"))}
+    for condition, keep in (("a_k = b_k AND a_v < b_v", lambda a, b: a % 5 == b % 5 and a % 7 < b % 4), ("b_v - a_v >= 1", lambda a, b: b % 4 - a % 7 >= 1)):
+        for scheme in ("random", "auto"):
+            got = sql(spark, f"SELECT a_id, b_id FROM a, b WHERE {condition}", rows, {"a": "a_id", "b": "b_id"}, PhysicalChoice(scheme, local, 4))
+            assert sorted((r.a_id, r.b_id) for r in got.collect()) == sorted((a, b) for a in range(20) for b in range(15) if keep(a, b))
+
+
+def test_online_join_filters_by_other_predicates(spark, tmp_path):
+    a, b = spark.range(6).toDF("a_id"), spark.range(6).toDF("b_id")
+    g = MultiwayQuery().relation("a", a, "a_id").relation("b", b, "b_id").theta("a_id < b_id", "a", "b").graph()
+    rows = envelope(g, RandomCube.plan(g, {"a": 6.0, "b": 6.0}, 4))
+    rows.write.parquet(str(tmp_path / "rows"))
+    stream = spark.readStream.schema(rows.schema).parquet(str(tmp_path / "rows"))
+    run = cube_online_join(stream, g).writeStream.format("memory").queryName("held").option("checkpointLocation", str(tmp_path / "log")).trigger(availableNow=True).start()
+    assert run.awaitTermination(120)
+    assert sorted((r.a_id, r.b_id) for r in spark.table("held").collect()) == [(i, j) for i in range(6) for j in range(i + 1, 6)]
+
+
 def test_views_need_fewer_probes(spark, sf):
     from gridjoin.workloads.cluster import local_work
 
