@@ -80,7 +80,7 @@ def license_scan(docs: DataFrame, templates: dict[str, str] = TEMPLATES, percent
     (best share of the template's shingles in one window, 4 decimals), first_word (of the first such window, from 0).
 
     A window contains a template if it holds at least `percent` hundredths of the template's distinct shingles of five words.
-    Null, empty and short texts contain nothing; rows of one id count together (null is an id); other columns are ignored; an
+    Null, empty and short texts contain nothing; rows of one id count together (null is an id), those of the same words once; other columns are ignored; an
     empty table gives no rows. Templates of fewer than five words are left out.
     """
     spark = docs.sparkSession
@@ -94,7 +94,7 @@ def license_scan(docs: DataFrame, templates: dict[str, str] = TEMPLATES, percent
     literal = lambda values: F.array(*(F.lit(v) for v in sorted(values))).cast("array<bigint>")
 
     text = picked(docs, doc_id="long", text="string").select("doc_id", words_of(F.col("text")).alias("words"))
-    hashed = text.select("doc_id", "words", _once(F.col("words"), shingle_hashes).alias("hashes")).where(F.arrays_overlap("hashes", literal(every)))
+    hashed = text.select("doc_id", "words", _once(F.col("words"), shingle_hashes).alias("hashes")).where(F.arrays_overlap("hashes", literal(every))).withColumn("tid", F.xxhash64("words"))
 
     def starts(m: int, step: int, wanted: set[int]) -> Column:
         """Windows that hold one of the wanted shingles."""
@@ -102,10 +102,10 @@ def license_scan(docs: DataFrame, templates: dict[str, str] = TEMPLATES, percent
         over = F.transform(at, lambda i: F.sequence(F.greatest(F.lit(0), F.ceil((i - (m + step - 1)) / F.lit(step)).cast("int")), F.floor(i / F.lit(step)).cast("int")))
         return F.transform(F.array_distinct(F.flatten(over)), lambda k: F.struct(F.lit(m).alias("m"), F.lit(step).alias("step"), (k * step).alias("start")))
 
-    windows = hashed.withColumn("w", F.explode(F.concat(*(starts(m, s, v) for (m, s), v in sorted(minima.items()))))).select("doc_id", "w.m", "w.step", "w.start", F.slice("hashes", F.col("w.start") + 1, F.col("w.m") + F.col("w.step")).alias("hashes"), F.slice("words", F.col("w.start") + 1, F.col("w.m") + F.col("w.step") + (WORDS - 1)).alias("words"))
-    signed = windows.select("doc_id", "m", "start", "words", F.array(*signature(F.col("hashes"))).alias("signature"))
+    windows = hashed.withColumn("w", F.explode(F.concat(*(starts(m, s, v) for (m, s), v in sorted(minima.items()))))).select("doc_id", "tid", "w.m", "w.step", "w.start", F.slice("hashes", F.col("w.start") + 1, F.col("w.m") + F.col("w.step")).alias("hashes"), F.slice("words", F.col("w.start") + 1, F.col("w.m") + F.col("w.step") + (WORDS - 1)).alias("words"))
+    signed = windows.select("doc_id", "tid", "m", "start", "words", F.array(*signature(F.col("hashes"))).alias("signature"))
     bands = lambda df: df.withColumn("b", F.explode(F.transform(F.col("signature"), lambda v, i: F.struct(i.alias("band"), v.alias("value"))))).select("*", "b.band", "b.value").drop("b", "signature")
     index = bands(table.select("license", "m", "shingles", "signature"))  # catalogue rows times bands: a bounded broadcast
-    met = bands(signed).join(F.broadcast(index), ["m", "band", "value"]).groupBy("doc_id", "license", "m", "start").agg(F.any_value("words").alias("words"), F.any_value("shingles").alias("shingles"))
+    met = bands(signed).join(F.broadcast(index), ["m", "band", "value"]).groupBy("doc_id", "tid", "license", "m", "start").agg(F.any_value("words").alias("words"), F.any_value("shingles").alias("shingles"))
     held = met.select("doc_id", "license", "m", "start", F.size(F.array_intersect(F.when(F.size("words") >= WORDS, _once(F.col("words"), _shingles)).otherwise(F.array().cast("array<string>")), "shingles")).alias("held"))
     return held.where(F.col("held") * 100 >= F.col("m") * percent).groupBy("doc_id", "license").agg(F.count("*").alias("n_windows"), F.round(F.max(F.col("held") / F.col("m")), 4).alias("containment"), F.min("start").cast("long").alias("first_word"))

@@ -363,6 +363,16 @@ def test_cover_tree_covers_and_prunes():
         assert best.id[row].tolist() == [i for i in np.lexsort((ids, -scores)) if i != q][:5]
 
 
+def test_license_windows_of_one_id_are_told_apart(spark):
+    body = licenses.TEMPLATES["mit-grant"].split()
+    texts = [" ".join(body), " ".join(body[: len(body) // 2] + ["other"] * (len(body) // 2)), " ".join([*body, "more"])]
+    scan = lambda rows: {(r.doc_id, r.license): (r.n_windows, r.containment) for r in licenses.license_scan(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    apart = scan(list(enumerate(texts)))
+    total = sum(n for (_, name), (n, _) in apart.items() if name == "mit-grant")
+    for i in (7, None):
+        assert scan([(i, t) for t in texts + texts[:1]])[i, "mit-grant"] == (total, 1.0)
+
+
 def test_licenses(spark, docs, none):
     notice = licenses.TEMPLATES["gpl-3.0-line"]
     mit = licenses.TEMPLATES["mit-grant"].split()
