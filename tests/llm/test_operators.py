@@ -9,6 +9,8 @@ import zlib
 import numpy as np
 import pyarrow as pa
 import pytest
+from hypothesis import given, settings
+from hypothesis import strategies as st
 
 import corpus_pipeline
 from gridjoin.llm import language, licenses, line_dedup, media, mixing, ngram_join, pii, sentencepiece_codec, topk, toxicity
@@ -348,19 +350,61 @@ def test_topk(spark):
     assert topk.exact_topk(df.limit(0), df.limit(0)).count() == 0
 
 
+def _brute_topk(rows, asked, k):
+    """rows (id, whole vector); asked: id -> whole vector."""
+    out = []
+    for q, x in asked.items():
+        best = sorted((-int(x @ y), i) for i, y in rows if i != q and len(y) == len(x))[:k]
+        out += [(q, n, i, -s) for n, (s, i) in enumerate(best, 1)]
+    return sorted(out)
+
+
+def test_topk_over_many_blocks(spark, monkeypatch):
+    """Groups of several blocks, slices of queries, clusters, copies, repeated ids, two lengths, ties and clashing columns."""
+    monkeypatch.setattr(topk, "DATA_BLOCK", 40)
+    monkeypatch.setattr(topk, "QUERY_SLICE", 8)
+    r = np.random.default_rng(9)
+    middles = r.standard_normal((12, 16)) * 3
+    vectors = [(i, (middles[i % 12] + 0.02 * r.standard_normal(16)).tolist()) for i in range(500)]
+    vectors += [(i, r.standard_normal(16).tolist()) for i in range(500, 700)]
+    vectors += [(i, vectors[5][1]) for i in range(700, 860)]  # one vector makes up a fifth of the rows
+    vectors += [(i, r.standard_normal(3).tolist()) for i in range(860, 900)] + [(7, vectors[40][1]), (50, vectors[60][1]), (None, vectors[0][1]), (901, [5.0])]
+    df = spark.createDataFrame([(i, v, 1, "x", 2, 3, 4.0) for i, v in vectors], "vec_id long, embedding array<double>, grp int, vector string, query_id int, sub int, far double").repartition(6)
+    got = sorted(tuple(x) for x in topk.exact_topk(df, df.where("vec_id % 25 = 0")).collect())
+    whole = [(i, np.floor(256 * np.array(v)).astype(int)) for i, v in vectors if i is not None]
+    asked = {}
+    for i, v in sorted(((i, v) for i, v in vectors if i is not None and i % 25 == 0)):
+        asked[i] = np.floor(256 * np.array(v)).astype(int)
+    assert got == _brute_topk(whole, asked, 5)
+    work = topk.topk_work(df, df.where("vec_id % 25 = 0")).first()
+    assert work.products < 0.75 * work.brute and work.left > 0
+
+
+@settings(max_examples=40, deadline=None)
+@given(st.integers(0, 10_000), st.integers(1, 4), st.sampled_from([0.0, 0.01, 0.3]))
+def test_dual_search_is_exact(seed, k, spread):
+    r = np.random.default_rng(seed)
+    points = np.floor(256 * (np.repeat(r.standard_normal((6, 5)), 20, 0) + spread * r.standard_normal((120, 5))))
+    ids = r.permutation(120).astype(np.int64)
+    best, _ = topk.dual_search(topk.Tree(points[::3]), topk.Tree(points), ids[::3], ids, k)
+    got = sorted((int(q), n, int(i), int(s)) for q, row, sc in zip(ids[::3], best.id, best.score) for n, (i, s) in enumerate(zip(row, sc), 1))
+    assert got == _brute_topk(list(zip(ids.tolist(), points)), dict(zip(ids[::3].tolist(), points[::3])), k)
+
+
 def test_cover_tree_covers_and_prunes():
-    r = np.random.default_rng(2)
-    points = np.floor(np.concatenate([r.normal(c, 0.3, (300, 4)) for c in r.normal(0, 60, (8, 4))]) * 10)
+    r = np.random.default_rng(1)
+    points = np.floor(256 * (np.repeat(r.standard_normal((40, 8)) * 4, 50, 0) + 0.01 * r.standard_normal((2000, 8))))
+    ids = np.arange(2000)
     tree = topk.Tree(points)
-    for node in range(len(tree.centre)):
-        far = np.sqrt(((points[tree.members[node]] - points[tree.centre[node]]) ** 2).sum(1))
-        assert far.max() <= tree.radius[node] + 1e-9
-    ids = np.arange(len(points))
+    for c, radius, members, kids, loose in zip(tree.centre, tree.radius, tree.members, tree.kids, tree.loose):
+        assert np.sqrt(((points[members] - points[c]) ** 2).sum(1)).max() <= radius
+        below = [tree.members[k] for k in kids] + [loose]
+        assert sorted(np.concatenate(below).tolist()) == sorted(members.tolist())
     best, seen = topk.dual_search(topk.Tree(points[::40]), tree, ids[::40], ids, 5)
-    assert seen["left"] > 0 and seen["products"] < len(points) * len(points[::40])
-    for row, q in enumerate(ids[::40]):
-        scores = points @ points[q]
-        assert best.id[row].tolist() == [i for i in np.lexsort((ids, -scores)) if i != q][:5]
+    scores = points[::40] @ points.T
+    scores[np.arange(50), ids[::40]] = -np.inf
+    assert np.array_equal(best.score, -np.sort(-scores, 1)[:, :5])
+    assert seen["left"] > 0 and seen["products"] < 0.5 * scores.size
 
 
 def test_license_windows_of_one_id_are_told_apart(spark):
