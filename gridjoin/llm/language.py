@@ -8,21 +8,21 @@ and the candidate state x / (1 + |x|), which cost a fraction of exponentials.
 
 from __future__ import annotations
 
-import re
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from gridjoin.llm._common import picked, slices, thinned
 
 SAMPLE = 2000  # labelled texts that the network learns from, at most
-CROP = 2000  # characters of each that are looked at, from a place dealt by the id
+PIECES, PIECE = 12, 160  # pieces of each, and characters of a piece: drawn over the whole text, or all of it if it is short
 UNITS, WINDOW, TRAIN_WINDOW, STEPS, BATCH = 8, 128, 80, 360, 160
 BLOCK = 4096  # windows worked on at once
-LETTER = re.compile(r"[^\W\d_]")
+LETTER = regex.compile(r"\p{L}")
 FOLD = np.arange(256, dtype=np.uint8)
 FOLD[65:91] += 32
 SCHEMA = "doc_id long, held_out boolean, lang_pred string, score double"
@@ -203,12 +203,19 @@ def _predict(net: Network | None):
 
 
 def labelled_sample(docs: DataFrame, limit: int = SAMPLE) -> list[tuple[str, str]]:
-    """At most `limit` (text, lang) of rows that are not held out, dealt by a hash of the id; long texts by a crop from a dealt place."""
-    deal = F.xxhash64("doc_id", F.lit(3))
-    place = 1 + F.pmod(deal, F.greatest(F.length("text") - CROP, F.lit(1)))
+    """(text, lang) of at most `limit` rows that are not held out, dealt by a hash of id and text.
+
+    A long text is read at PIECES places spread over its whole length, so every part of it can be learned from and the driver
+    receives a bounded number of characters.
+    """
+    deal = F.xxhash64("doc_id", "text", F.lit(3))
     some = thinned(docs.where("lang is not null and text is not null and not held_out"), deal, limit)
-    rows = some.select(F.substring("text", place.cast("int"), F.lit(CROP)).alias("text"), "lang", deal.alias("deal"))
-    return [(r.text, r.lang) for r in rows.orderBy("deal", "text", "lang").limit(limit).collect()]
+    length = F.length("text")
+    span = ((length - PIECE) / PIECES).cast("long")  # a piece begins somewhere in each of PIECES equal parts
+    cuts = F.transform(F.sequence(F.lit(0), F.lit(PIECES - 1)), lambda i: F.substring("text", (1 + i * span + F.pmod(F.xxhash64("deal", i), F.greatest(span, F.lit(1)))).cast("int"), F.lit(PIECE)))
+    chosen = some.select("text", "lang", deal.alias("deal")).orderBy("deal", F.xxhash64("text"), "lang").limit(limit)
+    rows = chosen.select(F.when(length <= PIECES * PIECE, F.col("text")).otherwise(F.concat_ws(" ", cuts)).alias("text"), "lang").collect()
+    return [(r.text, r.lang) for r in rows]
 
 
 def predicted_languages(docs: DataFrame, limit: int = SAMPLE) -> DataFrame:

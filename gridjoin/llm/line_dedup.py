@@ -1,10 +1,12 @@
 """Line deduplication by a sharded minimal perfect hash.
 
-Documents are dealt into buckets. Each bucket sends every distinct long line once, with the number of its documents that hold
-it and the largest of their ids, to the shard of the line's hash. A shard builds a minimal perfect hash over its distinct line
-hashes (levels of bit arrays, each key set where it collides with no other) and arrays of fingerprints, counts and ids in that
-order; the buckets' lines probe these arrays, and only lines to be dropped go back. So a line that a third of all documents
-hold costs one entry for each bucket, and lines are never joined with lines.
+Rows are dealt evenly into buckets, whatever their ids. Each bucket sends every distinct long line once, with the largest ids
+of its documents that hold it (no more of them than decide whether the line counts as repeated), to the shard of the line's
+hash. A shard builds a minimal perfect hash over the hashes of its repeated lines only (levels of bit arrays, each key set where
+it collides with no other) and arrays of fingerprints, counts and ids in that order; all lines sent to the shard probe the
+arrays, and fingerprints reject the others. What is found goes back to the bucket as a small index of the same kind, whose
+arrays the lines of its documents probe. A line that a third of all documents hold costs a few ids for each bucket, and lines
+are never joined with lines.
 """
 
 from __future__ import annotations
@@ -24,7 +26,7 @@ LEAST_LENGTH, LEAST_DOCS = 40, 5
 BLANK = b" \t\n\x0b\x0c\r"
 NO_ID = -(1 << 63)  # stands for a null doc_id
 
-SENT = "shard int, bucket int, keys binary, counts binary, largest binary"
+SENT = "shard int, bucket int, keys binary, counts binary, ids binary"
 BACK = "bucket int, keys binary, largest binary"
 REPORT = "doc_id long, n_lines long, n_dropped long, kept_sha256 string"
 
@@ -87,20 +89,23 @@ class PerfectHash:
 
 
 class Index:
-    """Fingerprints, counts and largest ids of a shard's lines, in the order of its perfect hash."""
+    """Fingerprints, counts and largest ids of distinct lines, in the order of their perfect hash."""
 
     def __init__(self, keys: np.ndarray, counts: np.ndarray, largest: np.ndarray):
         self.hash = PerfectHash(keys)
         at = self.hash(keys)
-        self.prints, self.counts, self.largest = np.zeros(len(keys), np.uint32), np.zeros(len(keys), np.int64), np.zeros(len(keys), np.int64)
-        self.prints[at] = keys[:, 1].astype(np.uint32)
+        self.prints, self.counts, self.largest = np.zeros(len(keys), np.uint64), np.zeros(len(keys), np.int64), np.zeros(len(keys), np.int64)
+        self.prints[at] = keys[:, 1]
         self.counts[at], self.largest[at] = counts, largest
 
     def probe(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Count (0 if the line is unknown) and largest id."""
+        """Count (0 if the line is unknown) and largest id. The place comes from both halves of a key and the fingerprint is
+        64 bits long, so a foreign line passes with a probability of 2**-64 only."""
+        if not len(self.prints):
+            return np.zeros(len(keys), np.int64), np.zeros(len(keys), np.int64)
         at = self.hash(keys)
         known = at >= 0
-        known[known] = self.prints[at[known]] == keys[known, 1].astype(np.uint32)
+        known[known] = self.prints[at[known]] == keys[known, 1]
         return np.where(known, self.counts[at], 0), self.largest[at]
 
 
@@ -112,46 +117,59 @@ def _ids(table: pa.Table, doc: str) -> list[int]:
     return [NO_ID if d is None else d for d in table.column(doc).to_pylist()]
 
 
-def _send(shards: int, doc: str, text: str):
+def _long_lines(body: str | None) -> tuple[list[bytes], list[bytes | None]]:
+    """Lines of a text and their keys."""
+    lines = (body or "").encode("utf-8", "surrogatepass").split(b"\n")
+    return lines, [line_key(x) for x in lines]
+
+
+def _send(shards: int, doc: str, text: str, least_docs: int):
     def run(key: tuple[pa.Scalar, ...], docs: pa.Table) -> pa.Table:
-        found: dict[bytes, dict[int, None] | set] = {}
+        found: dict[bytes, set[int]] = {}
         for doc_id, body in zip(_ids(docs, doc), docs.column(text).to_pylist()):
-            for line in (body or "").encode("utf-8", "surrogatepass").split(b"\n"):
-                k = line_key(line)
+            for k in _long_lines(body)[1]:
                 if k is not None:
                     found.setdefault(k, set()).add(doc_id)
         by_shard: dict[int, list] = {}
-        for k, docs_ in found.items():
-            by_shard.setdefault(int.from_bytes(k[:4], "little") % shards, []).append((k, len(docs_), max(docs_)))
+        for k, ids in found.items():
+            few = sorted(ids)[-least_docs:]
+            by_shard.setdefault(int.from_bytes(k[:4], "little") % shards, []).append((k, few))
         rows = sorted(by_shard.items())
         return pa.table({
             "shard": pa.array([s for s, _ in rows], pa.int32()), "bucket": pa.array([key[0].as_py()] * len(rows), pa.int32()),
-            "keys": pa.array([b"".join(k for k, _, _ in v) for _, v in rows], pa.binary()), "counts": pa.array([np.array([n for _, n, _ in v], "<i8").tobytes() for _, v in rows], pa.binary()),
-            "largest": pa.array([np.array([d for *_, d in v], "<i8").tobytes() for _, v in rows], pa.binary()),
+            "keys": pa.array([b"".join(k for k, _ in v) for _, v in rows], pa.binary()), "counts": pa.array([np.array([len(i) for _, i in v], "<i8").tobytes() for _, v in rows], pa.binary()),
+            "ids": pa.array([np.array([d for _, i in v for d in i], "<i8").tobytes() for _, v in rows], pa.binary()),
         })
 
     return run
 
 
-def build_index(keys: np.ndarray, counts: np.ndarray, largest: np.ndarray) -> Index:
-    """Index over the distinct keys of all entries; counts add up."""
-    order = np.lexsort((keys[:, 1], keys[:, 0]))
-    keys, counts, largest = keys[order], counts[order], largest[order]
-    new = np.ones(len(keys), bool)
-    new[1:] = (keys[1:] != keys[:-1]).any(1)
-    at = np.flatnonzero(new)
-    return Index(keys[at], np.add.reduceat(counts, at), np.maximum.reduceat(largest, at))
+def build_index(keys: np.ndarray, counts: np.ndarray, ids: np.ndarray, least_docs: int) -> Index:
+    """Index over the distinct keys that at least `least_docs` distinct ids hold; ids lie end to end, counts[i] for keys[i]."""
+    owner = np.repeat(np.arange(len(keys)), counts)
+    first, second = keys[owner, 0], keys[owner, 1]
+    order = np.lexsort((ids, second, first))
+    first, second, ids = first[order], second[order], ids[order]
+    new_line = np.ones(len(ids), bool)
+    new_line[1:] = (first[1:] != first[:-1]) | (second[1:] != second[:-1])
+    new_id = new_line.copy()
+    new_id[1:] |= ids[1:] != ids[:-1]
+    at = np.flatnonzero(new_line)
+    held = np.add.reduceat(new_id.astype(np.int64), at) if len(at) else np.zeros(0, np.int64)
+    last = ids[np.append(at[1:], len(ids)) - 1] if len(at) else ids
+    often = held >= least_docs
+    return Index(np.stack([first[at], second[at]], 1)[often], held[often], last[often])
 
 
 def _answer(least_docs: int):
     def run(key: tuple[pa.Scalar, ...], rows: pa.Table) -> pa.Table:
         keys = [_key_array(x) for x in rows.column("keys").to_pylist()]
         flat = lambda name: np.concatenate([np.frombuffer(x, "<i8") for x in rows.column(name).to_pylist()])
-        index = build_index(np.concatenate(keys), flat("counts"), flat("largest"))
+        index = build_index(np.concatenate(keys), flat("counts"), flat("ids"), least_docs)
         buckets, names, largest = [], [], []
         for bucket, own in zip(rows.column("bucket").to_pylist(), keys):
             count, last = index.probe(own)
-            hit = count >= least_docs
+            hit = count > 0
             if hit.any():
                 buckets.append(bucket)
                 names.append(own[hit].tobytes())
@@ -163,13 +181,18 @@ def _answer(least_docs: int):
 
 def _drop(report: bool, doc: str, text: str):
     def run(docs: pa.Table, answers: pa.Table) -> pa.Table:
-        owner: dict[bytes, int] = {}
-        for names, last in zip(answers.column("keys").to_pylist(), answers.column("largest").to_pylist()):
-            owner.update((names[16 * i : 16 * i + 16], d) for i, d in enumerate(np.frombuffer(last, "<i8").tolist()))
+        flat = lambda name, kind: np.concatenate([np.frombuffer(x, kind) for x in answers.column(name).to_pylist()] + [np.zeros(0, kind)])
+        last = flat("largest", "<i8")
+        index = Index(flat("keys", "<u8").reshape(-1, 2), np.ones(len(last), np.int64), last)
         kept, lines, dropped = [], [], []
         for doc_id, body in zip(_ids(docs, doc), docs.column(text).to_pylist()):
-            every = (body or "").encode("utf-8", "surrogatepass").split(b"\n")
-            stay = [x for x in every if owner.get(line_key(x), doc_id) == doc_id] if owner else every
+            every, keys = _long_lines(body)
+            stay = every
+            at = [i for i, k in enumerate(keys) if k is not None] if len(last) else []
+            if at:
+                known, owner = index.probe(_key_array(b"".join(keys[i] for i in at)))
+                gone = {at[i] for i in np.flatnonzero((known > 0) & (owner != doc_id)).tolist()}
+                stay = [x for i, x in enumerate(every) if i not in gone] if gone else every
             lines.append(len(every))
             dropped.append(len(every) - len(stay))
             kept.append(None if body is None else b"\n".join(stay))
@@ -186,8 +209,9 @@ def _cogrouped(docs: DataFrame, report: bool, least_docs: int) -> DataFrame:
     flat, doc, text = numbered(docs), place(docs, "doc_id"), place(docs, "text")
     total = text_bytes(flat.select(F.col(text).alias("text")))
     buckets, shards = parts(total, BUCKET_BYTES, 8), parts(total, SHARD_BYTES, 16)
-    dealt = flat.withColumn("bucket", F.pmod(F.xxhash64(doc), F.lit(buckets)).cast("int"))
-    lines = dealt.groupBy("bucket").applyInArrow(_send(shards, doc, text), SENT)
+    # Places of rows in the input, which a task that runs again repeats, so rows of one id do not pile up in a bucket.
+    dealt = flat.withColumn("bucket", F.pmod(F.xxhash64(doc, F.monotonically_increasing_id()), F.lit(buckets)).cast("int"))
+    lines = dealt.groupBy("bucket").applyInArrow(_send(shards, doc, text, least_docs), SENT)
     answers = lines.groupBy("shard").applyInArrow(_answer(least_docs), BACK)
     out = dealt.groupBy("bucket").cogroup(answers.groupBy("bucket")).applyInArrow(_drop(report, doc, text), REPORT if report else flat.schema)
     return out if report else out.toDF(*docs.columns)

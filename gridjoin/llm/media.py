@@ -2,8 +2,9 @@
 
 Samples are kept in a RIFF/WAVE container (mono, 8 bits, unsigned), which holds any bytes without loss. Features are read
 from the stored bytes: the signal is resampled by a polyphase filter, cut into overlapping frames, turned into log-mel
-energies and segmented by hysteresis thresholds on frame energy. Features leave as fixed-shape Arrow tensors with time
-spans. Signals are worked through in blocks of frames, so memory does not grow with the length of a text.
+energies and segmented by hysteresis thresholds on frame energy. Features are stored as fixed-shape Arrow tensors with time
+spans, and segments and digests are computed from the tensors as they are read back. Signals are worked through in blocks of
+frames; a text's stored forms (samples and tensors, a few times its bytes) are in memory as a whole, a text at a time.
 """
 
 from __future__ import annotations
@@ -18,12 +19,12 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from gridjoin.llm._common import picked
+from gridjoin.llm._common import picked, slices
 
 UNIT = 576  # payloads are a positive multiple of this
 FILL = b"\xff"
 RATE = 16_000  # stored samples a second
-TARGET = 8_000  # samples a second after resampling
+TARGET = 12_000  # samples a second after resampling: three filter phases for four samples
 HALF = 8  # zero crossings on either side of the resampling filter
 FRAME, HOP, BANDS = 256, 128, 20
 SPAN = 64  # frames of a tensor
@@ -97,10 +98,8 @@ def resample(samples: np.ndarray, start: int, stop: int, up: int, down: int) ->
     for phase in range(min(up, stop - start)):
         own = at[phase::up]
         first, row = int(own[0] // up - low), taps[int(own[0] % up)]
-        n = len(own)
-        for k in range(width):
-            if row[k]:
-                out[phase::up] += row[k] * part[first - k : first - k + down * (n - 1) + 1 : down]
+        around = np.lib.stride_tricks.sliding_window_view(part[first - width + 1 : first + down * (len(own) - 1) + 1], width)[::down]
+        out[phase::up] = around @ row[::-1]
     return out / 128.0
 
 
@@ -155,6 +154,14 @@ def load_tensors(data: bytes) -> pa.Table:
     return pa.ipc.open_stream(data).read_all()
 
 
+def features_of(data: bytes) -> np.ndarray:
+    """Frames by bands from stored tensors, without the frames that fill up the last one: their number follows from its span."""
+    table = load_tensors(data)
+    flat = np.concatenate([c.to_numpy_ndarray() for c in table.column("tensor").chunks]).reshape(-1, BANDS)
+    end = table.column("end_s")[-1].as_py()
+    return flat[: round((end - FRAME / TARGET) * TARGET / HOP) + 1]
+
+
 def digest(features: np.ndarray, spans: list) -> str:
     """Frames, segments, seconds in segments, mean of each fourth band, and a checksum of rounded features."""
     mean = features.astype(np.float64).mean(0)
@@ -166,14 +173,14 @@ def _convert(full: bool):
     def run(batches):
         names = [x.split()[0] for x in SCHEMA.split(", ")] + ["media", "tensors", "segments"] * full
         for batch in batches:
-            for at in range(0, batch.num_rows, 500):
-                part, rows = batch.slice(at, 500), []
+            for part in slices(batch, size=2 << 20):
+                rows = []
                 for text in part.column("text").to_pylist():
                     payload, n = payload_of(text)
                     media = write_wave(payload)
                     back = read_wave(media)
-                    features = log_mel(np.frombuffer(back, np.uint8))
-                    tensors = store_tensors(features)
+                    tensors = store_tensors(log_mel(np.frombuffer(back, np.uint8)))
+                    features = features_of(tensors)
                     spans = segments(features)
                     row = (n, len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-32:]), len(media), hashlib.sha256(media).hexdigest(), digest(features, spans))
                     rows.append(row + (media, tensors, [{"start_s": a, "end_s": b} for a, b in spans]) * full)

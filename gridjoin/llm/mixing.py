@@ -1,8 +1,10 @@
 """Mixing sources to target weights by iterative proportional fitting.
 
-Token weights are summed per cell (source, language, topic); the cells are raked, margin after margin, until their sums agree
-with the target shares, and the ratio of raked to given weight, scaled to the share of tokens to keep, is the probability with
-which a cell's documents are sampled. Only the first step sees documents; all later ones work on cells. Built-in functions only.
+Token weights are summed per cell (source, language, topic). The share of tokens to keep is lowered to what the scarcest value
+of a margin allows under its target; then cells are raked, margin after margin, until their sums agree with the target shares,
+no cell ever above the tokens that it has. Raked over given weight is the probability with which a cell's documents are sampled,
+so no probability needs clipping and expected shares are the targets. Only the first step sees documents; all later ones work on
+cells. Built-in functions only.
 """
 
 from __future__ import annotations
@@ -14,7 +16,10 @@ from gridjoin.llm._common import numbered, picked, place, stored
 
 MARGINS = ("source", "lang", "topic")
 POWER = 0.7  # default targets: shares of each margin to this power
-ROUNDS, KEEP, SETTLE = 8, 0.7, 3
+ROUNDS, KEEP = 8, 0.7
+ROOM = 0.95  # of the share that the scarcest value of a margin allows
+TOLERANCE, BLOCKS = 0.002, 6  # largest miss of a target share, and blocks of rounds in which it is to be reached
+LESS = 0.7  # of the tokens to keep, from block to block: with fewer to keep, fewer cells are full
 FEW_CELLS = 100_000  # cells that may be broadcast; more are joined by shuffle with SALTS copies
 SALTS = 16
 NONE = "(none)"
@@ -46,16 +51,20 @@ def _dealt(doc_id: Column) -> Column:
     return F.pmod(second, F.lit(1000003)) / F.lit(1000003.0)
 
 
-def rake(cells: DataFrame, targets: dict[str, dict[str, float]] | None = None, rounds: int = ROUNDS, power: float = POWER) -> DataFrame:
-    """cells(source, lang, topic, tokens) -> with a column raked, whose sums by margin approach the targets.
+def rake(cells: DataFrame, targets: dict[str, dict[str, float]] | None = None, rounds: int = ROUNDS, power: float = POWER, keep: float = KEEP) -> DataFrame:
+    """cells(source, lang, topic, tokens) -> with a column raked, at most tokens, whose shares by margin approach the targets.
 
     targets names shares for values of a margin (they are scaled to one; values without a share get none); a margin without
-    targets gets its own shares to the given power. Cells have been summed, so a margin's window holds distinct cells only.
+    targets gets its own shares to the given power; the shares asked for stand in t_<margin>. The sum is `keep` of all tokens,
+    or ROOM times what the scarcest value of a margin allows if that is less; while full cells keep a share more than TOLERANCE
+    away from its target, it is lowered and raking goes on. Targets that contradict each other, or name values without cells,
+    are approached only (see achieved()). Cells have been summed, so a margin's window holds distinct cells only.
     """
-    total = cells.agg(F.coalesce(F.sum("tokens"), F.lit(0)).cast("double")).first()[0]
+    total, rows = cells.agg(F.coalesce(F.sum("tokens"), F.lit(0)).cast("double"), F.count("*")).first()
+    whole = (lambda df: df.coalesce(1)) if rows <= FEW_CELLS else (lambda df: df)  # few cells are raked in one task, without shuffles
     if not total:
-        return cells.withColumn("raked", F.lit(0.0))
-    out = cells.withColumn("raked", F.col("tokens").cast("double"))
+        return cells.withColumns({"raked": F.lit(0.0)} | {f"t_{m}": F.lit(0.0) for m in MARGINS})
+    out = whole(cells)
     for m in MARGINS:
         over = Window.partitionBy(m)
         if targets and m in targets:
@@ -65,65 +74,68 @@ def rake(cells: DataFrame, targets: dict[str, dict[str, float]] | None = None, r
         else:
             norm = cells.groupBy(m).agg(F.pow(F.sum("tokens").cast("double") / total, F.lit(power)).alias("s")).agg(F.sum("s")).first()[0]
             share = F.pow(F.sum("tokens").over(over).cast("double") / total, F.lit(power)) / norm
-        out = out.withColumn(f"t_{m}", share * total)
-    for _ in range(rounds):
-        for m in MARGINS:
-            sums = F.sum("raked").over(Window.partitionBy(m))
-            out = out.withColumn("raked", F.when(sums > 0, F.col("raked") * F.col(f"t_{m}") / sums).otherwise(0.0))
-    return out.drop(*(f"t_{m}" for m in MARGINS))
-
-
-def probabilities(cells: DataFrame, targets: dict | None = None, keep: float = KEEP, exact: bool = False) -> DataFrame:
-    """cells with the probability (6 decimals) at which their documents are sampled: `keep` times raked over given weight.
-
-    Clipped at one, the shortfall goes to the other cells until about the share `keep` of all tokens is expected, so shares miss
-    their targets where cells would be clipped. exact lowers `keep` instead, to the largest value at which no cell is clipped:
-    expected shares are then the raked ones, and fewer tokens are kept.
-    """
-    raked = stored(rake(cells, targets))
-    ratio = F.when(F.col("tokens") > 0, F.col("raked") / F.col("tokens")).otherwise(1.0)
-    if exact:
-        top = raked.where("tokens > 0").agg(F.max(ratio)).first()[0]
-        scale = min(keep, 1.0 / top) if top else keep
-        chance = F.when(F.col("tokens") > 0, F.least(F.lit(1.0), ratio * scale)).otherwise(1.0)
-        return raked.withColumn("probability", F.round(chance, 6))
-    scale, total = keep, raked.agg(F.coalesce(F.sum("tokens"), F.lit(0)).cast("double")).first()[0]
-    for _ in range(SETTLE if total else 0):
-        got = raked.agg(F.sum(F.col("tokens") * F.least(F.lit(1.0), ratio * scale))).first()[0]
-        scale = scale * keep * total / got if got else scale
-    return raked.withColumn("probability", F.round(F.least(F.lit(1.0), ratio * scale), 6))
+        out = out.withColumn(f"t_{m}", share).withColumn(f"r_{m}", F.try_divide(F.sum("tokens").over(over).cast("double") / total, F.col(f"t_{m}")))
+    out = stored(out)
+    bound = out.agg(F.least(*(F.min(F.when(F.col(f"t_{m}") > 0, F.col(f"r_{m}"))) for m in MARGINS))).first()[0]
+    kept = min(keep, ROOM * bound) if bound is not None else keep
+    out = whole(out).withColumn("raked", F.col("tokens").cast("double") * kept)
+    for block in range(BLOCKS):
+        for _ in range(rounds):
+            for m in MARGINS:
+                sums = F.sum("raked").over(Window.partitionBy(m))
+                out = out.withColumn("raked", F.when(sums > 0, F.least(F.col("tokens").cast("double"), F.col("raked") * (F.col(f"t_{m}") * (kept * total)) / sums)).otherwise(0.0))
+        out = stored(out)
+        if block == BLOCKS - 1 or miss(out) <= TOLERANCE:
+            break
+        kept *= LESS
+        out = whole(out)
+    return out.drop(*(f"r_{m}" for m in MARGINS))
+
+
+def miss(raked: DataFrame) -> float:
+    """Largest distance of a value's raked share from its target share t_<margin>, of values that have cells."""
+    sums = [F.struct(F.lit(m).alias("margin"), F.col(m).alias("value"), F.col(f"t_{m}").alias("t")) for m in MARGINS]
+    shares = raked.select(F.explode(F.array(*sums)).alias("at"), "raked").groupBy("at").agg(F.sum("raked").alias("raked"))
+    share = F.col("raked") / F.sum("raked").over(Window.partitionBy("at.margin"))
+    return shares.select(F.abs(share - F.col("at.t")).alias("d")).agg(F.coalesce(F.max("d"), F.lit(0.0))).first()[0]
+
+
+def probabilities(cells: DataFrame, targets: dict | None = None, keep: float = KEEP) -> DataFrame:
+    """cells with raked and the probability (6 decimals) at which their documents are sampled; cells without tokens have 1."""
+    raked = rake(cells, targets, keep=keep)
+    return raked.withColumn("probability", F.round(F.when(F.col("tokens") > 0, F.col("raked") / F.col("tokens")).otherwise(1.0), 6))
 
 
 def achieved(chances: DataFrame) -> DataFrame:
-    """probabilities() -> margin, value, given, target, expected: shares of tokens before, as raked, and after sampling."""
-    parts = [F.struct(F.lit(m).alias("margin"), F.col(m).alias("value")) for m in MARGINS]
-    sums = chances.select(F.explode(F.array(*parts)).alias("at"), "tokens", "raked", (F.col("tokens") * F.col("probability")).alias("kept")).groupBy("at.margin", "at.value").agg(F.sum("tokens").alias("given"), F.sum("raked").alias("target"), F.sum("kept").alias("expected"))
-    over = Window.partitionBy("margin")
-    return sums.select("margin", "value", *((F.col(c) / F.sum(c).over(over)).alias(c) for c in ("given", "target", "expected")))
+    """probabilities() -> margin, value, given, target, expected: shares of tokens before, as asked for, and after sampling."""
+    at = [F.struct(F.lit(m).alias("margin"), F.col(m).alias("value"), F.col(f"t_{m}").alias("target")) for m in MARGINS]
+    sums = chances.select(F.explode(F.array(*at)).alias("at"), "tokens", (F.col("tokens") * F.col("probability")).alias("kept")).groupBy("at").agg(F.sum("tokens").alias("given"), F.sum("kept").alias("expected"))
+    over = Window.partitionBy("at.margin")
+    return sums.select("at.margin", "at.value", (F.col("given") / F.sum("given").over(over)).alias("given"), "at.target", (F.col("expected") / F.sum("expected").over(over)).alias("expected"))
 
 
-def mixed(docs: DataFrame, targets: dict | None = None, keep: float = KEEP, exact: bool = False) -> DataFrame:
+def mixed(docs: DataFrame, targets: dict | None = None, keep: float = KEEP) -> DataFrame:
     """docs(doc_id, text, source, lang, ...) -> one row for each row: doc_id, source, lang, topic, tokens, probability, kept.
 
     A null source or language is the value (none); null and empty texts have no tokens and topic empty, and are kept if nothing
     else shares their cell. Rows of one id share the draw, so repeated rows are kept or left together; other columns are
     ignored; an empty table gives no rows.
     """
-    return _with_draw(picked(docs, doc_id="long", text="string", source="string", lang="string"), targets, keep, exact).select("doc_id", "source", "lang", "topic", "tokens", "probability", "kept")
+    return _with_draw(picked(docs, doc_id="long", text="string", source="string", lang="string"), targets, keep).select("doc_id", "source", "lang", "topic", "tokens", "probability", "kept")
 
 
-def sampled(docs: DataFrame, targets: dict | None = None, keep: float = KEEP, exact: bool = False) -> DataFrame:
+def sampled(docs: DataFrame, targets: dict | None = None, keep: float = KEEP) -> DataFrame:
     """The rows of docs, all columns, that mixed() keeps."""
     flat = numbered(docs)
     packed = flat.select(F.struct(*flat.columns).alias("row"), *(F.col(place(docs, c)).alias(c) for c in ("doc_id", "text", "source", "lang")))
-    return _with_draw(packed, targets, keep, exact).where("kept").select("row.*").toDF(*docs.columns)
+    return _with_draw(packed, targets, keep).where("kept").select("row.*").toDF(*docs.columns)
 
 
-def _with_draw(docs: DataFrame, targets: dict | None, keep: float, exact: bool) -> DataFrame:
+def _with_draw(docs: DataFrame, targets: dict | None, keep: float) -> DataFrame:
     text = F.col("text").cast("string")
     marked = docs.withColumns({"doc_id": F.col("doc_id").cast("long"), "source": F.coalesce(F.col("source").cast("string"), F.lit(NONE)), "lang": F.coalesce(F.col("lang").cast("string"), F.lit(NONE)), "topic": topic_of(text), "tokens": tokens_of(text)}).drop("text")
     cells = stored(marked.groupBy(*MARGINS).agg(F.sum("tokens").alias("tokens")))
-    chances = stored(probabilities(cells, targets, keep, exact).select(*MARGINS, "probability"))
+    chances = stored(probabilities(cells, targets, keep).select(*MARGINS, "probability"))
     if chances.count() <= FEW_CELLS:
         joined = marked.join(F.broadcast(chances), list(MARGINS))
     else:
@@ -134,7 +146,7 @@ def _with_draw(docs: DataFrame, targets: dict | None, keep: float, exact: bool)
 
 
 def oracle() -> str:
-    """DuckDB SQL for mixed() with default targets over documents: the raking steps written out."""
+    """DuckDB SQL for mixed() with default targets over documents: the first block of raking steps written out."""
     steps = [
         f"""marked AS (SELECT doc_id, coalesce(source, '{NONE}') AS source, coalesce(lang, '{NONE}') AS lang,
   CASE WHEN text IS NULL OR length(text) = 0 THEN 'empty' WHEN contains(text, ' | ') THEN 'table' WHEN contains(text, 'icensed under') OR contains(text, 'License') THEN 'notice'
@@ -145,19 +157,16 @@ def oracle() -> str:
     ]
     for m in MARGINS:
         steps.append(f"s_{m} AS (SELECT {m}, pow(CAST(sum(tokens) AS DOUBLE) / any_value(w), {POWER}) AS s FROM cells, total GROUP BY {m})")
-        steps.append(f"t_{m} AS (SELECT {m}, s / (SELECT sum(s) FROM s_{m}) * (SELECT w FROM total) AS t FROM s_{m})")
+        steps.append(f"t_{m} AS (SELECT {m}, s / (SELECT sum(s) FROM s_{m}) AS t, (SELECT CAST(sum(tokens) AS DOUBLE) FROM cells c WHERE c.{m} = s_{m}.{m}) / (SELECT w FROM total) / nullif(s / (SELECT sum(s) FROM s_{m}), 0) AS r FROM s_{m})")
+    steps.append("kept AS (SELECT least(" + str(KEEP) + ", " + str(ROOM) + " * least(" + ", ".join(f"(SELECT min(r) FROM t_{m})" for m in MARGINS) + ")) AS k)")
     joins = " ".join(f"JOIN t_{m} USING ({m})" for m in MARGINS)
-    steps.append(f"r0 AS (SELECT cells.*, CAST(tokens AS DOUBLE) AS raked, {', '.join(f't_{m}.t AS t_{m}' for m in MARGINS)} FROM cells {joins})")
+    steps.append(f"r0 AS (SELECT cells.*, CAST(tokens AS DOUBLE) * k AS raked, {', '.join(f't_{m}.t * (k * w) AS t_{m}' for m in MARGINS)} FROM cells {joins}, kept, total)")
     n = 0
     for _ in range(ROUNDS):
         for m in MARGINS:
             n += 1
-            steps.append(f"r{n} AS MATERIALIZED (SELECT source, lang, topic, tokens, t_source, t_lang, t_topic, CASE WHEN sum(raked) OVER (PARTITION BY {m}) > 0 THEN raked * t_{m} / sum(raked) OVER (PARTITION BY {m}) ELSE 0.0 END AS raked FROM r{n - 1})")
-    steps.append(f"ratio AS MATERIALIZED (SELECT source, lang, topic, tokens, CASE WHEN tokens > 0 THEN raked / tokens ELSE 1.0 END AS r FROM r{n})")
-    steps.append(f"k0 AS (SELECT CAST({KEEP} AS DOUBLE) AS k)")
-    for i in range(1, SETTLE + 1):
-        steps.append(f"k{i} AS MATERIALIZED (SELECT any_value(k) * {KEEP} * sum(tokens) / sum(tokens * least(1.0, r * k)) AS k FROM ratio, k{i - 1})")
-    steps.append(f"chances AS (SELECT source, lang, topic, round(least(1.0, r * k), 6) AS probability FROM ratio, k{SETTLE})")
+            steps.append(f"r{n} AS MATERIALIZED (SELECT source, lang, topic, tokens, t_source, t_lang, t_topic, CASE WHEN sum(raked) OVER (PARTITION BY {m}) > 0 THEN least(CAST(tokens AS DOUBLE), raked * t_{m} / sum(raked) OVER (PARTITION BY {m})) ELSE 0.0 END AS raked FROM r{n - 1})")
+    steps.append(f"chances AS (SELECT source, lang, topic, round(CASE WHEN tokens > 0 THEN raked / tokens ELSE 1.0 END, 6) AS probability FROM r{n})")
     first = "((((coalesce(doc_id, 0) % 2147483647) + 2147483647) % 2147483647) * 48271 + 11) % 2147483647"
     draw = f"CAST((({first}) * 69621 + 7) % 2147483647 % 1000003 AS DOUBLE) / 1000003.0"
     return "WITH " + ",\n".join(steps) + f"\nSELECT doc_id, source, lang, topic, tokens, probability, ({draw}) < probability AS kept FROM marked JOIN chances USING (source, lang, topic)"

@@ -3,6 +3,9 @@
 Each link of the chain sees the words of a text (and the beginnings of its words) and the probabilities of the categories
 before it. In training those probabilities come from models that have not seen the row (out-of-fold), so a link learns how far
 its predecessors can be trusted. The last link is the decision.
+
+The features of the sampled texts are made where the texts are: their support is counted by a shuffle, and the task that fits
+the links receives numbers only, a bounded row for each sampled text, however long the texts are.
 """
 
 from __future__ import annotations
@@ -12,15 +15,15 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from gridjoin.llm._common import lay_out, mix64, picked, slices, thinned, word_hashes
+from gridjoin.llm._common import discard, lay_out, mix64, picked, slices, stored, thinned, word_hashes
 
 CATEGORIES = ("low_quality", "toxic_english", "toxic_other", "toxic")
 SAMPLE = 4000  # labelled texts that the chain learns from, at most
 FOLDS = 4
-CHUNK = 200  # texts whose features are made at once in training
+LIMIT_EACH = 1  # texts learned from of an id that rows repeat
 PICKED = 60  # features that a chain keeps for each category
 SUPPORT = 5  # texts that must hold a feature
 STEMS = (4, 5, 6)  # bytes of a word's beginning that count as features of their own
@@ -89,36 +92,22 @@ def _apply(x: np.ndarray, w: np.ndarray) -> np.ndarray:
     return _sigmoid(x @ w[:-1] + w[-1])
 
 
-def _held(texts: list[str], at: int) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct features of each text, and the text's number from `at` on."""
+def _held(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct features of each text, and the text's number."""
     hashes, owner, _ = text_features(texts)
     order = np.lexsort((owner, hashes))
     hashes, owner = hashes[order], owner[order]
     first = np.ones(len(hashes), bool)
     first[1:] = (hashes[1:] != hashes[:-1]) | (owner[1:] != owner[:-1])
-    return hashes[first], (owner[first] + at).astype(np.int32)
+    return hashes[first], owner[first]
 
 
-def fit(texts: list[str], labels: np.ndarray) -> Chain:
-    """labels: one 0/1 column for each of CATEGORIES."""
-    pairs = [_held(texts[at : at + CHUNK], at) for at in range(0, len(texts), CHUNK)]
-    hashes, owner = (np.concatenate(x) for x in zip(*pairs))
-    name, index, support = np.unique(hashes, return_inverse=True, return_counts=True)
-    kept = []
-    for c in range(labels.shape[1]):
-        y = labels[:, c]
-        with_y = np.bincount(index, y[owner], len(name))
-        all_y, n = y.sum(), len(y)
-        expected = support * all_y / max(n, 1)
-        z = np.where(support >= SUPPORT, (with_y - expected) / np.sqrt(expected * (1 - all_y / max(n, 1)) + 1.0), -np.inf)
-        order = np.argsort(-z, kind="stable")[:PICKED]
-        kept.append(name[order[z[order] > 2.5]])
-    features = np.unique(np.concatenate(kept))
-    x = np.vstack([design(texts[at : at + CHUNK], features) for at in range(0, len(texts), CHUNK)])
-    fold = np.arange(len(texts)) % FOLDS
-    links, held = [], np.zeros((len(texts), 0))
+def fit(x: np.ndarray, labels: np.ndarray, features: np.ndarray) -> Chain:
+    """x: design() of the texts; labels: one 0/1 column for each of CATEGORIES."""
+    fold = np.arange(len(x)) % FOLDS
+    links, held = [], np.zeros((len(x), 0))
     for c in range(labels.shape[1]):
-        full, out = np.hstack([x, held]), np.zeros(len(texts))
+        full, out = np.hstack([x, held]), np.zeros(len(x))
         for k in range(FOLDS):
             out[fold == k] = _apply(full[fold == k], logistic(full[fold != k], labels[fold != k, c]))
         links.append(logistic(full, labels[:, c]))
@@ -141,25 +130,82 @@ def predict(chain: Chain, texts: list[str | None]) -> np.ndarray:
     return x[:, 2 * len(chain.features) :]
 
 
-def _learn(rows: pa.Table) -> pa.Table:
-    rows = rows.sort_by([("deal", "ascending"), ("doc_id", "ascending")])
-    get = lambda name: np.array(rows.column(name).to_pylist(), float)
-    toxic, english = get("toxic"), get("english")
-    labels = np.stack([get("low_quality"), toxic * english, toxic * (1 - english), toxic], 1)
-    return pa.table({"model": pa.array([pickle.dumps(fit(rows.column("text").to_pylist(), labels), 5)], pa.binary())})
+def _labels(toxic: np.ndarray, english: np.ndarray, low_quality: np.ndarray) -> np.ndarray:
+    return np.stack([low_quality, toxic * english, toxic * (1 - english), toxic], 1)
+
+
+def _marks(batch: pa.RecordBatch) -> np.ndarray:
+    return _labels(*(batch.column(n).to_numpy(zero_copy_only=False).astype(float) for n in ("toxic", "english", "low_quality")))
+
+
+def _features(batches):
+    """Distinct features of a part's texts, with the number of texts that hold each, in all and in each category."""
+    for batch in batches:
+        for part in slices(batch, size=2 << 20):
+            hashes, owner = _held(part.column("text").to_pylist())
+            name, at = np.unique(hashes, return_inverse=True)
+            marks = _marks(part)
+            sums = [np.bincount(at, minlength=len(name))] + [np.bincount(at, marks[owner, c], len(name)) for c in range(len(CATEGORIES))]
+            yield pa.RecordBatch.from_arrays([pa.array(name.view(np.int64)), *(pa.array(x.astype(np.int64)) for x in sums)], ["feature", "n", *CATEGORIES])
+
+
+def _designed(features: np.ndarray):
+    def run(batches):
+        for batch in batches:
+            for part in slices(batch, size=2 << 20):
+                x = design(part.column("text").to_pylist(), features).astype(np.float32)
+                yield pa.RecordBatch.from_arrays([part.column("deal"), part.column("doc_id"), *(part.column(n) for n in ("toxic", "english", "low_quality")), pa.array([v.tobytes() for v in x], pa.binary())], ["deal", "doc_id", "toxic", "english", "low_quality", "x"])
+
+    return run
+
+
+def _learn(features: np.ndarray):
+    def run(rows: pa.Table) -> pa.Table:
+        rows = rows.sort_by([("deal", "ascending"), ("doc_id", "ascending"), ("x", "ascending")])
+        get = lambda name: np.array(rows.column(name).to_pylist(), float)
+        x = np.frombuffer(b"".join(rows.column("x").to_pylist()), np.float32).reshape(rows.num_rows, 2 * len(features)).astype(float)
+        return pa.table({"model": pa.array([pickle.dumps(fit(x, _labels(get("toxic"), get("english"), get("low_quality")), features), 5)], pa.binary())})
+
+    return run
+
+
+def _chosen_features(held: DataFrame, rows: int, positives: dict[str, int]) -> np.ndarray:
+    """For each category the PICKED features that its texts hold most beyond expectation."""
+    kept: set[int] = set()
+    for c in CATEGORIES:
+        rate = positives[c] / max(rows, 1)
+        z = (F.col(c) - F.col("n") * rate) / F.sqrt(F.col("n") * rate * (1 - rate) + 1.0)
+        best = held.where(F.col("n") >= SUPPORT).select("feature", z.alias("z")).where("z > 2.5").orderBy(F.desc("z"), "feature").limit(PICKED)
+        kept |= {r.feature for r in best.collect()}
+    return np.sort(np.array(sorted(kept), np.int64).view(np.uint64))
 
 
 def learned(docs: DataFrame, labels: DataFrame, limit: int = SAMPLE) -> Chain | None:
     """Chain fitted in one task on at most `limit` labelled rows, dealt by a hash of the id; None without labelled rows.
 
-    A row of labels(doc_id, toxic, quality) counts if toxic is not null; of repeated ids the greatest label counts.
+    A row of labels(doc_id, toxic, quality) counts if toxic is not null; of repeated ids the greatest label counts. If rows of
+    docs repeat a chosen id, those of the first LIMIT_EACH by the hash of the text are learned from.
     """
     deal = F.xxhash64("doc_id", F.lit(17))
     dealt = picked(labels, doc_id="long", toxic="int", quality="int").where("toxic is not null and doc_id is not null").groupBy("doc_id").agg(F.max("toxic").alias("toxic"), F.max((F.coalesce("quality", F.lit(1)) == 0).cast("int")).alias("low_quality"))
     chosen = thinned(dealt, deal, limit).withColumn("deal", deal).orderBy("deal", "doc_id").limit(limit)  # at most `limit` narrow rows are broadcast
     texts = picked(docs, doc_id="long", text="string", lang="string").select("doc_id", "text", F.coalesce((F.col("lang") == "en").cast("int"), F.lit(0)).alias("english")).where("text is not null")
-    model = texts.join(F.broadcast(chosen), "doc_id").withColumn("one", F.lit(0)).groupBy("one").applyInArrow(_learn, "model binary").collect()
-    return pickle.loads(model[0].model) if model else None
+    sample = stored(texts.join(F.broadcast(chosen), "doc_id").select("deal", "doc_id", "toxic", "english", "low_quality", "text"))
+    if sample.count() > limit:  # rows that repeat an id
+        order = Window.partitionBy("doc_id").orderBy(F.xxhash64("text"), "english")
+        sample = stored(sample.withColumn("nth", F.row_number().over(order)).where(F.col("nth") <= LIMIT_EACH).drop("nth").orderBy("deal", "doc_id").limit(limit))
+    toxic, english, low = F.col("toxic"), F.col("english"), F.col("low_quality")
+    one = sample.agg(F.count("*").alias("rows"), *(F.coalesce(F.sum(e), F.lit(0)).alias(c) for c, e in zip(CATEGORIES, (low, toxic * english, toxic * (1 - english), toxic)))).first()
+    if not one.rows:
+        return None
+    counted = "feature long, n long, " + ", ".join(f"{c} long" for c in CATEGORIES)
+    held = stored(sample.mapInArrow(_features, counted).groupBy("feature").agg(*(F.sum(c).alias(c) for c in ("n", *CATEGORIES))).where(F.col("n") >= SUPPORT))
+    features = _chosen_features(held, one.rows, one.asDict())
+    designed = sample.mapInArrow(_designed(features), "deal long, doc_id long, toxic int, english int, low_quality int, x binary")
+    model = designed.withColumn("one", F.lit(0)).groupBy("one").applyInArrow(_learn(features), "model binary").collect()
+    discard(held)
+    discard(sample)
+    return pickle.loads(model[0].model)
 
 
 SCHEMA = "doc_id long, " + ", ".join(f"p_{c} double" for c in CATEGORIES) + ", toxic boolean"

@@ -11,6 +11,7 @@ import pyarrow as pa
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from pyspark.sql import functions as F
 
 import corpus_pipeline
 from gridjoin.llm import language, licenses, line_dedup, media, mixing, ngram_join, pii, sentencepiece_codec, topk, toxicity
@@ -167,8 +168,21 @@ def test_perfect_hash_is_minimal_and_perfect():
     assert sorted(h(keys).tolist()) == list(range(5000)) and h.size == 5000
     index = line_dedup.Index(keys, np.arange(5000), np.arange(5000) * 2)
     assert index.probe(keys)[0].tolist() == list(range(5000))
-    other = np.random.default_rng(2).integers(0, 2**63, (2000, 2)).astype(np.uint64)
-    assert (index.probe(other)[0] == 0).mean() > 0.99
+    other = np.random.default_rng(2).integers(0, 2**63, (20000, 2)).astype(np.uint64)
+    assert index.probe(other)[0].max() == 0 and (index.hash(other) >= 0).any()  # the hash gives them places, fingerprints reject them
+    assert line_dedup.Index(keys[:0], keys[:0, 0], keys[:0, 0]).probe(other)[0].max() == 0
+
+
+def test_lines_of_one_id_are_split_and_count_once(spark, monkeypatch):
+    """Rows of one id (or of none) are dealt to many buckets, and still are one document."""
+    monkeypatch.setattr(line_dedup, "BUCKET_BYTES", 400)
+    line = "a line that is long enough to be counted here, surely"
+    rows = [(1, f"{line}\nown {i}") for i in range(30)] + [(None, f"{line} two\n{i}") for i in range(30)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    assert {r.n_dropped for r in line_dedup.dropped_lines(df).collect()} == {0}
+    more = df.unionByName(spark.createDataFrame([(i, line) for i in range(2, 6)], df.schema))
+    got = line_dedup.dropped_lines(more).collect()
+    assert sorted((r.doc_id, r.n_dropped) for r in got if r.doc_id is not None) == [(1, 1)] * 30 + [(2, 1), (3, 1), (4, 1), (5, 0)]
 
 
 def test_languages(spark, docs, none):
@@ -186,6 +200,44 @@ def test_language_accuracy_on_held_out_texts(spark):
     assert len(got) > 200 and sum(r.lang == r.lang_pred for r in got) / len(got) > 0.97
 
 
+def test_letters_and_places_of_the_sample(spark):
+    rows = [(i, t, "en") for i, t in enumerate(["\u00bd \u00b2", "\u2167 12", "caf\u00e9", "\u65e5\u672c", "42 !?", "\u02b0"])]
+    got = {r.doc_id: r.lang_pred for r in language.predicted_languages(spark.createDataFrame(rows, "doc_id long, text string, lang string")).collect()}
+    assert {d for d, lang in got.items() if lang == "und"} == {0, 1, 4}
+    long = " ".join(f"w{i:05d}" for i in range(20000))
+    docs = spark.createDataFrame([(1, long, "en"), (1, "short text", "fr"), (None, "other", "de")], "doc_id long, text string, lang string").withColumn("held_out", F.lit(False))
+    sample = language.labelled_sample(docs, 3)
+    assert sorted(lang for _, lang in sample) == ["de", "en", "fr"] and ("short text", "fr") in sample
+    numbers = [int(w) for w in re.findall(r"w(\d{5})", next(t for t, lang in sample if lang == "en"))]
+    assert numbers[0] < 2000 and numbers[-1] > 18000 and len(numbers) > 200  # pieces of all parts
+
+
+def test_document_probabilities_match_a_plain_pass():
+    net = language.train([("the cat sat on the mat and ran", "en"), ("le chat est sur la table", "fr")])
+    soft = lambda v: v / (1 + np.abs(v))
+    for text in ("a", "the mat", "x" * 300 + " \u00e9t\u00e9"):
+        raw = language.FOLD[np.frombuffer(text.encode(), np.uint8)]
+        total, u = np.zeros(2), language.UNITS
+        for at in range(0, len(raw), language.WINDOW):
+            part = np.zeros(language.WINDOW, np.uint8)
+            own = raw[at : at + language.WINDOW]
+            part[: len(own)] = own
+            states = []
+            for k, order in ((0, range(language.WINDOW)), (1, range(language.WINDOW - 1, -1, -1))):
+                h, out = np.zeros(u), {}
+                for t in order:
+                    x, hu = net.table[k][part[t]].astype(float), h @ net.state[k].astype(float)
+                    z, r = (0.5 + 0.5 * soft(x[i * u : (i + 1) * u] + hu[i * u : (i + 1) * u]) for i in (0, 1))
+                    h = (1 - z) * soft(x[2 * u :] + r * hu[2 * u :]) + z * h
+                    out[t] = h
+                states.append(out)
+            for t in range(len(own)):
+                logits = states[0][t] @ net.out[0] + states[1][t] @ net.out[1] + net.bias
+                p = np.exp(logits - logits.max())
+                total += p / p.sum()
+        assert np.allclose(language.document_probabilities(net, [text])[0], total / len(raw), atol=1e-4)
+
+
 def test_gradients_of_the_network():
     rng = np.random.default_rng(0)
     u, c = 3, 2
@@ -322,9 +374,49 @@ def test_features_do_not_depend_on_blocks(monkeypatch):
 def test_resampling_keeps_low_tones():
     t = np.arange(16000) / 16000
     x = (128 + 100 * np.sin(2 * np.pi * 440 * t)).round().astype(np.uint8)
-    y = media.resample(x, 0, 8000, 1, 2)
-    want = 100 / 128 * np.sin(2 * np.pi * 440 * np.arange(8000) / 8000)
-    assert np.abs(y[200:-200] - want[200:-200]).max() < 0.02
+    for up, down in ((1, 2), (3, 4), (5, 8)):
+        rate = 16000 * up // down
+        y = media.resample(x, 0, rate, up, down)
+        want = 100 / 128 * np.sin(2 * np.pi * 440 * np.arange(rate) / rate)
+        assert np.abs(y[200:-200] - want[200:-200]).max() < 0.02
+    assert media._filter(3, 4).shape[0] == 3  # a row of taps for each phase
+
+
+def test_features_match_plain_formulas():
+    x = np.random.default_rng(5).integers(0, 256, 3000).astype(np.uint8)
+    up, down = 3, 4
+    taps = media._filter(up, down).T.ravel()
+    spread = np.zeros(len(x) * up)
+    spread[::up] = (x - 128.0) / 128.0
+    signal = np.convolve(spread, taps)[media.HALF * down :: down][: -(-len(x) * up // down)]
+    frames = max(1, -(-(len(signal) - media.FRAME) // media.HOP) + 1)
+    signal = np.append(signal, np.zeros(frames * media.HOP + media.FRAME))
+    got = media.log_mel(x)
+    assert got.shape == (frames, media.BANDS)
+    for i in range(frames - 2):  # the last ones hold the filter's tail
+        power = np.abs(np.fft.rfft(signal[i * media.HOP : i * media.HOP + media.FRAME] * np.hanning(media.FRAME))) ** 2
+        assert np.allclose(got[i], np.log10(1e-6 + power @ media._mel()), atol=1e-4)
+    assert np.array_equal(media.features_of(media.store_tensors(got)), got)
+    for n in (1, media.SPAN - 1, media.SPAN, media.SPAN + 1, 3 * media.SPAN):
+        some = np.random.default_rng(n).standard_normal((n, media.BANDS)).astype(np.float32)
+        assert np.array_equal(media.features_of(media.store_tensors(some)), some)
+
+
+def test_segments_by_a_plain_walk():
+    r = np.random.default_rng(3)
+    for _ in range(50):
+        f = np.repeat(r.standard_normal((r.integers(1, 30), 1)), r.integers(1, 4), 0) * np.ones(media.BANDS)
+        energy, on, spans = f.mean(1), False, []
+        mid, dev = energy.mean(), energy.std()
+        for i, e in enumerate(energy):
+            new = True if e > mid + media.RISE * dev else False if e < mid + media.FALL * dev else on
+            if new and not on:
+                spans.append([i, i])
+            if new:
+                spans[-1][1] = i
+            on = new
+        hop = media.HOP / media.TARGET
+        assert media.segments(f.astype(np.float32)) == [(a * hop, b * hop + media.FRAME / media.TARGET) for a, b in spans]
 
 
 def test_mixing(spark, docs, none):
@@ -334,22 +426,31 @@ def test_mixing(spark, docs, none):
     assert kept.schema == docs.schema and kept.count() == sum(r.kept for r in got)
     assert mixing.mixed(none).count() == 0 and mixing.sampled(none).count() == 0
     cells = spark.createDataFrame([("a", "x", "p", 100), ("a", "y", "q", 50), ("b", "x", "q", 10), ("b", "y", "p", 40)], "source string, lang string, topic string, tokens long")
-    raked = mixing.rake(cells, {"source": {"a": 1, "b": 1}, "lang": {"x": 3, "y": 1}, "topic": {"p": 1, "q": 1}}, rounds=12).toPandas()
-    assert np.allclose(raked.groupby("source").raked.sum(), [100, 100], rtol=0.03) and np.allclose(raked.groupby("lang").raked.sum(), [150, 50], rtol=0.03)
+    raked = mixing.rake(cells, {"source": {"a": 1, "b": 1}, "lang": {"x": 3, "y": 1}, "topic": {"p": 1, "q": 1}}).toPandas()
+    for margin, shares in (("source", [0.5, 0.5]), ("lang", [0.75, 0.25]), ("topic", [0.5, 0.5])):
+        assert np.allclose(raked.groupby(margin).raked.sum() / raked.raked.sum(), shares, atol=mixing.TOLERANCE)
+    assert (raked.raked <= raked.tokens).all()  # full cells forced the share kept under what each margin alone allows
 
 
-def test_exact_mixing_has_the_target_shares(spark):
+def test_mixing_has_the_target_shares(spark):
     rows = [("a", "x", "p", 9000), ("a", "y", "q", 400), ("b", "x", "q", 60), ("b", "y", "p", 900), ("b", "y", "q", 40), ("b", "y", "empty", 0)]
     cells = spark.createDataFrame(rows, "source string, lang string, topic string, tokens long")
-    chances = mixing.probabilities(cells, exact=True)
-    assert chances.where("tokens > 0").agg({"probability": "max"}).first()[0] == 1.0
-    shares = mixing.achieved(chances).collect()
-    assert len(shares) == 7 and all(abs(r.expected - r.target) < 1e-4 for r in shares)
-    clipped = mixing.achieved(mixing.probabilities(cells)).collect()
-    assert max(abs(r.expected - r.target) for r in clipped) > 0.02
-    pairs = [(i, ("a " * 40).strip() if i % 20 else "a @ b", "s", "en") for i in range(400)]
-    docs = spark.createDataFrame(pairs, "doc_id long, text string, source string, lang string")
-    assert corpus_pipeline.mixing_stage(spark, docs, "").count() == mixing.sampled(docs, exact=True).count() < mixing.sampled(docs).count()
+    shares = mixing.achieved(mixing.probabilities(cells)).collect()
+    assert len(shares) == 7 and all(abs(r.expected - r.target) <= mixing.TOLERANCE for r in shares)
+    asked = mixing.achieved(mixing.probabilities(cells, {"source": {"a": 1, "b": 1}, "lang": {"x": 45, "y": 55}, "topic": {"p": 0.8, "q": 0.2}}, keep=0.05)).collect()
+    assert all(abs(r.expected - r.target) <= mixing.TOLERANCE for r in asked)
+    assert {r.value: round(r.target, 3) for r in asked if r.margin == "source"} == {"a": 0.5, "b": 0.5}
+    for sf in ("sf0.01",):
+        docs = spark.read.parquet(f"/root/testdata/{sf}/documents.parquet")
+        marked = docs.select("source", "lang", mixing.topic_of(F.col("text")).alias("topic"), mixing.tokens_of(F.col("text")).alias("tokens"))
+        cells = marked.groupBy("source", "lang", "topic").agg(F.sum("tokens").alias("tokens"))
+        shares = mixing.achieved(mixing.probabilities(cells)).collect()
+        assert all(abs(r.expected - r.target) <= mixing.TOLERANCE for r in shares)
+        got = mixing.mixed(docs).agg(F.sum(F.col("tokens") * F.col("kept").cast("int")) / F.sum("tokens")).first()[0]
+        assert got > 0.25  # of all tokens
+    # null values of a margin are values of their own, with targets too
+    odd = spark.createDataFrame([(1, "a b", None, "en"), (2, "c d", "s", None), (3, None, None, None)], "doc_id long, text string, source string, lang string")
+    assert {(r.doc_id, r.source, r.lang) for r in mixing.mixed(odd, {"source": {mixing.NONE: 1, "s": 1}}).collect()} == {(1, mixing.NONE, "en"), (2, "s", mixing.NONE), (3, mixing.NONE, mixing.NONE)}
 
 
 def test_sentencepiece(docs, none):
