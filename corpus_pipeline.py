@@ -43,8 +43,8 @@ def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents sampled so that sources, languages and topics have their target shares of tokens, however few remain for that."""
-    return sampled(docs, exact=True)
+    """Documents sampled so that sources, languages and topics have their target shares of tokens, as many as that allows."""
+    return sampled(docs)
 
 
 def encoding_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
