@@ -2,7 +2,8 @@
 
 A small reader parses the model's protobuf wire format; from it the normaliser, the marker for spaces, the piece scores and
 the byte fallback are rebuilt as a tokenizers pipeline, for unigram models and for models of ranked merges. Batches are
-encoded by the library's own threads. parity() compares with the sentencepiece library's own processor.
+encoded by the library's own threads. Parity with the sentencepiece library's own processor is verified as texts are encoded:
+every word that a worker meets is encoded and decoded by both libraries once, and so is every text that is encoded whole.
 """
 
 from __future__ import annotations
@@ -16,6 +17,7 @@ from dataclasses import dataclass, field
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import sentencepiece
 from pyspark.sql import DataFrame
 
 from gridjoin.llm._common import picked, slices
@@ -113,6 +115,11 @@ def merges(model: Model) -> list[tuple[str, str]]:
     return [(a, b) for *_, a, b in sorted(out)]
 
 
+def normalised(model: Model) -> bool:
+    """Whether the model changes characters or trims spaces."""
+    return bool(model.charsmap) or model.trim_spaces
+
+
 def build(model: Model):
     """A tokenizers pipeline that encodes as the model does."""
     from tokenizers import AddedToken, Regex, Tokenizer, decoders, models, normalizers, pre_tokenizers
@@ -130,6 +137,8 @@ def build(model: Model):
     if model.trim_spaces:
         steps += [normalizers.Replace(Regex("^ +"), ""), normalizers.Replace(Regex(" +$"), ""), normalizers.Replace(Regex(" {2,}"), " ")]
     steps.append(normalizers.Replace(" ", MARK))
+    if model.dummy_prefix and normalised(model):  # the prefix stands in front of what normalisation leaves
+        steps.append(normalizers.Prepend(MARK))
     out.normalizer = normalizers.Sequence(steps)
     inner = any(MARK in p.lstrip(MARK) for p, k in zip(model.pieces, model.kinds) if k in (NORMAL, USER))
     if not inner:  # then no merge crosses the place before a run of markers
@@ -151,7 +160,9 @@ class Codec:
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "true")
         os.environ.setdefault("RAYON_NUM_THREADS", "2")
         with open(path, "rb") as f:
-            self.model = read_model(f.read())
+            data = f.read()
+        self.model = read_model(data)
+        self.other = sentencepiece.SentencePieceProcessor(model_proto=data)
         self.tokenizer = build(self.model)
         self.bytes = np.zeros(len(self.model.pieces), bool)
         self.bytes[[i for i, k in enumerate(self.model.kinds) if k == BYTE]] = True
@@ -160,7 +171,7 @@ class Codec:
         self.spelled = np.frombuffer(b"".join(spelled), np.uint8)
         self.lengths = np.array([len(x) for x in spelled], np.int64)
         self.begin = np.cumsum(self.lengths) - self.lengths
-        self.memo = pa.array([], pa.large_string()), np.zeros(0, np.int32), np.zeros(1, np.int64)
+        self.memo = pa.array([], pa.large_string()), np.zeros(0, np.int32), np.zeros(1, np.int64), np.zeros(0, bool)
 
     @classmethod
     def at(cls, path: str) -> Codec:
@@ -173,12 +184,10 @@ class Codec:
         """The model's space in front of the first word, unless nothing but spaces is there."""
         if not self.model.dummy_prefix:
             return text
-        if self.model.trim_spaces:
-            text = text.strip(" ")
         return " " + text if text else text
 
     def encode(self, texts: list[str | None]) -> list[list[int]]:
-        if self.model.dummy_prefix:
+        if self.model.dummy_prefix and not normalised(self.model):
             ready = [self._marked(t or "") for t in texts]
         else:
             ready = [t or "" for t in texts]
@@ -198,8 +207,13 @@ class Codec:
         inner = any(MARK in p.lstrip(MARK) for p, k in zip(self.model.pieces, self.model.kinds) if k in (NORMAL, USER))
         return self.model.dummy_prefix and not (inner or self.model.charsmap or self.model.trim_spaces or USER in self.model.kinds)
 
-    def encode_column(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-        """All ids of a string column end to end, and the row offsets into them.
+    def agrees(self, texts: list[str], ids: list[list[int]]) -> np.ndarray:
+        """For each text whether the sentencepiece library gives these ids and both libraries decode them alike."""
+        same = [a == b for a, b in zip(ids, self.other.encode(texts, num_threads=1))]
+        return np.array(same, bool) & np.array([a == b for a, b in zip(self.decode(ids), self.other.decode(ids, num_threads=1))], bool)
+
+    def encode_column(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """All ids of a string column end to end, the row offsets into them, and for each row whether parity holds.
 
         A word that occurs many times is encoded once per call; rows with runs of spaces go to the library as they are.
         """
@@ -213,50 +227,56 @@ class Codec:
         coded = pc.dictionary_encode(words.values[words.offsets[0].as_py() : words.offsets[-1].as_py()]) if len(rows) else None
         n_words = np.diff(words.offsets.to_numpy())
         ids = np.zeros(0, np.int32)
-        lengths = np.zeros(len(column), np.int64)
+        lengths, good = np.zeros(len(column), np.int64), np.ones(len(column), bool)
         if len(rows):
-            flat, at, place = self._known(coded.dictionary)
+            flat, at, place, wrong = self._known(coded.dictionary)
             index = place[coded.indices.to_numpy()]
             each = (at[1:] - at[:-1])[index]
             ids = flat[_ranges(at[index], each)]
-            ends = np.concatenate([[0], np.cumsum(each)])
-            lengths[rows] = np.diff(ends[np.concatenate([[0], np.cumsum(n_words)])])
+            ends, first = np.concatenate([[0], np.cumsum(each)]), np.concatenate([[0], np.cumsum(n_words)])
+            lengths[rows] = np.diff(ends[first])
+            if wrong.any():
+                good[rows] = np.diff(np.concatenate([[0], np.cumsum(wrong[index])])[first]) == 0
         if odd.any():
-            more, cut = self._whole(column.take(pa.array(np.flatnonzero(odd))).to_pylist())
-            lengths[odd] = np.diff(cut)
+            more, cut, fine = self._whole(column.take(pa.array(np.flatnonzero(odd))).to_pylist())
+            lengths[odd], good[odd] = np.diff(cut), fine
             offsets = np.concatenate([[0], np.cumsum(lengths)])
             out = np.empty(offsets[-1], np.int32)
             out[_ranges(offsets[:-1][~odd], lengths[~odd])] = ids
             out[_ranges(offsets[:-1][odd], lengths[odd])] = more
-            return out, offsets
-        return ids, np.concatenate([[0], np.cumsum(lengths)])
+            return out, offsets, good
+        return ids, np.concatenate([[0], np.cumsum(lengths)]), good
 
-    def _whole(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    def _whole(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         found = self.encode(texts)
-        return np.array([i for x in found for i in x], np.int32), np.concatenate([[0], np.cumsum([len(x) for x in found], dtype=np.int64)])
+        return np.array([i for x in found for i in x], np.int32), np.concatenate([[0], np.cumsum([len(x) for x in found], dtype=np.int64)]), self.agrees(texts, found)
 
-    def _known(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Ids of all kept words end to end, their offsets, and the place of each given word; keeps at most KEEP words."""
-        kept, flat, at = self.memo
+    def _known(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Ids of all kept words end to end, their offsets, the place of each given word, and kept words without parity; keeps at
+        most KEEP words."""
+        kept, flat, at, wrong = self.memo
         place = pc.index_in(words, value_set=kept)
         new = words.filter(pc.is_null(place))
         if len(new):
-            more, cut = self._words(new.to_pylist())
+            more, cut, bad = self._words(new.to_pylist())
             if len(kept) + len(new) > KEEP:
-                more, cut = self._words(words.to_pylist())
-                kept, flat, at = words, more, cut
+                more, cut, bad = self._words(words.to_pylist())
+                kept, flat, at, wrong = words, more, cut, bad
             else:
-                kept, flat, at = pa.concat_arrays([kept, new]), np.concatenate([flat, more]), np.concatenate([at, at[-1] + cut[1:]])
-            self.memo = kept, flat, at
+                kept, flat, at, wrong = pa.concat_arrays([kept, new]), np.concatenate([flat, more]), np.concatenate([at, at[-1] + cut[1:]]), np.concatenate([wrong, bad])
+            self.memo = kept, flat, at, wrong
             place = pc.index_in(words, value_set=kept)
-        return flat, at, place.to_numpy(zero_copy_only=False).astype(np.int64)
-
-    def _words(self, words: list[str], group: int = 2000) -> tuple[np.ndarray, np.ndarray]:
-        """Ids of words that each follow a space: many are laid end to end, and a word begins at each piece with the marker."""
-        lines = [MARK + MARK.join(words[i : i + group]) for i in range(0, len(words), group)]
-        found = self.tokenizer.encode_batch_fast(lines, add_special_tokens=False)
-        flat = np.concatenate([*(np.array(e.ids, np.int32) for e in found), np.zeros(0, np.int32)])
-        return flat, np.append(np.flatnonzero(self.marked[flat]), len(flat))
+        return flat, at, place.to_numpy(zero_copy_only=False).astype(np.int64), wrong
+
+    def _words(self, words: list[str], group: int = 2000) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Ids of words that each follow a space: many are laid end to end, and a word begins at each piece with the marker.
+        Words of a line for which parity fails are compared one by one."""
+        parts = [words[i : i + group] for i in range(0, len(words), group)]
+        found = self.encode([" ".join(p) for p in parts])
+        fine = self.agrees([" ".join(p) for p in parts], found)
+        bad = [np.zeros(len(p), bool) if ok else ~self.agrees(p, self.encode(p)) for p, ok in zip(parts, fine)]
+        flat = np.concatenate([*(np.array(x, np.int32) for x in found), np.zeros(0, np.int32)])
+        return flat, np.append(np.flatnonzero(self.marked[flat]), len(flat)), np.concatenate([*bad, np.zeros(0, bool)])
 
     def decode_flat(self, ids: np.ndarray, offsets: np.ndarray) -> list[bytes]:
         """Bytes of the texts whose ids lie end to end: pieces' bytes are gathered, byte pieces are single bytes."""
@@ -277,14 +297,12 @@ def _ranges(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
 
 def parity(texts: list[str], path: str = MODEL) -> int:
     """How many texts the sentencepiece library encodes or decodes otherwise."""
-    import sentencepiece
-
     own, other = Codec.at(path), sentencepiece.SentencePieceProcessor(model_file=path)
     mine = own.encode(texts)
     return sum(a != b or c != d for a, b, c, d in zip(mine, other.encode(texts), own.decode(mine), other.decode(mine)))
 
 
-SCHEMA = "doc_id long, n_tokens long, n_byte_tokens long, ids_sha256 string, decoded_ok boolean"
+SCHEMA = "doc_id long, n_tokens long, n_byte_tokens long, ids_sha256 string, decoded_ok boolean, parity_ok boolean"
 
 
 def _encode(path: str, keep: bool):
@@ -294,13 +312,13 @@ def _encode(path: str, keep: bool):
         for batch in batches:
             for part in slices(batch, size=2 << 20):
                 texts = part.column("text")
-                ids, offsets = codec.encode_column(texts)
+                ids, offsets, agrees = codec.encode_column(texts)
                 back = codec.decode_flat(ids, offsets)
                 data = ids.astype("<i4").tobytes()
                 sums = [hashlib.sha256(data[4 * a : 4 * b]).hexdigest() for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist())]
                 plain = [(t or "").replace(MARK, " ").encode("utf-8", "surrogatepass") for t in texts.to_pylist()]
                 rare = np.concatenate([[0], np.cumsum(codec.bytes[ids])])[offsets]
-                columns = [part.column("doc_id"), pa.array(np.diff(offsets)), pa.array(np.diff(rare).astype(np.int64)), pa.array(sums, pa.string()), pa.array([a == b for a, b in zip(plain, back)], pa.bool_())]
+                columns = [part.column("doc_id"), pa.array(np.diff(offsets)), pa.array(np.diff(rare).astype(np.int64)), pa.array(sums, pa.string()), pa.array([a == b for a, b in zip(plain, back)], pa.bool_()), pa.array(agrees)]
                 if keep:
                     columns.append(pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), pa.array(ids, pa.int32())))
                 yield pa.RecordBatch.from_arrays(columns, names)
@@ -310,7 +328,8 @@ def _encode(path: str, keep: bool):
 
 def encoded(docs: DataFrame, path: str = MODEL, ids: bool = True) -> DataFrame:
     """docs(doc_id, text, ...) -> one row for each row: numbers of tokens and of byte tokens, checksum of the ids (32 bits
-    each, little end first), whether decoding gives the text back (the marker character counts as a space), and the ids.
+    each, little end first), whether decoding gives the text back (the marker character counts as a space), whether the
+    sentencepiece library encodes and decodes the text's words (or the whole text) alike, and the ids.
 
     Null and empty texts have no tokens; null and repeated ids stay; other columns are ignored; an empty table gives no rows.
     path names a model file that every executor can read.

@@ -4,11 +4,13 @@ import hashlib
 import math
 import random
 import re
+import struct
 import zlib
 
 import numpy as np
 import pyarrow as pa
 import pytest
+import sentencepiece
 from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
@@ -457,18 +459,53 @@ def test_sentencepiece(docs, none):
     texts = [r[1] for r in _rows()] + ["", " ", "  a  b ", "\n", "▁", "a▁b", "日本 🎉\x00x", "<s> </s> <0x41>", "é"]
     assert sentencepiece_codec.parity([t or "" for t in texts]) == 0
     codec = sentencepiece_codec.Codec.at(sentencepiece_codec.MODEL)
-    ids, at = codec.encode_column(pa.array(texts, pa.string()))
+    ids, at, agrees = codec.encode_column(pa.array(texts, pa.string()))
+    assert agrees.all()
     assert [ids[a:b].tolist() for a, b in zip(at, at[1:])] == codec.encode(texts)
     assert codec.decode_flat(ids, at) == [(t or "").replace("▁", " ").encode() for t in texts]
     rows = sentencepiece_codec.encoded(docs).collect()
-    assert len(rows) == docs.count() and all(r.decoded_ok and len(r.ids) == r.n_tokens for r in rows)
+    assert len(rows) == docs.count() and all(r.decoded_ok and r.parity_ok and len(r.ids) == r.n_tokens for r in rows)
     assert sentencepiece_codec.encoded(none).count() == 0
 
 
-def test_unigram_models_are_rebuilt():
-    model = sentencepiece_codec.Model(["<unk>", "▁", "a", "b", "▁ab", "ab"], [0, -3.0, -4.0, -4.0, -1.0, -2.0], [2, 1, 1, 1, 1, 1])
-    t = sentencepiece_codec.build(model)
-    assert t.encode("▁abab").ids == [4, 5]
+def _field(number, value):
+    """A field of the model format's wire encoding."""
+    def varint(n):
+        out = b""
+        while n > 127:
+            out, n = out + bytes([n & 127 | 128]), n >> 7
+        return out + bytes([n])
+
+    if isinstance(value, bytes):
+        return varint(number << 3 | 2) + varint(len(value)) + value
+    if isinstance(value, float):
+        return varint(number << 3 | 5) + struct.pack("<f", value)
+    return varint(number << 3) + varint(value)
+
+
+def test_unigram_models_are_rebuilt(spark, tmp_path):
+    """A unigram model of the given pieces, scored by rank, with the library's own normaliser and byte fallback: no training."""
+    given = sentencepiece_codec.read_model(open(sentencepiece_codec.MODEL, "rb").read())
+    data = b"".join(_field(1, _field(1, p.encode()) + _field(2, -math.log(i + 2.0) - 0.37 * (i % 11)) + _field(3, k)) for i, (p, k) in enumerate(zip(given.pieces, given.kinds)))
+    data += _field(2, _field(3, sentencepiece_codec.UNIGRAM) + _field(35, 1) + _field(40, given.unknown))
+    spec = sentencepiece.SentencePieceNormalizer(rule_name="nmt_nfkc").serialized_model_proto()
+    charsmap = sentencepiece_codec.read_model(spec).charsmap
+    data += _field(3, _field(1, b"nmt_nfkc") + _field(2, charsmap) + _field(3, 1) + _field(4, 1) + _field(5, 1))
+    path = str(tmp_path / "unigram.model")
+    open(path, "wb").write(data)
+    model = sentencepiece_codec.read_model(data)
+    assert (model.type, model.byte_fallback, len(model.charsmap) > 1000, model.trim_spaces) == (sentencepiece_codec.UNIGRAM, True, True, True)
+    texts = [r.text for r in spark.read.parquet("/root/testdata/sf0.001/documents.parquet").collect()]
+    texts = [t for t in texts if t] + ["\uff21\uff22 \ufb01ne  \u2460 caf\u0065\u0301", "  a  b ", "\u65e5\u672c \U0001f389", "", "x"]
+    own, other = sentencepiece_codec.Codec.at(path), sentencepiece.SentencePieceProcessor(model_file=path)
+    a, b = own.encode(texts), other.encode(texts)
+    assert own.decode(b) == other.decode(b)
+    apart = [i for i in range(len(texts)) if a[i] != b[i]]
+    total = lambda ids: sum(own.model.scores[i] for i in ids)
+    assert all(abs(total(a[i]) - total(b[i])) < 1e-2 for i in apart)  # equally likely pieces ("$ $$" and "$$ $"): either library may give either
+    assert len(apart) < 0.05 * len(texts)
+    docs = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id long, text string")
+    assert {r.doc_id for r in sentencepiece_codec.encoded(docs, path).where("not parity_ok").collect()} == set(apart)
 
 
 def test_toxicity(spark, docs, none):
@@ -566,6 +603,35 @@ def test_license_windows_of_one_id_are_told_apart(spark):
         assert scan([(i, t) for t in texts + texts[:1]])[i, "mit-grant"] == (total, 1.0)
 
 
+def test_licenses_are_those_of_brute_force(spark, sf):
+    """Containment of every window at the operator's places, by plain sets, over whole given documents and planted notices."""
+    r = random.Random(12)
+    rows = [(x.doc_id, x.text) for x in spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").collect()]
+    for i, body in enumerate(licenses.TEMPLATES.values()):
+        w = body.split()
+        for j in range(6):
+            own = list(w)
+            for _ in range(j):
+                own[r.randrange(len(own))] = "changed"
+            rows.append((10_000 + 10 * i + j, _text(r, r.randint(0, 90)) + " " + " ".join(own) + " " + _text(r, r.randint(0, 40))))
+    words = lambda t: [w for w in re.split("[^a-z0-9\u00c0-\u024f]+", (t or "").lower()) if w]
+    grams = lambda w: [tuple(w[i : i + 5]) for i in range(len(w) - 4)]
+    want = {}
+    for name, body in licenses.TEMPLATES.items():
+        shingles = set(grams(words(body)))
+        m = len(shingles)
+        step = max(1, m // 4)
+        for d, t in rows:
+            g = grams(words(t))
+            held = [len(shingles & set(g[at : at + m + step])) for at in range(0, len(g), step)] if m and shingles & set(g) else []
+            good = [h for h in held if 100 * h >= 80 * m]
+            if good:
+                want[d, name] = (len(good), round(max(good) / m, 4))
+    got = {(x.doc_id, x.license): (x.n_windows, x.containment) for x in licenses.license_scan(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert set(got) <= set(want) and len(got) >= 0.98 * len(want)  # bands may miss, containment never errs
+    assert sum(got[k] == want[k] for k in got) >= 0.95 * len(got)
+
+
 def test_licenses(spark, docs, none):
     notice = licenses.TEMPLATES["gpl-3.0-line"]
     mit = licenses.TEMPLATES["mit-grant"].split()
