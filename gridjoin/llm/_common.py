@@ -22,6 +22,8 @@ def shared_dir(spark: SparkSession) -> str:
     """Folder that driver and executors share; a temporary one only where the session names none (tests, local mode)."""
     folder = spark.conf.get("spark.checkpoint.dir", None)
     if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         folder = getattr(shared_dir, "own", None)
         if folder is None:
             folder = shared_dir.own = tempfile.mkdtemp(prefix="gridjoin-")

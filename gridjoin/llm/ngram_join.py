@@ -20,8 +20,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from gridjoin.llm._common import parts, picked, shingle_sets, stored
+from gridjoin.llm._common import numbered, parts, picked, place, shingle_sets, stored
 from gridjoin.llm.components import components
 
 BUCKET_BYTES = 8 << 20  # texts of a bucket
@@ -288,16 +289,8 @@ def _links_between(percent: int):
     return run
 
 
-def ngram_jaccard_components(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
-    """docs(doc_id, text, ...) -> one row for each row: doc_id, n_shingles, component_id.
-
-    Words are the runs of bytes other than space and the controls 9 to 13, A-Z lower-cased. A text's set holds its
-    distinct shingles of `words` words, or with fewer words the whole sequence; without words (or null) it is empty, links
-    with nothing, n_shingles is 0 and component_id the row's own doc_id. Two texts link when their intersection has at
-    least `percent` hundredths of their union; component_id is the smallest doc_id reachable by links (null ids are never
-    the smallest unless all are). Repeated rows and repeated ids stay, each row with its own text's values; other columns
-    are ignored. An empty table gives no rows. Shingles compare by 48 bits of a hash and their fragment.
-    """
+def _linked(docs: DataFrame, words: int, percent: int) -> tuple[DataFrame, DataFrame]:
+    """(doc_id, key of the text) for each row, and for each distinct text its key, smallest doc_id, root, size and component."""
     docs = picked(docs, doc_id="long", text="string")
     spread = 1 << 30
     named = docs.withColumn("bucket", F.pmod(F.xxhash64("doc_id", F.length("text")), F.lit(spread)))
@@ -330,5 +323,46 @@ def ngram_jaccard_components(docs: DataFrame, words: int = 5, percent: int = 80)
     roots = components(first.where("not open").select("a", "b").unionByName(across))
     known = classes.select("key", "cid", "doc_id").join(sized.select("cid", "n"), "cid", "left").join(roots, F.col("cid") == F.col("node"), "left").withColumn("root", F.coalesce("root", "cid"))
     least = known.groupBy("root").agg(F.min("doc_id").alias("component_id"))
-    named = known.join(least, "root").select("key", "n", "component_id")
+    return keyed, known.join(least, "root").select("key", "doc_id", "root", "n", "component_id")
+
+
+def ngram_jaccard_components(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
+    """docs(doc_id, text, ...) -> one row for each row: doc_id, n_shingles, component_id.
+
+    Words are the runs of bytes other than space and the controls 9 to 13, A-Z lower-cased. A text's set holds its
+    distinct shingles of `words` words, or with fewer words the whole sequence; without words (or null) it is empty, links
+    with nothing, n_shingles is 0 and component_id the row's own doc_id. Two texts link when their intersection has at
+    least `percent` hundredths of their union; component_id is the smallest doc_id reachable by links (null ids are never
+    the smallest unless all are). Repeated rows and repeated ids stay, each row with its own text's values; other columns
+    are ignored. An empty table gives no rows. Shingles compare by 48 bits of a hash and their fragment.
+    """
+    keyed, named = _linked(docs, words, percent)
+    named = named.select("key", "n", "component_id")
     return keyed.select("doc_id", "key").join(named, "key", "left").select("doc_id", F.coalesce("n", F.lit(0)).alias("n_shingles"), F.when(F.col("key").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
+
+
+def _with_key(at: int):
+    def run(batches):
+        for batch in batches:
+            keys = pa.array([text_key(t) for t in batch.column(at).to_pylist()], pa.binary())
+            yield pa.RecordBatch.from_arrays([*batch.columns, keys], [*batch.schema.names, "key"])
+
+    return run
+
+
+def without_near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
+    """The rows of docs, all columns, with one row left of each group of linked texts: one of its smallest doc_id.
+
+    Rows are told apart by id and text: rows that repeat an id with texts that are not linked all stay, rows without an id count
+    as the greatest ids, and rows without words stay. Of rows of one id and the same words one stays.
+    """
+    keyed, named = _linked(docs, words, percent)
+    won = named.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key")).alias("w")).select(F.col("w.key").alias("won_key"), F.col("w.doc_id").alias("won_id"))
+    won = stored(won)
+    flat, doc = numbered(docs), place(docs, "doc_id")
+    marked = flat.mapInArrow(_with_key(docs.columns.index("text")), T.StructType([*flat.schema.fields, T.StructField("key", T.BinaryType())]))
+    same = (F.col("key") == F.col("won_key")) & F.col(doc).cast("long").eqNullSafe(F.col("won_id"))
+    out = marked.where("key is not null").join(won, same, "left_semi")
+    if keyed.join(won, (F.col("key") == F.col("won_key")) & F.col("doc_id").eqNullSafe(F.col("won_id")), "left_semi").groupBy("key", "doc_id").count().where("count > 1").limit(1).count():
+        out = out.dropDuplicates(["key", doc])
+    return out.unionByName(marked.where("key is null")).drop("key").toDF(*docs.columns)

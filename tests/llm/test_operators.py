@@ -131,6 +131,18 @@ def test_ngram_join_on_given_documents(spark, sf):
     assert sorted(tuple(x) for x in ngram_join.ngram_jaccard_components(d).collect()) == sorted(_components(rows))
 
 
+def test_rows_left_of_near_duplicates(spark):
+    """Ids that repeat with other texts, rows without ids, copies, and texts without words."""
+    one, two = "a b c d e f g h i j k l m n o p q r s t u v w x y z", "some other words that are not linked with the first at all"
+    rows = [(1, one), (1, two), (1, one + " 1"), (2, one), (None, one), (None, two), (None, "alone and without id here"), (None, "alone and  WITHOUT id here"), (5, ""), (5, None), (5, " ")]
+    df = spark.createDataFrame([(d, t, i) for i, (d, t) in enumerate(rows)], "doc_id long, text string, key int").repartition(3)
+    got = sorted(((r.doc_id, r.text) for r in ngram_join.without_near_duplicates(df).collect()), key=str)
+    assert len(got) == 6 and {t for d, t in got if d == 5} == {"", None, " "}
+    assert sum(d == 1 and t in (one, one + " 1") for d, t in got) == 1 and (1, two) in got
+    assert sum(d is None and t.lower().split()[0] == "alone" for d, t in got) == 1
+    assert ngram_join.without_near_duplicates(df.limit(0)).count() == 0
+
+
 def test_components(spark):
     links = [(i, i + 1) for i in range(1, 40)] + [(100, 90), (90, 95), (7, 7), (None, 3), (200, 201)]
     got = {r.node: r.root for r in components(spark.createDataFrame(links, "a long, b long")).collect()}
