@@ -7,12 +7,11 @@ session's shared folder and reads again as the next stage's docs. All stages but
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
-from gridjoin.llm._common import discard, numbered, place, stored
+from gridjoin.llm._common import discard, stored
 from gridjoin.llm.line_dedup import without_repeated_lines
 from gridjoin.llm.mixing import sampled
-from gridjoin.llm.ngram_join import ngram_jaccard_components
+from gridjoin.llm.ngram_join import without_near_duplicates
 from gridjoin.llm.sentencepiece_codec import encoded
 from gridjoin.llm.toxicity import learned, without_toxic
 
@@ -29,17 +28,8 @@ def line_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of documents linked by shingle sets, the one of the smallest id stays; if rows repeat an id, one of them.
-
-    Rows without an id stay unless they are linked with a document that has one.
-    """
-    found = ngram_jaccard_components(docs)
-    kept = stored(found.where(F.col("component_id").eqNullSafe(F.col("doc_id"))).groupBy("doc_id").agg(F.count("*").alias("m")))
-    flat, doc = numbered(docs), place(docs, "doc_id")
-    out = flat.join(kept.select(F.col("doc_id").alias("kept_id")), F.col(doc).eqNullSafe(F.col("kept_id")), "left_semi")
-    if kept.where("m > 1 and doc_id is not null").limit(1).count():
-        out = out.where(F.col(doc).isNotNull()).dropDuplicates([doc]).unionByName(out.where(F.col(doc).isNull()))
-    return out.toDF(*docs.columns)
+    """Of each group of documents linked by shingle sets, the one of the smallest id stays; rows are told apart by id and text."""
+    return without_near_duplicates(docs)
 
 
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
