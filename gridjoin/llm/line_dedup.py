@@ -184,15 +184,18 @@ def _drop(report: bool, doc: str, text: str):
         flat = lambda name, kind: np.concatenate([np.frombuffer(x, kind) for x in answers.column(name).to_pylist()] + [np.zeros(0, kind)])
         last = flat("largest", "<i8")
         index = Index(flat("keys", "<u8").reshape(-1, 2), np.ones(len(last), np.int64), last)
+        ids, bodies = _ids(docs, doc), docs.column(text).to_pylist()
+        texts = [_long_lines(body) for body in bodies]
+        # All long lines of the bucket probe the arrays at once.
+        at = [(i, j) for i, (_, keys) in enumerate(texts) for j, k in enumerate(keys) if k is not None] if len(last) else []
+        gone: dict[int, set[int]] = {}
+        if at:
+            known, owner = index.probe(_key_array(b"".join(texts[i][1][j] for i, j in at)))
+            for n in np.flatnonzero((known > 0) & (owner != np.array([ids[i] for i, _ in at], np.int64))).tolist():
+                gone.setdefault(at[n][0], set()).add(at[n][1])
         kept, lines, dropped = [], [], []
-        for doc_id, body in zip(_ids(docs, doc), docs.column(text).to_pylist()):
-            every, keys = _long_lines(body)
-            stay = every
-            at = [i for i, k in enumerate(keys) if k is not None] if len(last) else []
-            if at:
-                known, owner = index.probe(_key_array(b"".join(keys[i] for i in at)))
-                gone = {at[i] for i in np.flatnonzero((known > 0) & (owner != doc_id)).tolist()}
-                stay = [x for i, x in enumerate(every) if i not in gone] if gone else every
+        for i, (body, (every, _)) in enumerate(zip(bodies, texts)):
+            stay = [x for j, x in enumerate(every) if j not in gone[i]] if i in gone else every
             lines.append(len(every))
             dropped.append(len(every) - len(stay))
             kept.append(None if body is None else b"\n".join(stay))
