@@ -28,6 +28,7 @@ from gridjoin.llm.components import components
 BUCKET_BYTES = 8 << 20  # texts of a bucket
 FRAGMENT_BYTES = 16 << 20  # postings of a fragment
 CHUNK = 512  # texts of a cluster's chunk
+SALTS = 8  # tasks that the rows of one cluster are dealt to when they meet the cluster's sizes
 BAND = 2048  # shingles whose overlaps are counted at once
 LOW = np.uint64((1 << 48) - 1)
 
@@ -289,6 +290,13 @@ def _links_between(percent: int):
     return run
 
 
+def _salted(rows: DataFrame, clusters: DataFrame) -> DataFrame:
+    """rows(pivot, cid, ...) joined with one row for each pivot; a pivot's rows are dealt to SALTS tasks, its own row is copied."""
+    salt = F.pmod(F.xxhash64("cid", F.lit(4)), F.lit(SALTS)).cast("int")
+    copies = clusters.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    return rows.withColumn("salt", salt).join(copies, ["pivot", "salt"]).drop("salt")
+
+
 def _linked(docs: DataFrame, words: int, percent: int) -> tuple[DataFrame, DataFrame]:
     """(doc_id, key of the text) for each row, and for each distinct text its key, smallest doc_id, root, size and component."""
     docs = picked(docs, doc_id="long", text="string")
@@ -308,16 +316,16 @@ def _linked(docs: DataFrame, words: int, percent: int) -> tuple[DataFrame, DataF
     near = stored(post.join(pivots, "tok").where("cid <> pivot").select("pivot", "cid").distinct())
 
     chunks = near.groupBy("pivot").agg(F.ceil(F.count("*") / F.lit(CHUNK)).cast("int").alias("chunks"))
-    members = near.join(chunks, "pivot").withColumn("chunk", F.pmod(F.xxhash64("cid"), F.col("chunks")).cast("int"))
+    members = _salted(near, chunks).withColumn("chunk", F.pmod(F.xxhash64("cid"), F.col("chunks")).cast("int"))
     tokens = sized.where("prefix is not null").select("cid", "n", "tokens")
     heads = chunks.select("pivot", F.col("pivot").alias("cid"), "chunks", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk"))
     inside = members.unionByName(heads).join(tokens, "cid").select("pivot", "chunk", "cid", "n", "tokens")
     first = stored(inside.groupBy("pivot", "chunk").applyInArrow(_links_in_chunk(percent), LINKED))
 
-    opened = first.where("open").select("pivot", F.col("a").alias("cid"), "chunk").join(chunks.where("chunks > 1"), "pivot")
+    opened = _salted(first.where("open").select("pivot", F.col("a").alias("cid"), "chunk"), chunks.where("chunks > 1"))
     blocks = opened.groupBy("pivot").agg(F.ceil(F.count("*") / F.lit(CHUNK)).cast("int").alias("blocks"))
-    left = opened.join(blocks, "pivot").withColumn("block", F.pmod(F.xxhash64("cid", F.lit(1)), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1))).where("other <> chunk").select("pivot", "block", F.col("other").alias("chunk"), "cid", F.lit(True).alias("opened"))
-    right = members.join(blocks, "pivot").select("pivot", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"), "chunk", "cid", F.lit(False).alias("opened"))
+    left = _salted(opened, blocks).withColumn("block", F.pmod(F.xxhash64("cid", F.lit(1)), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1))).where("other <> chunk").select("pivot", "block", F.col("other").alias("chunk"), "cid", F.lit(True).alias("opened"))
+    right = _salted(members, blocks).select("pivot", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"), "chunk", "cid", F.lit(False).alias("opened"))
     across = left.unionByName(right).join(tokens, "cid").groupBy("pivot", "block", "chunk").applyInArrow(_links_between(percent), "a long, b long")
 
     roots = components(first.where("not open").select("a", "b").unionByName(across))
