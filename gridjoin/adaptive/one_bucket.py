@@ -78,29 +78,3 @@ def migration_plan(rows: DataFrame, key: str, old: int, new: int) -> DataFrame:
     a, b = line(F.col(key), old), line(F.col(key), new)
     owner = F.floor(b * old / F.lit(float(new))).cast("int")
     return rows.withColumns({"line_from": a, "line_to": b}).where(owner != a)
-
-
-def join_batches(batches: list[tuple[DataFrame, DataFrame]], condition, r_id: str, s_id: str, p: int, controller: Controller | None = None) -> DataFrame:
-    """Results of all batches: each batch's new rows meet stored and new rows of the other side, in the matrix of its epoch.
-
-    Stored rows are addressed by the epoch's matrix when they are read, so a change of shape moves nothing that is not read,
-    and each pair is produced in the batch of its later row.
-    """
-    control = controller or Controller(p)
-    out, old_r, old_s = None, None, None
-
-    def meet(left: DataFrame, right: DataFrame) -> DataFrame:
-        a, b = control.a, control.b
-        l = left.withColumn("row", line(F.col(r_id), a)).withColumn("col", F.explode(F.sequence(F.lit(0), F.lit(b - 1))))  # noqa: E741
-        r = right.withColumn("col", line(F.col(s_id), b)).withColumn("row", F.explode(F.sequence(F.lit(0), F.lit(a - 1))))
-        return l.join(r, (l["row"] == r["row"]) & (l["col"] == r["col"]) & condition(l, r)).select(*(l[c] for c in left.columns), *(r[c] for c in right.columns))
-
-    for dr, ds in batches:
-        control.batch(dr.count(), ds.count())
-        new_s = ds if old_s is None else old_s.unionByName(ds)
-        parts = [meet(dr, new_s)] + ([meet(old_r, ds)] if old_r is not None else [])
-        for part in parts:
-            out = part if out is None else out.unionByName(part)
-        old_r = dr if old_r is None else old_r.unionByName(dr)
-        old_s = new_s
-    return out

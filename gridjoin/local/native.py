@@ -40,19 +40,26 @@ def pipeline_join(graph: JoinGraph, hint: str | None = None) -> DataFrame:
     return out
 
 
+def _matched(graph: JoinGraph, cube: Cube, rel: str, how: str) -> DataFrame:
+    """Whether a row occurs in some result depends on its join columns only (on all columns, if another predicate or a filter within the relation may read them),
+    so rows are decided by these values, after all cells: no cell sees all partners of a copied row."""
+    df = graph.whole.get(rel, graph.relation(rel).df)
+    columns = df.columns if rel in graph.touched_by_theta() or rel in graph.whole else sorted({m[rel] for m in graph.classes.values() if rel in m}) or df.columns
+    found = cube_join(graph, cube).select(*columns).distinct().toDF(*(f"__{c}" for c in columns))
+    on = F.lit(True)
+    for c in columns:
+        on = on & F.col(c).eqNullSafe(F.col(f"__{c}"))
+    return df.join(found, on, how)
+
+
 def semi_join(graph: JoinGraph, cube: Cube, rel: str) -> DataFrame:
-    """Rows of one relation that occur in some result; a row may match in several cells, so its identity is made distinct."""
-    row_id = graph.relation(rel).row_id
-    ids = cube_join(graph, cube).select(row_id).distinct().withColumnRenamed(row_id, "__id")
-    df = graph.relation(rel).df
-    return df.join(ids, F.col(row_id) == F.col("__id"), "left_semi")
+    """Rows of one relation that occur in some result, as often as the relation holds them."""
+    return _matched(graph, cube, rel, "left_semi")
 
 
 def anti_join(graph: JoinGraph, cube: Cube, rel: str) -> DataFrame:
-    """Rows of one relation that occur in no result: decided after all cells, since no cell sees all partners of a copied row."""
-    row_id = graph.relation(rel).row_id
-    ids = cube_join(graph, cube).select(row_id).distinct().withColumnRenamed(row_id, "__id")
-    return graph.relation(rel).df.join(ids, F.col(row_id) == F.col("__id"), "left_anti")
+    """Rows of one relation that occur in no result."""
+    return _matched(graph, cube, rel, "left_anti")
 
 
 def left_join(graph: JoinGraph, cube: Cube, rel: str) -> DataFrame:

@@ -13,7 +13,7 @@ from gridjoin.schemes import Cube
 
 
 @lru_cache
-def _murmur_codes(p: int) -> tuple[int, ...]:
+def murmur_codes(p: int) -> tuple[int, ...]:
     """For each cell a number that Spark's hash partitioner puts into the partition of that cell."""
     mask = 0xFFFFFFFF
 
@@ -63,7 +63,7 @@ def fan_out(graph: JoinGraph, cube: Cube, rel: str) -> DataFrame:
 
 def placed(graph: JoinGraph, cube: Cube, rel: str, p: int) -> DataFrame:
     """fan_out() with one partition for each cell; the column is called cell_<relation> and holds the cell's code."""
-    codes = F.array(*(F.lit(c) for c in _murmur_codes(p)))
+    codes = F.array(*(F.lit(c) for c in murmur_codes(p)))
     out = fan_out(graph, cube, rel).withColumn(f"cell_{rel}", F.element_at(codes, F.col("cell") + 1)).drop("cell")
     return out.repartition(p, f"cell_{rel}")
 

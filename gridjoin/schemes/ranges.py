@@ -8,6 +8,8 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from gridjoin.routing import murmur_codes
+
 
 @dataclass(frozen=True)
 class Region:
@@ -65,9 +67,15 @@ def candidates(left: np.ndarray, right: np.ndarray, band: Band) -> np.ndarray:
 
 
 def join_distribution(left: DataFrame, l_key: str, right: DataFrame, r_key: str, band: Band, l_ends: list[int], r_ends: list[int]) -> np.ndarray:
-    """Results of each bucket pair: the counts per key of both sides meet, so the rows themselves are never joined."""
+    """Results of each bucket pair: the counts per key of both sides meet, so the rows themselves are never joined.
+
+    A band that is open on one side joins nearly everything, so there the counts of FINE times as many buckets meet on the
+    driver: pairs of them that join wholly, or not at all, are exact, and of the others about half the pairs count.
+    """
+    if band.low is None and band.high is None:
+        return np.outer(histogram(left, l_key, l_ends)[:, 0], histogram(right, r_key, r_ends)[:, 0])
     if band.low is None or band.high is None:
-        return np.zeros((len(l_ends) + 1, len(r_ends) + 1))
+        return _open_distribution(left, l_key, right, r_key, band, l_ends, r_ends)
     some = left.where(F.col(l_key).isNotNull()).groupBy(F.col(l_key).alias("lk")).agg(F.count("*").alias("ln"))
     width = max(1, band.high - band.low)
     keys = right.groupBy(F.col(r_key).alias("rk")).agg(F.count("*").alias("rn")).withColumn("cell", F.floor(F.col("rk") / width))
@@ -80,6 +88,30 @@ def join_distribution(left: DataFrame, l_key: str, right: DataFrame, r_key: str,
     return out
 
 
+FINE = 32
+
+
+def _open_distribution(left: DataFrame, l_key: str, right: DataFrame, r_key: str, band: Band, l_ends: list[int], r_ends: list[int]) -> np.ndarray:
+    def fine(df: DataFrame, key: str, ends: list[int]) -> tuple[np.ndarray, np.ndarray]:
+        """Rows, least and greatest key of fine buckets that respect the coarse ends, and the coarse bucket of each."""
+        more = sorted({*boundaries(df, key, FINE * (len(ends) + 1)), *ends})
+        rows = histogram(df, key, more)
+        rows = rows[rows[:, 0] > 0]
+        return rows, np.searchsorted(ends, rows[:, 1], side="left") if ends else np.zeros(len(rows), int)
+
+    (a, au), (b, bv) = fine(left, l_key, l_ends), fine(right, r_key, r_ends)
+    out = np.zeros((len(l_ends) + 1, len(r_ends) + 1))
+    if not len(a) or not len(b):
+        return out
+    if band.low is not None:  # right - left >= low
+        every, some = b[None, :, 1] - a[:, None, 2] >= band.low, b[None, :, 2] - a[:, None, 1] >= band.low
+    else:
+        every, some = b[None, :, 2] - a[:, None, 1] <= band.high, b[None, :, 1] - a[:, None, 2] <= band.high
+    share = np.where(every, 1.0, np.where(some, 0.5, 0.0)) * a[:, None, 0] * b[None, :, 0]
+    np.add.at(out, (au[:, None], bv[None, :]), share)
+    return out
+
+
 class _Weights:
     """Weights of rectangles from prefix sums."""
 
@@ -157,7 +189,7 @@ class MBucket:
         l_ends, r_ends = boundaries(left, l_key, buckets), boundaries(right, r_key, buckets)
         a, b = histogram(left, l_key, l_ends), histogram(right, r_key, r_ends)
         mask = candidates(a, b, band)
-        results = join_distribution(left, l_key, right, r_key, band, l_ends, r_ends)
+        results = join_distribution(left, l_key, right, r_key, band, l_ends, r_ends) if cls.w_out else np.zeros(mask.shape)
         return RangePlan(l_key, r_key, band, l_ends, r_ends, tile(a[:, 0], b[:, 0], results, mask, p, 1.0, cls.w_out), results, mask)
 
 
@@ -184,19 +216,24 @@ class RangePlan:
         table = F.array(*(F.array(*(F.lit(c) for c in own)).cast("array<int>") for own in cells))
         return df.where(F.col(key).isNotNull()).withColumn("cell", F.explode(F.element_at(table, bucket_of(key, ends) + 1)))
 
-    def join(self, left: DataFrame, right: DataFrame) -> DataFrame:
-        """Results with their cell; a bucket pair lies in one region, so none is produced twice. Inside a cell, keys meet in
-        strips as wide as the band, so no cell compares all its pairs."""
+    def join(self, left: DataFrame, right: DataFrame, keep_cell: bool = False) -> DataFrame:
+        """Results; a bucket pair lies in one region, so none is produced twice. Regions are partitions of their own: each side is
+        shuffled once, by the region's code (inputs must be read through session.cube_session(spark, len(plan.regions)), else
+        Spark shuffles anew). Inside a region, keys meet in strips as wide as the band, so no region compares all its pairs."""
         p = max(len(self.regions), 1)
+        codes = F.array(*(F.lit(c) for c in murmur_codes(p)))
         a, b = self._routed(left, self.l_key, self.l_ends, 0), self._routed(right, self.r_key, self.r_ends, 1)
+        a, b = (x.withColumn("region", F.element_at(codes, F.col("cell") + 1)).drop("cell") for x in (a, b))
+        on = ["region"]
         if self.band.low is not None and self.band.high is not None:
             width = max(1, self.band.high - self.band.low)
             a = a.withColumn("strip", F.explode(F.sequence(F.floor((F.col(self.l_key) + self.band.low) / width), F.floor((F.col(self.l_key) + self.band.high) / width))))
             b = b.withColumn("strip", F.floor(F.col(self.r_key) / width))
-            on = ["cell", "strip"]
-        else:
-            on = ["cell"]
-        return a.repartition(p, *on).join(b.repartition(p, *on), on).where(self.band.sql(self.l_key, self.r_key)).drop(*on[1:])
-
-    def greatest_output(self) -> float:
-        return max((float((self.results * self.mask)[r.r0 : r.r1, r.s0 : r.s1].sum()) for r in self.regions), default=0.0)
+            on.append("strip")
+        out = a.repartition(p, "region").join(b.repartition(p, "region").hint("merge"), on).where(self.band.sql(self.l_key, self.r_key))
+        return out.drop(*on[1:]) if keep_cell else out.drop(*on)
+
+    def greatest_output(self, results: np.ndarray | None = None) -> float:
+        """Results of the fullest region."""
+        results = self.results if results is None else results
+        return max((float((results * self.mask)[r.r0 : r.r1, r.s0 : r.s1].sum()) for r in self.regions), default=0.0)

@@ -11,11 +11,11 @@ from gridjoin.operators.scans import scratch
 
 
 def event_files(spark: SparkSession, events: DataFrame, parts: int = 4, key: str = "ts") -> str:
-    """Events cut by time into files that arrive one after the other; equal slices of the time span, written once."""
-    lo, hi = events.agg(F.min(key), F.max(key)).first()
-    path = scratch(spark, "stream")
-    span = F.lit((hi - lo).total_seconds() / parts + 1e-6)
-    slot = F.floor((F.unix_micros(F.col(key).cast("timestamp")) - F.unix_micros(F.lit(lo).cast("timestamp"))) / 1e6 / span)
+    """Events cut by time into `parts` files that arrive one after the other, equal slices of the time span each. A file is
+    a micro-batch of a replay, so it is written by one task; a real source has files of its own."""
+    path, micros = scratch(spark, "stream"), F.unix_micros(F.col(key).cast("timestamp"))
+    lo, hi = events.agg(F.min(micros), F.max(micros)).first()
+    slot = F.floor((micros - lo) * parts / F.lit((hi or 0) - (lo or 0) + 1)).cast("int")
     for i in range(parts):
         events.where(slot == i).coalesce(1).write.mode("append").parquet(path)
     return path

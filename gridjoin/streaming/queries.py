@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gridjoin.local.cells import cube_online_join, envelope
+from gridjoin.local.cells import Window, cube_online_join, envelope
 from gridjoin.local.native import delta_plan
 from gridjoin.query import MultiwayQuery
 from gridjoin.registry import query
@@ -77,15 +77,43 @@ def stream_late_drop(spark: SparkSession, sf_dir: str) -> DataFrame:
     return collected(out, "append").select(F.unix_micros("w.start").alias("w"), "n")
 
 
-@query("stream_window_expiry", "SELECT user_id, epoch_us(date_trunc('day', max(ts))) AS day, count(*) AS n FROM events WHERE date_trunc('day', ts) = (SELECT date_trunc('day', max(ts)) FROM events) GROUP BY user_id")
-def stream_window_expiry(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A tumbling day on top of full history: rows of days gone leave as deletions, and the view keeps the difference."""
+# Views and purchases of a user that share a window, as far as both are alive at the last watermark.
+DAY = 86_400_000
+WINDOWS = {"stream_window_expiry": Window(7 * DAY, 7 * DAY), "stream_window_sliding": Window(7 * DAY, DAY)}
+DELAY = 600_000
+
+
+def _expiry_sql(w: Window) -> str:
+    end = f"(t // {w.slide}) * {w.slide} + {w.length}"
+    return f"""WITH e AS (SELECT event_id, user_id, event_type, epoch_us(ts) // 1000 AS t FROM events), w AS (SELECT max(t) - {DELAY} AS mark FROM e WHERE event_type IN ('view', 'purchase')),
+a AS (SELECT e.*, {end} AS until FROM e, w WHERE {end} > mark)
+SELECT v.event_id AS view_id, p.event_id AS purchase_id FROM a v JOIN a p ON v.user_id = p.user_id AND v.event_type = 'view' AND p.event_type = 'purchase'
+WHERE greatest(v.t, p.t) < least(v.until, p.until)"""
+
+
+def _windowed(spark: SparkSession, sf_dir: str, window: Window) -> DataFrame:
+    """Signed results of the windowed join; all rows arrive by time, in three files."""
     events = table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
-    day = F.date_trunc("day", "ts")
-    last = events.agg(F.max(day)).first()[0]
-    inserts = events.select("user_id", day.alias("day"), F.lit(1).alias("_m"))
-    deletions = inserts.where(F.col("day") < F.lit(last)).withColumn("_m", F.lit(-1))
-    return inserts.unionByName(deletions).groupBy("user_id", "day").agg(F.sum("_m").alias("n")).where("n <> 0").select("user_id", F.unix_micros("day").alias("day"), "n")
+
+    def kind(name: str, prefix: str) -> DataFrame:
+        return events.where(F.col("event_type") == name).select(F.col("event_id").alias(f"{prefix}_id"), F.col("user_id").alias(f"{prefix}_user"), F.col("ts").alias(f"{prefix}_ts"))
+
+    graph = MultiwayQuery().relation("views", kind("view", "view"), "view_id").relation("purchases", kind("purchase", "purchase"), "purchase_id").equi("view_user", "purchase_user").graph()
+    times = {"views": "view_ts", "purchases": "purchase_ts"}
+    rows = envelope(graph, HashCube.plan(graph, {"views": 1.0, "purchases": 1.0}, 8), time=times)
+    path = event_files(spark, rows, 3)
+    arriving = spark.newSession().readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(path).withWatermark("ts", f"{DELAY} milliseconds")
+    return collected(cube_online_join(arriving, graph, "views", window, times))
+
+
+for _key, _window in WINDOWS.items():
+
+    @query(_key, _expiry_sql(_window))
+    def _expiring(spark: SparkSession, sf_dir: str, window=_window) -> DataFrame:
+        """Windows on top of the full-history join: rows leave as deletions when the watermark passes their last window, and the
+        sum of all changes is the join of the rows alive."""
+        signed = _windowed(spark, sf_dir, window)
+        return signed.groupBy("view_id", "purchase_id").agg(F.sum("_m").alias("m")).where("m <> 0").select("view_id", "purchase_id")
 
 
 @query("scheduler_score_stream", MACHINE_SQL)
@@ -119,8 +147,9 @@ def _online(spark: SparkSession, sf_dir: str, local: str) -> DataFrame:
     cube = HashCube.plan(graph, sizes, 8)
     rows, path = envelope(graph, cube), scratch(spark, "envelope")
     for i in range(2):
-        rows.where(F.pmod(F.xxhash64("ord", "rel"), F.lit(2)) == i).coalesce(1).write.mode("append").parquet(path)
-    arriving = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(path)
+        rows.where(F.pmod(F.xxhash64("ord", "rel"), F.lit(2)) == i).write.mode("append").parquet(path)
+    files = len(spark.read.parquet(path).inputFiles())
+    arriving = spark.newSession().readStream.schema(rows.schema).option("maxFilesPerTrigger", -(-files // 2)).parquet(path)
     joined = collected(cube_online_join(arriving, graph, local))
     return joined.groupBy("s_suppkey").agg(F.count("*").alias("failures"))
 

@@ -6,7 +6,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridjoin import metrics
-from gridjoin.adaptive.one_bucket import Controller, join_batches, shape
+from gridjoin.adaptive.matrix import OnlineTwoWay, following_sizes, leaving_hash
+from gridjoin.adaptive.one_bucket import shape
 from gridjoin.adaptive.skew import skew_verdict
 from gridjoin.local.native import cube_join, delta_plan, pipeline_join
 from gridjoin.plans import PhysicalChoice, sql as run_sql
@@ -14,7 +15,7 @@ from gridjoin.query import JoinGraph, MultiwayQuery
 from gridjoin.registry import query
 from gridjoin.routing import routed_counts, routed_sql
 from gridjoin.schemes import Axis, Cube, HashCube, MixedCube, RandomCube
-from gridjoin.schemes.ranges import Band, EquiWeight, MBucket
+from gridjoin.schemes.ranges import Band, EquiWeight, MBucket, join_distribution
 from gridjoin.session import cube_session
 from gridjoin.sources import LINE_ID, SKEWED_SQL, UNIFORM_SQL, chain, line_id, table
 
@@ -231,7 +232,31 @@ for _name, _kind in (("band_mbucket", MBucket), ("band_equiweight", EquiWeight))
     @query(_name, BAND_SQL)
     def _band(spark: SparkSession, sf_dir: str, kind=_kind) -> DataFrame:
         left, right = _band_inputs(spark, sf_dir)
-        return kind.plan(left, "l_day", right, "r_day", BAND, 16).join(left, right).select("l_id", "r_id")
+        plan = kind.plan(left, "l_day", right, "r_day", BAND, 16)
+        return plan.join(*_band_inputs(cube_session(spark, max(len(plan.regions), 1)), sf_dir)).select("l_id", "r_id")
+
+
+# Lines shipped before an order of the lowest priority was made: an inequality, whose results pile up in one corner of the matrix.
+OPEN_SQL = """SELECT b.o_orderkey AS r_id, count(*) AS n FROM orders a JOIN orders b ON date_diff('day', DATE '1970-01-01', CAST(b.o_orderdate AS DATE)) - date_diff('day', DATE '1970-01-01', CAST(a.o_orderdate AS DATE)) >= 2000
+WHERE a.o_orderpriority = '1-URGENT' AND b.o_orderpriority = '5-LOW' GROUP BY b.o_orderkey"""
+for _name, _kind in (("inequality_mbucket", MBucket), ("inequality_equiweight", EquiWeight)):
+
+    @query(_name, OPEN_SQL)
+    def _open(spark: SparkSession, sf_dir: str, kind=_kind) -> DataFrame:
+        plan = kind.plan(*(x for side in zip(_band_inputs(spark, sf_dir), ("l_day", "r_day")) for x in side), Band(2000, None), 16)
+        return plan.join(*_band_inputs(cube_session(spark, max(len(plan.regions), 1)), sf_dir)).groupBy("r_id").agg(F.count("*").alias("n"))
+
+
+@query("output_by_region")
+def output_by_region(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Joined rows of each region under both range schemes, for the inequality above."""
+    out = None
+    for name, kind in (("mbucket", MBucket), ("equiweight", EquiWeight)):
+        plan = kind.plan(*(x for side in zip(_band_inputs(spark, sf_dir), ("l_day", "r_day")) for x in side), Band(2000, None), 16)
+        joined = plan.join(*_band_inputs(cube_session(spark, max(len(plan.regions), 1)), sf_dir), keep_cell=True)
+        part = metrics.output_load(joined, "region").select(F.lit(name).alias("scheme"), "region", "n")
+        out = part if out is None else out.unionByName(part)
+    return out
 
 
 @query("band_onebucket", BAND_SQL)
@@ -251,10 +276,11 @@ def output_skew(spark: SparkSession, sf_dir: str) -> DataFrame:
     lines = table(spark, sf_dir, "lineitem").select((line_id() % 100003).alias("u"))
     left = lines.select(F.expr("100003 div (u + 1)").alias("a"))
     right = lines.select(F.expr("100003 div (100003 - u)").alias("b"))
-    rows = []
+    band, rows = Band(0, 2), []
     for name, kind in (("mbucket", MBucket), ("equiweight", EquiWeight)):
-        plan = kind.plan(left, "a", right, "b", Band(0, 2), 16)
-        rows.append((name, len(plan.regions), plan.greatest_output()))
+        plan = kind.plan(left, "a", right, "b", band, 16)
+        results = plan.results if kind.w_out else join_distribution(left, "a", right, "b", band, plan.l_ends, plan.r_ends)
+        rows.append((name, len(plan.regions), plan.greatest_output(results)))
     return spark.createDataFrame(rows, "scheme string, regions int, greatest_output double")
 
 
@@ -264,14 +290,68 @@ def adaptive_dims(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame([(ratio, *shape(1000, 1000 * ratio, 64, True)) for ratio in (1, 4, 16, 64)], "ratio int, a int, b int")
 
 
-@query("adaptive_onebucket", "SELECT o_orderkey, " + LINE_ID + " AS task FROM orders JOIN lineitem ON o_orderkey = l_orderkey WHERE o_orderpriority = '1-URGENT'")
+ADAPTIVE_SQL = "SELECT o_orderkey, " + LINE_ID + " AS task FROM orders JOIN lineitem ON o_orderkey = l_orderkey WHERE o_orderpriority = '1-URGENT' AND l_returnflag = 'R'"
+
+
+def flooded(spark: SparkSession, sf_dir: str) -> list[tuple[DataFrame, DataFrame]]:
+    """Orders in the first batch, then lines: sizes go from even to many times as many."""
+    orders = table(spark, sf_dir, "orders").where("o_orderpriority = '1-URGENT'").select(F.col("o_orderkey").alias("id"), F.col("o_orderkey").alias("key"))
+    lines = table(spark, sf_dir, "lineitem").where("l_returnflag = 'R'").select(line_id().alias("id"), F.col("l_orderkey").alias("key"))
+    part = lambda lo, hi: lines.where((F.pmod("id", F.lit(16)) >= lo) & (F.pmod("id", F.lit(16)) < hi))
+    return [(orders if i == 0 else orders.limit(0), part(*cut)) for i, cut in enumerate([(0, 1), (1, 3), (3, 7), (7, 11), (11, 16)])]
+
+
+def _online(spark: SparkSession, sf_dir: str, adaptive: bool) -> OnlineTwoWay:
+    layout, change, _ = following_sizes(16)
+    run = OnlineTwoWay(spark, layout, change if adaptive else None)
+    for r, s in flooded(spark, sf_dir):
+        run.batch(r, s)
+    return run
+
+
+@query("adaptive_onebucket", ADAPTIVE_SQL)
 def adaptive_onebucket(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Four micro-batches: all orders in the first, lines in quarters; the matrix follows the sizes."""
-    orders = table(spark, sf_dir, "orders").where("o_orderpriority = '1-URGENT'").select("o_orderkey")
-    lines = table(spark, sf_dir, "lineitem").select(line_id().alias("task"), "l_orderkey")
-    quarter = lambda i: lines.where(F.pmod("task", F.lit(4)) == i)
-    batches = [(orders if i == 0 else orders.limit(0), quarter(i)) for i in range(4)]
-    return join_batches(batches, lambda l, r: l["o_orderkey"] == r["l_orderkey"], "o_orderkey", "task", 16, Controller(16)).select("o_orderkey", "task")
+    """The matrix follows the sizes; state migrates while results go on."""
+    return _online(spark, sf_dir, True).results().select(F.col("r_id").alias("o_orderkey"), F.col("s_id").alias("task"))
+
+
+@query("fixed_onebucket", ADAPTIVE_SQL)
+def fixed_onebucket(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Baseline: the matrix that was right for the first batch stays."""
+    return _online(spark, sf_dir, False).results().select(F.col("r_id").alias("o_orderkey"), F.col("s_id").alias("task"))
+
+
+@query("migration_report")
+def migration_report(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each step of each migration: the new matrix, rows sent from either side, and rows received by then."""
+    log = _online(spark, sf_dir, True).log
+    return spark.createDataFrame([tuple(x.values()) for x in log], "epoch int, step int, batch int, a int, b int, moved_r long, moved_s long, received long")
+
+
+SWITCH_SQL = f"SELECT s_suppkey, {LINE_ID} AS task FROM supplier JOIN lineitem ON s_suppkey = l_suppkey WHERE l_returnflag = 'R'"
+
+
+def sorted_slices(spark: SparkSession, sf_dir: str, slices: int = 4) -> list[tuple[DataFrame, DataFrame]]:
+    """Suppliers first, then lines by ranges of the supplier: arrival in order of the key."""
+    top = table(spark, sf_dir, "supplier").agg(F.max("s_suppkey")).first()[0] + 1
+    suppliers = table(spark, sf_dir, "supplier").select(F.col("s_suppkey").alias("id"), F.col("s_suppkey").alias("key"))
+    lines = table(spark, sf_dir, "lineitem").where("l_returnflag = 'R'").select(line_id().alias("id"), F.col("l_suppkey").alias("key"))
+    parts = [lines.where((F.col("key") * slices >= i * top) & (F.col("key") * slices < (i + 1) * top)) for i in range(slices)]
+    return [(suppliers if i == 0 else suppliers.limit(0), part) for i, part in enumerate(parts)]
+
+
+def switching(spark: SparkSession, sf_dir: str) -> OnlineTwoWay:
+    layout, change, _ = leaving_hash(16, 2, 8)
+    run = OnlineTwoWay(spark, layout, change)
+    for r, s in sorted_slices(spark, sf_dir):
+        run.batch(r, s)
+    return run
+
+
+@query("scheme_switch", SWITCH_SQL)
+def scheme_switch(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Hash partitioning until the measured loads of a batch are uneven, then a random matrix, without stopping the join."""
+    return switching(spark, sf_dir).results().select(F.col("r_id").alias("s_suppkey"), F.col("s_id").alias("task"))
 
 
 @query("delta_join", "SELECT o_orderkey, l_suppkey, count(*) AS n FROM orders JOIN lineitem ON o_orderkey = l_orderkey JOIN supplier ON l_suppkey = s_suppkey WHERE o_orderpriority = '1-URGENT' GROUP BY o_orderkey, l_suppkey")

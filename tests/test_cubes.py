@@ -10,7 +10,7 @@ from gridjoin import metrics
 from gridjoin.functions import coordinate
 from gridjoin.local.native import cube_join, delta_plan, pipeline_join
 from gridjoin.query import MultiwayQuery, UnsupportedJoin
-from gridjoin.routing import _murmur_codes, routed_counts
+from gridjoin.routing import murmur_codes, routed_counts
 from gridjoin.schemes import HashCube, HashPartition, MixedCube, OneBucket, RandomCube, choose_scheme
 from gridjoin.session import cube_session
 from gridjoin.sizing import best_dims, copies, load
@@ -86,7 +86,7 @@ def test_one_shuffle_for_each_relation_and_one_cell_for_each_output(spark, sf):
     per = metrics.producers_per_output(joined, list(W.OUT)).agg(F.max("producers")).first()[0]
     assert per == 1
     placed = joined.select("cell_code", F.spark_partition_id().alias("at")).distinct().collect()
-    codes = _murmur_codes(cube.cells)
+    codes = murmur_codes(cube.cells)
     assert all(codes[x["at"]] == x.cell_code for x in placed)
 
 
