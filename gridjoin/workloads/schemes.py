@@ -211,11 +211,6 @@ def skew_verdicts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "rel string, key string, skew_free boolean").groupBy("rel", "key").agg(F.bool_and("skew_free").alias("skew_free"))
 
 
-@query("resilience_report")
-def resilience_report(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return metrics.resilience_report(spark)
-
-
 # Two-way band join of urgent and low-priority orders.
 BAND_SQL = """SELECT a.o_orderkey AS l_id, b.o_orderkey AS r_id FROM orders a JOIN orders b ON date_diff('day', DATE '1970-01-01', CAST(b.o_orderdate AS DATE)) - date_diff('day', DATE '1970-01-01', CAST(a.o_orderdate AS DATE)) BETWEEN 0 AND 1
 WHERE a.o_orderpriority = '1-URGENT' AND b.o_orderpriority = '5-LOW'"""

@@ -249,3 +249,35 @@ def test_plans(spark):
     tasks = assign_parallelism({"x": 80.0, "y": 15.0, "z": 5.0}, 20)
     assert sum(tasks.values()) <= 20 and min(tasks.values()) >= 1 and tasks["x"] > tasks["y"]
     assert utilisation({"x": 8.0, "y": 1.0}, {"x": 1, "y": 1}, 10.0) == {"x": (0.8, "balanced"), "y": (0.1, "idle")}
+
+
+def test_statements_are_read_from_the_analysed_plan(spark):
+    t = {"a": spark.range(30).select(F.col("id").alias("a_id"), (F.col("id") % 5).alias("a_k"), F.concat(F.lit("x and y "), F.col("id") % 3).alias("a_t")), "b": spark.range(20).select(F.col("id").alias("b_id"), (F.col("id") % 5).alias("b_k"), (F.col("id") % 7).alias("b_v"))}
+    ids = {"a": "a_id", "b": "b_id"}
+    for text in (
+        "SELECT a_id, b_id FROM a, b WHERE a_k = b_k AND b_v BETWEEN 2 AND 4 AND a_t = 'x and y 1'",
+        "SELECT a.a_id, b_id AS other FROM a JOIN b ON a.a_k = b.b_k WHERE a_id - b_id BETWEEN -3 AND 3 OR b_v = 1",
+        "SELECT a_t, count(*) AS n, max(b_v) AS top FROM a JOIN b ON a_k = b_k AND a_id < b_id + 4 GROUP BY a_t",
+        "SELECT a_k, b_v FROM a, b WHERE a_k = b_k GROUP BY a_k, b_v",
+        "SELECT a_id FROM a LEFT JOIN b ON a_k = b_k AND b_v > 5 WHERE b_id IS NULL",
+    ):
+        for choice in (PhysicalChoice("random", "merge", 4), PhysicalChoice("mixed", "indexed", 4, {"a_k"})):
+            got = sql(spark, text, t, ids, choice)
+            want = spark.sql(text)
+            assert got.columns == want.columns and sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect())), text
+
+
+def test_replication_buys_resilience(spark):
+    """The principle, as measured: what copies more stays more even, and cubes keep no intermediate relations."""
+    from gridjoin.workloads import skew
+
+    rows = {r.scheme: r for r in skew.resilience_report(spark, "/root/testdata/sf0.01").collect()}
+    for measure in ("data_skew", "temporal_skew", "fluctuation"):
+        assert rows["hash"][measure] > 2 and rows["one_bucket"][measure] < 1.4 and rows["random_cube"][measure] < 1.4
+        assert rows["mixed_cube"][measure] < rows["hash_cube"][measure]
+    assert rows["range"].temporal_skew > 2 and rows["range"].fluctuation > 2
+    assert rows["hash"].copies < rows["one_bucket"].copies < rows["random_cube"].copies and rows["hash_cube"].copies < rows["mixed_cube"].copies < rows["random_cube"].copies
+    assert rows["hash_cube"].intermediates == 0 < rows["one_bucket"].intermediates
+    span = {(r.scheme, r.arrival): r.makespan / r.work for r in skew.temporal_join_makespan(spark, "/root/testdata/sf0.01").collect()}
+    assert span["hash", "sorted"] > 0.7 and span["hash", "shuffled"] < 0.25  # one busy cell of eight, or all of them
+    assert abs(span["onebucket", "sorted"] - span["onebucket", "shuffled"]) < 0.05
