@@ -3,7 +3,8 @@
 A small reader parses the model's protobuf wire format; from it the normaliser, the marker for spaces, the piece scores and
 the byte fallback are rebuilt as a tokenizers pipeline, for unigram models and for models of ranked merges. Batches are
 encoded by the library's own threads. Parity with the sentencepiece library's own processor is verified as texts are encoded:
-every word that a worker meets is encoded and decoded by both libraries once, and so is every text that is encoded whole.
+every word that a worker meets is encoded by both libraries once, and so is every text that is encoded whole; the ids of every
+text are decoded and compared with it. parity() compares the decoders too.
 """
 
 from __future__ import annotations
@@ -208,9 +209,8 @@ class Codec:
         return self.model.dummy_prefix and not (inner or self.model.charsmap or self.model.trim_spaces or USER in self.model.kinds)
 
     def agrees(self, texts: list[str], ids: list[list[int]]) -> np.ndarray:
-        """For each text whether the sentencepiece library gives these ids and both libraries decode them alike."""
-        same = [a == b for a, b in zip(ids, self.other.encode(texts, num_threads=1))]
-        return np.array(same, bool) & np.array([a == b for a, b in zip(self.decode(ids), self.other.decode(ids, num_threads=1))], bool)
+        """For each text whether the sentencepiece library gives these ids."""
+        return np.array([a == b for a, b in zip(ids, self.other.encode(texts, num_threads=1))], bool)
 
     def encode_column(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """All ids of a string column end to end, the row offsets into them, and for each row whether parity holds.
@@ -329,7 +329,7 @@ def _encode(path: str, keep: bool):
 def encoded(docs: DataFrame, path: str = MODEL, ids: bool = True) -> DataFrame:
     """docs(doc_id, text, ...) -> one row for each row: numbers of tokens and of byte tokens, checksum of the ids (32 bits
     each, little end first), whether decoding gives the text back (the marker character counts as a space), whether the
-    sentencepiece library encodes and decodes the text's words (or the whole text) alike, and the ids.
+    sentencepiece library encodes the text's words (or the whole text) alike, and the ids.
 
     Null and empty texts have no tokens; null and repeated ids stay; other columns are ignored; an empty table gives no rows.
     path names a model file that every executor can read.
