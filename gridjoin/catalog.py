@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame, SparkSession
 from gridjoin import registry
 from gridjoin.operators import aggregates, joins, relational, scans  # noqa: F401
 from gridjoin.streaming import queries as streams  # noqa: F401
-from gridjoin.workloads import cluster, schemes, skew  # noqa: F401
+from gridjoin.workloads import cluster, schemes, skew, sweeps  # noqa: F401
 
 
 def queries() -> dict:

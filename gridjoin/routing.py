@@ -37,28 +37,37 @@ def murmur_codes(p: int) -> tuple[int, ...]:
     return tuple(out[i] for i in range(p))
 
 
-def cells_of(graph: JoinGraph, cube: Cube, rel: str) -> Column:
-    """All cells that a row of the relation goes to. Random coordinates come from the row's identity, never from a random
-    number, so a task that runs again places its rows as before."""
+def base_cell(graph: JoinGraph, cube: Cube, rel: str) -> Column:
+    """The first cell that a row of the relation goes to; the others lie at the relation's offsets from it. Random coordinates come
+    from the row's identity, never from a random number, so a task that runs again places its rows as before."""
     base: Column = F.lit(0)
     for i in cube.owners[rel]:
         axis, stride = cube.axes[i], cube.strides()[i]
         if axis.size > 1:
             key = graph.classes[axis.name][rel] if axis.kind == "hash" else graph.relation(rel).row_id
             base = base + coordinate(F.col(key), axis.size, i) * stride
-    offsets = cube.offsets(rel)
-    if len(offsets) == 1:
-        return F.array(base)
-    return F.transform(F.array(*(F.lit(o) for o in offsets)), lambda o: o + base)
+    return base
 
 
-def fan_out(graph: JoinGraph, cube: Cube, rel: str) -> DataFrame:
-    """The relation's rows with a column cell, a row for each copy; rows whose join key is null cannot match and go."""
+def every_cell(base: Column, offsets: list[int]) -> Column:
+    """All cells of a row (or of the rows counted) whose first cell is base."""
+    return F.array(base) if len(offsets) == 1 else F.transform(F.array(*(F.lit(o) for o in offsets)), lambda o: o + base)
+
+
+def cells_of(graph: JoinGraph, cube: Cube, rel: str) -> Column:
+    return every_cell(base_cell(graph, cube, rel), cube.offsets(rel))
+
+
+def joinable(graph: JoinGraph, rel: str) -> DataFrame:
+    """The relation without rows whose join key is null: they cannot match."""
     df = graph.relation(rel).df
     keys = [m[rel] for m in graph.classes.values() if rel in m]
-    if keys:
-        df = df.where(" AND ".join(f"{k} IS NOT NULL" for k in keys))
-    return df.withColumn("cell", F.explode(cells_of(graph, cube, rel)))
+    return df.where(" AND ".join(f"{k} IS NOT NULL" for k in keys)) if keys else df
+
+
+def fan_out(graph: JoinGraph, cube: Cube, rel: str) -> DataFrame:
+    """The relation's rows with a column cell, a row for each copy."""
+    return joinable(graph, rel).withColumn("cell", F.explode(cells_of(graph, cube, rel)))
 
 
 def placed(graph: JoinGraph, cube: Cube, rel: str, p: int) -> DataFrame:
@@ -69,12 +78,13 @@ def placed(graph: JoinGraph, cube: Cube, rel: str, p: int) -> DataFrame:
 
 
 def routed_counts(graph: JoinGraph, cube: Cube) -> DataFrame:
-    """cell, rel, n: rows that each cell receives, cells without any included."""
-    parts = [fan_out(graph, cube, r.name).select(F.col("cell"), F.lit(r.name).alias("rel")) for r in graph.relations]
-    out = parts[0]
-    for part in parts[1:]:
-        out = out.unionByName(part)
-    return out.groupBy("cell", "rel").agg(F.count("*").alias("n"))
+    """cell, rel, n: rows that each cell receives. Rows are counted by their first cell and only the counts are copied."""
+    out = None
+    for r in graph.relations:
+        first = joinable(graph, r.name).groupBy(base_cell(graph, cube, r.name).alias("base")).agg(F.count("*").alias("n"))
+        part = first.select(F.explode(every_cell(F.col("base"), cube.offsets(r.name))).alias("cell"), F.lit(r.name).alias("rel"), "n")
+        out = part if out is None else out.unionByName(part)
+    return out.groupBy("cell", "rel").agg(F.sum("n").alias("n"))
 
 
 def routed_sql(graph: JoinGraph, cube: Cube) -> str:
