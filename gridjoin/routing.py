@@ -49,13 +49,10 @@ def base_cell(graph: JoinGraph, cube: Cube, rel: str) -> Column:
     return base
 
 
-def every_cell(base: Column, offsets: list[int]) -> Column:
-    """All cells of a row (or of the rows counted) whose first cell is base."""
-    return F.array(base) if len(offsets) == 1 else F.transform(F.array(*(F.lit(o) for o in offsets)), lambda o: o + base)
-
-
 def cells_of(graph: JoinGraph, cube: Cube, rel: str) -> Column:
-    return every_cell(base_cell(graph, cube, rel), cube.offsets(rel))
+    """All cells that a row of the relation goes to."""
+    base, offsets = base_cell(graph, cube, rel), cube.offsets(rel)
+    return F.array(base) if len(offsets) == 1 else F.transform(F.array(*(F.lit(o) for o in offsets)), lambda o: o + base)
 
 
 def joinable(graph: JoinGraph, rel: str) -> DataFrame:
@@ -79,12 +76,15 @@ def placed(graph: JoinGraph, cube: Cube, rel: str, p: int) -> DataFrame:
 
 def routed_counts(graph: JoinGraph, cube: Cube) -> DataFrame:
     """cell, rel, n: rows that each cell receives. Rows are counted by their first cell and only the counts are copied."""
-    out = None
+    first, offsets = None, None
     for r in graph.relations:
-        first = joinable(graph, r.name).groupBy(base_cell(graph, cube, r.name).alias("base")).agg(F.count("*").alias("n"))
-        part = first.select(F.explode(every_cell(F.col("base"), cube.offsets(r.name))).alias("cell"), F.lit(r.name).alias("rel"), "n")
-        out = part if out is None else out.unionByName(part)
-    return out.groupBy("cell", "rel").agg(F.sum("n").alias("n"))
+        part = joinable(graph, r.name).select(F.lit(r.name).alias("rel"), base_cell(graph, cube, r.name).alias("base"))
+        first = part if first is None else first.unionByName(part)
+        own = F.array(*(F.lit(o) for o in cube.offsets(r.name)))
+        offsets = F.when(F.col("rel") == r.name, own) if offsets is None else offsets.when(F.col("rel") == r.name, own)
+    counted = first.groupBy("rel", "base").agg(F.count("*").alias("n"))
+    placed = counted.select(F.explode(F.transform(offsets, lambda o: o + F.col("base"))).alias("cell"), "rel", "n")
+    return placed.groupBy("cell", "rel").agg(F.sum("n").alias("n"))
 
 
 def routed_sql(graph: JoinGraph, cube: Cube) -> str:
