@@ -45,23 +45,6 @@ class PeriodicRange:
         return F.size(F.filter(F.array(*(F.lit(e) for e in self.ends)), lambda e: e < F.col(key)))
 
 
-@dataclass
-class ReorderingPipeline:
-    """A pipeline of two-way joins over a chain that rebuilds its intermediate relation when the other order would be smaller."""
-
-    order: str = "rs"
-    rebuilt: int = 0
-    log: list[tuple[str, int, int]] = field(default_factory=list)
-
-    def batch(self, rs: int, st: int, stored: int) -> None:
-        """rs and st: sizes the two candidate intermediates have by now; stored: base rows a rebuild has to read."""
-        best = "rs" if rs <= st else "st"
-        if best != self.order:
-            self.order = best
-            self.rebuilt += stored
-        self.log.append((self.order, min(rs, st), self.rebuilt))
-
-
 def assign_parallelism(work: dict[str, float], budget: int) -> dict[str, int]:
     """Tasks for each component in proportion to its work, at least one each, no more than the budget in all."""
     total = sum(work.values()) or 1.0

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from gridjoin import metrics
 from gridjoin.adaptive.reorder import ReorderingJoin
 from gridjoin.functions import mix
+from gridjoin.plans import PhysicalChoice, run_demo
 from gridjoin.registry import query
 from gridjoin.routing import base_cell, routed_counts, routed_sql
 from gridjoin.schemes import Cube, HashCube, MixedCube, RandomCube
@@ -204,3 +205,26 @@ def reordering_report(spark: SparkSession, sf_dir: str) -> DataFrame:
     a cube keeps)."""
     rows = [(name, *x) for name, on in (("adaptive", True), ("fixed", False)) for x in reordered(spark, sf_dir, on).log]
     return spark.createDataFrame(rows, "pipeline string, batch int, order string, intermediate long, rebuilt long, stored long")
+
+
+DEMO = "SELECT s_suppkey, count(*) AS failures FROM jobs, tasks, machines WHERE o_orderkey = l_orderkey AND l_suppkey = s_suppkey AND o_orderpriority = '1-URGENT' AND l_returnflag = 'R' GROUP BY s_suppkey"
+DEMO_IDS = {"jobs": "o_orderkey", "tasks": "task", "machines": "s_suppkey"}
+DEMO_CHOICES = [PhysicalChoice("pipeline")] + [PhysicalChoice(s, local, 8, {"o_orderkey"}) for s in ("hash", "random", "mixed") for local in ("merge", "indexed")] + [PhysicalChoice("hash", "views", 8)]
+
+
+def demo_tables(sf_dir: str):
+    """Reads jobs, tasks and machines with a session."""
+    return lambda s: {
+        "jobs": table(s, sf_dir, "orders").select("o_orderkey", "o_orderpriority"),
+        "tasks": table(s, sf_dir, "lineitem").select(line_id().alias("task"), "l_orderkey", "l_suppkey", "l_returnflag"),
+        "machines": table(s, sf_dir, "supplier").select("s_suppkey"),
+    }
+
+
+_ROWS_OUT = "(SELECT count(*) FROM (SELECT l_suppkey FROM orders JOIN lineitem ON o_orderkey = l_orderkey JOIN supplier ON l_suppkey = s_suppkey WHERE o_orderpriority = '1-URGENT' AND l_returnflag = 'R' GROUP BY l_suppkey))"
+
+
+@query("demo_runs", " UNION ALL ".join(f"SELECT '{c.scheme}' AS scheme, '{c.local}' AS local, {_ROWS_OUT} AS rows_out" for c in DEMO_CHOICES))
+def demo_runs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The failing-machines statement under each scheme and local join; plans.run_demo gives the measures beside the rows."""
+    return run_demo(spark, DEMO, demo_tables(sf_dir), DEMO_IDS, DEMO_CHOICES).select("scheme", "local", "rows_out")

@@ -8,7 +8,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from gridjoin.adaptive.controller import PeriodicRange, ReorderingPipeline, SchemeController, assign_parallelism, utilisation
+from gridjoin.adaptive.controller import PeriodicRange, SchemeController, assign_parallelism, utilisation
 from gridjoin.adaptive.one_bucket import Controller, migration_plan, shape
 from gridjoin.adaptive.skew import check_independence, skew_verdict
 from gridjoin.local.cells import cube_local_join, cube_online_join, envelope
@@ -233,10 +233,6 @@ def test_controller_and_readjustment(spark):
     p = PeriodicRange(4)
     p.observe(spark.range(100).toDF("k"), "k")
     assert len(p.ends) == 3 and spark.range(100).toDF("k").groupBy(p.cell("k")).count().count() == 4
-    pipe = ReorderingPipeline()
-    pipe.batch(10, 100, 50)
-    pipe.batch(1000, 100, 50)
-    assert pipe.order == "st" and pipe.rebuilt == 50
 
 
 def test_plans(spark):
