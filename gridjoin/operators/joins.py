@@ -32,7 +32,7 @@ for _name, _sql in (("semi", "IN"), ("anti", "NOT IN")):
 
 @query("join_cross_small", "SELECT r_name, n_name FROM region, nation")
 def join_cross_small(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return table(spark, sf_dir, "region").select("r_name").crossJoin(F.broadcast(table(spark, sf_dir, "nation").select("n_name")))
+    return table(spark, sf_dir, "region").select("r_name").crossJoin(table(spark, sf_dir, "nation").select("n_name"))
 
 
 @query("join_self", "SELECT a.n_name AS a, b.n_name AS b FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey AND a.n_nationkey < b.n_nationkey")
@@ -70,7 +70,7 @@ def join_salted(spark: SparkSession, sf_dir: str, salts: int = 4) -> DataFrame:
 
 @query("join_nested_loop", "SELECT n_name, count(*) AS n FROM nation JOIN region ON n_regionkey >= r_regionkey GROUP BY n_name")
 def join_nested_loop(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return table(spark, sf_dir, "nation").join(F.broadcast(table(spark, sf_dir, "region")), F.expr("n_regionkey >= r_regionkey")).groupBy("n_name").agg(F.count("*").alias("n"))
+    return table(spark, sf_dir, "nation").join(table(spark, sf_dir, "region"), F.expr("n_regionkey >= r_regionkey")).groupBy("n_name").agg(F.count("*").alias("n"))
 
 
 @query("join_theta", "SELECT s_suppkey, count(*) AS n FROM supplier JOIN customer ON s_nationkey = c_nationkey AND s_acctbal > c_acctbal GROUP BY s_suppkey")

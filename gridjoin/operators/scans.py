@@ -17,8 +17,11 @@ from gridjoin.sources import table
 
 
 def scratch(spark: SparkSession, kind: str) -> str:
-    """A fresh folder that driver and executors share; the system's temporary one only where the session names none."""
-    folder = spark.conf.get("spark.checkpoint.dir", None) or _own()
+    """A fresh folder that driver and executors share; the system's temporary one only in local sessions that name none."""
+    folder = spark.conf.get("spark.checkpoint.dir", None)
+    if not folder and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+    folder = folder or _own()
     return f"{folder.rstrip('/')}/gridjoin-{kind}-{uuid.uuid4().hex}"
 
 

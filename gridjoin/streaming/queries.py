@@ -70,7 +70,8 @@ def stream_join_interval(spark: SparkSession, sf_dir: str) -> DataFrame:
     return collected(out.select("view_id", "purchase_id"))
 
 
-@query("stream_late_drop")
+@query("stream_late_drop", """SELECT epoch_us(ts) // 3600000000 * 3600000000 AS w, count(*) AS n FROM events, (SELECT max(epoch_us(ts)) - 7200000000 AS mark FROM events)
+WHERE epoch_us(ts) // 3600000000 * 3600000000 + 3600000000 <= mark GROUP BY 1""")
 def stream_late_drop(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Windows close two hours behind the latest event; what is later is dropped and what closed is emitted."""
     out = _events(spark, sf_dir, 4).withWatermark("ts", "2 hours").groupBy(F.window("ts", "1 hour").alias("w")).agg(F.count("*").alias("n"))
