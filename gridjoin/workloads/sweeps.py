@@ -29,20 +29,21 @@ def _scaled(scheme: str, p: int) -> Cube:
 
 def _scaling_sql(scheme: str, p: int) -> str:
     cube = _scaled(scheme, p)
-    return f"""SELECT '{scheme}' AS scheme, {p} AS machines, '{shown(cube)}' AS dims, routed, max_load, cells_used, round(max_load / h, 4) AS load_in_h, round(max_load * cells_used / routed, 4) AS skew_degree
+    return f"""SELECT '{scheme}' AS scheme, {p} AS machines, '{shown(cube)}' AS dims, routed, max_load, cells_used, max_load / h AS load_in_h, max_load * cells_used / CAST(routed AS DOUBLE) AS skew_degree
 FROM (WITH c AS ({routed_sql(_Names(), cube)}), l AS (SELECT cell, sum(n) AS load FROM c GROUP BY cell)
 SELECT CAST(sum(load) AS BIGINT) AS routed, CAST(max(load) AS BIGINT) AS max_load, count(*) AS cells_used, CAST((SELECT count(*) FROM r) AS DOUBLE) AS h FROM l)"""
 
 
 @query("scaling_in_machines", f"WITH {SKEWED_SQL} " + " UNION ALL ".join(_scaling_sql(s, p) for s in PLANS for p in MACHINES))
 def scaling_in_machines(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Fullest cell of the skewed chain as machines are added: the hash cube stops at the heavy key, the mixed cube goes on."""
+    """Fullest cell of the skewed chain as machines are added: the hash cube stops at the heavy key, the mixed cube goes on.
+    Quotients are not rounded: a tie of the last digit would fall differently in other engines."""
     h = table(spark, sf_dir, "lineitem").count()
     graph, out = example_graph(spark, sf_dir, True), None
     for scheme in PLANS:
         for p in MACHINES:
             cube = _scaled(scheme, p)
-            one = metrics.load_summary(routed_counts(graph, cube), h).select(F.lit(scheme).alias("scheme"), F.lit(p).alias("machines"), F.lit(shown(cube)).alias("dims"), "routed", "max_load", "cells_used", "load_in_h", "skew_degree")
+            one = metrics.load_summary(routed_counts(graph, cube), h).select(F.lit(scheme).alias("scheme"), F.lit(p).alias("machines"), F.lit(shown(cube)).alias("dims"), "routed", "max_load", "cells_used", (F.col("max_load") / float(h)).alias("load_in_h"), (F.col("max_load") * F.col("cells_used") / F.col("routed")).alias("skew_degree"))
             out = one if out is None else out.unionByName(one)
     return out
 
