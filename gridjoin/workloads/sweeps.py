@@ -43,7 +43,7 @@ def scaling_in_machines(spark: SparkSession, sf_dir: str) -> DataFrame:
     for scheme in PLANS:
         for p in MACHINES:
             cube = _scaled(scheme, p)
-            one = metrics.load_summary(routed_counts(graph, cube), h).select(F.lit(scheme).alias("scheme"), F.lit(p).alias("machines"), F.lit(shown(cube)).alias("dims"), "routed", "max_load", "cells_used", (F.col("max_load") / float(h)).alias("load_in_h"), (F.col("max_load") * F.col("cells_used") / F.col("routed")).alias("skew_degree"))
+            one = metrics.load_summary(routed_counts(graph, cube), h).select(F.lit(scheme).alias("scheme"), F.lit(p).alias("machines"), F.lit(shown(cube)).alias("dims"), "routed", "max_load", "cells_used", (F.col("max_load") / float(max(h, 1))).alias("load_in_h"), (F.col("max_load") * F.col("cells_used") / F.col("routed")).alias("skew_degree"))
             out = one if out is None else out.unionByName(one)
     return out
 
