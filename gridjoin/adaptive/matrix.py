@@ -8,20 +8,25 @@ the old rows where the old layout put them, and each other where the new layout
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass, field
+from itertools import chain
 
-from pyspark.sql import Column, DataFrame, Row, SparkSession
+import numpy as np
+import pandas as pd
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor
 
 from gridjoin.adaptive.controller import SchemeController
 from gridjoin.adaptive.one_bucket import Controller, line
 from gridjoin.functions import MULTIPLIERS, PRIME, SPREAD, coordinate
-from gridjoin.local.cells import _Buckets
 from gridjoin.operators.scans import scratch
 
 ADOPT, PUT, PROBE, FRESH, JOIN, DROP = range(6)  # in the order in which a machine takes them in a step, drops first
-STEP = "machine int, action int, epoch int, side string, id long, key long"
+STEP = "machine int, shard int, action int, epoch int, side string, id long, key long"
+SHARDS = 16  # of a machine's keys: a task holds the rows of one at a time
+ROW, PIECE = np.dtype([("id", "<i8"), ("key", "<i8"), ("fresh", "?")]), 1 << 16
 
 
 @dataclass(frozen=True)
@@ -66,16 +71,63 @@ class Layout:
         return F.element_at(own, line(F.col("id"), len(self.lines(side))) + 1)
 
     def holds(self, machine: int, side: str, id_: int, key: int) -> bool:
-        """Whether the row belongs to the machine: the same arithmetic as of()."""
+        """Whether the row belongs to the machine."""
+        return bool(self.holding(machine, side, np.array([id_]), np.array([key]))[0])
+
+    def holding(self, machine: int, side: str, ids: np.ndarray, keys: np.ndarray) -> np.ndarray:
+        """Which rows belong to the machine: the same arithmetic as of()."""
         mixed = lambda v: (v % PRIME * MULTIPLIERS[0] + 11) % PRIME
         if not self.machines:
-            return mixed(key) // SPREAD % self.p == machine
+            return mixed(keys) // SPREAD % self.p == machine
         lines = self.lines(side)
-        return machine in lines[int(mixed(id_) * len(lines) / float(PRIME))]
+        own = np.array([machine in line for line in lines])
+        return own[(mixed(ids) * len(lines) / float(PRIME)).astype(np.int64)]
+
+
+def _pairs(left: np.ndarray, right: np.ndarray, size: int = 1 << 18) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Ids of rows with equal keys, about `size` pairs at a time."""
+    right = right[np.argsort(right["key"], kind="stable")]
+    keys = np.ascontiguousarray(right["key"])
+    low, high = np.searchsorted(keys, left["key"], "left"), np.searchsorted(keys, left["key"], "right")
+    met = high > low
+    ids, low, n = left["id"][met], low[met], (high - low)[met]
+    ends, start = np.cumsum(n), 0
+    while start < len(n):
+        stop = max(start + 1, int(np.searchsorted(ends, size + (ends[start - 1] if start else 0), "right")))
+        m = n[start:stop]
+        at = np.arange(m.sum()) + np.repeat(low[start:stop] - (np.cumsum(m) - m), m)
+        yield np.repeat(ids[start:stop], m), right["id"][at]
+        start = stop
+
+
+def shard() -> Column:
+    """A row's shard: by its key, and apart from the hash that names machines."""
+    return coordinate(F.col("key"), SHARDS, 3).alias("shard")
+
+
+class _Kept:
+    """Rows of one layout that a machine holds, by side. State keeps them in pieces: a step reads them once and adds its own."""
+
+    def __init__(self, state):
+        self.state, self.pieces, self.n = state, {"r": [], "s": []}, 0
+        for (name,), (data,) in state.iterator():
+            self.pieces[name[0]].append(np.frombuffer(data, ROW))
+            self.n += 1
+
+    def rows(self, side: str, fresh: bool = False) -> np.ndarray:
+        """All rows of a side, or those that came after the layout changed."""
+        own = np.concatenate([np.empty(0, ROW), *self.pieces[side]])
+        return own[own["fresh"]] if fresh else own
+
+    def add(self, side: str, rows: np.ndarray) -> None:
+        for i in range(0, len(rows), PIECE):
+            self.pieces[side].append(rows[i : i + PIECE])
+            self.state.updateValue((f"{side}{self.n}",), (rows[i : i + PIECE].tobytes(),))
+            self.n += 1
 
 
 class _Machine(StatefulProcessor):
-    """Rows of two layouts at a time, by side and key; each bucket counts (id, whether it came after the layout changed)."""
+    """Rows of two layouts at a time, by side. A machine's keys are dealt to shards, which join their rows as arrays."""
 
     def __init__(self, layouts: list[Layout]):
         self.layouts = layouts
@@ -84,36 +136,40 @@ class _Machine(StatefulProcessor):
         self.slots = [handle.getMapState(name, "k string", "v binary") for name in ("even", "odd")]
 
     def handleInputRows(self, key, rows, timerValues):
-        machine, pair = key[0], Row("r_id", "s_id")
-        kept = [_Buckets("", s) for s in self.slots]
-        for row in sorted(rows, key=lambda x: (x.action != DROP, x.action)):
-            here = kept[row.epoch % 2]
-            if row.action == DROP:
-                self.slots[row.epoch % 2].clear()
-                here.clear()
-            elif row.action == ADOPT:
-                self._adopt(machine, row.epoch, kept[(row.epoch - 1) % 2], here)
-            else:
-                if row.action in (PROBE, FRESH, JOIN):
-                    other = here["s" if row.side == "r" else "r", row.key]
-                    for (id_, fresh), n in list(other.items()):
-                        if row.action != FRESH or fresh:
-                            yield from [pair(row.id, id_) if row.side == "r" else pair(id_, row.id)] * n
-                if row.action != PROBE:
-                    here[row.side, row.key][row.id, row.action == FRESH] += 1
-        for store in kept:
-            store.flush()
-
-    def _adopt(self, machine: int, epoch: int, old: _Buckets, new: _Buckets) -> None:
+        machine, step, kept = int(key[0]), pd.concat(list(rows)), {}
+        for (action, epoch), part in sorted(step.groupby(["action", "epoch"]), key=lambda x: (x[0][0] != DROP, x[0][0])):
+            if action == DROP:
+                self.slots[epoch % 2].clear()
+                continue
+            for e in (epoch - 1, epoch) if action == ADOPT else (epoch,):
+                if e % 2 not in kept:
+                    kept[e % 2] = _Kept(self.slots[e % 2])
+            here = kept[epoch % 2]
+            if action == ADOPT:
+                self._adopt(machine, epoch, kept[(epoch - 1) % 2], here)
+                continue
+            new = {side: self._array(part[part.side == side], action == FRESH) for side in "rs"}
+            if action in (PROBE, FRESH, JOIN):
+                old = {side: here.rows(side, action == FRESH) for side in "rs"}
+                met = old["s"] if action == PROBE else np.concatenate([old["s"], new["s"]])  # probing rows meet each other in the next layout
+                for r, s in chain(_pairs(new["r"], met), _pairs(old["r"], new["s"])):
+                    yield pd.DataFrame({"r_id": r, "s_id": s})
+            if action != PROBE:
+                for side in "rs":
+                    here.add(side, new[side])
+
+    def _array(self, part: pd.DataFrame, fresh: bool) -> np.ndarray:
+        out = np.empty(len(part), ROW)
+        out["id"], out["key"], out["fresh"] = part.id, part.key, fresh
+        return out
+
+    def _adopt(self, machine: int, epoch: int, old: _Kept, new: _Kept) -> None:
         """Rows that the machine holds and still needs enter the new layout without being sent."""
-        import pickle
-        from ast import literal_eval
-
-        for (name,), (data,) in list(old.state.iterator()):
-            side, key = literal_eval(name)
-            for (id_, _), n in pickle.loads(data).items():
-                if self.layouts[epoch].holds(machine, side, id_, key):
-                    new[side, key][id_, False] += n
+        for side in "rs":
+            rows = old.rows(side)
+            rows = rows[self.layouts[epoch].holding(machine, side, rows["id"], rows["key"])]
+            rows["fresh"] = False
+            new.add(side, rows)
 
     def close(self) -> None:
         pass
@@ -134,6 +190,7 @@ class OnlineTwoWay:
 
     def __post_init__(self):
         self.session = self.spark.newSession()
+        self.session.conf.set("spark.sql.shuffle.partitions", str(self.layout.p))  # a state partition for each machine
         self.session.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
         self.source, self.result, self.checkpoint, self.rows = (scratch(self.spark, name) for name in ("steps", "results", "checkpoint", "rows"))
         self.layouts, self.epoch, self.moving, self.old, self.batches, self.done = [self.layout], 0, None, None, 0, []
@@ -144,11 +201,11 @@ class OnlineTwoWay:
 
     def _routed(self, rows: DataFrame, layout: Layout, action: int, epoch: int) -> DataFrame:
         by_side = F.when(F.col("side") == "r", layout.of("r")).otherwise(layout.of("s"))
-        return rows.select(F.explode(by_side).alias("machine"), F.lit(action).alias("action"), F.lit(epoch).alias("epoch"), "side", "id", "key")
+        return rows.select(F.explode(by_side).alias("machine"), shard(), F.lit(action).alias("action"), F.lit(epoch).alias("epoch"), "side", "id", "key")
 
     def _order(self, action: int, epoch: int) -> DataFrame:
-        """A word to every machine."""
-        return self.session.range(self.layout.p).select(F.col("id").cast("int").alias("machine"), F.lit(action).alias("action"), F.lit(epoch).alias("epoch"), F.lit("").alias("side"), F.lit(0).cast("long").alias("id"), F.lit(0).cast("long").alias("key"))
+        """A word to every shard of every machine."""
+        return self.session.range(self.layout.p * SHARDS).select(F.expr(f"int(id div {SHARDS})").alias("machine"), F.expr(f"int(id % {SHARDS})").alias("shard"), F.lit(action).alias("action"), F.lit(epoch).alias("epoch"), F.lit("").alias("side"), F.lit(0).cast("long").alias("id"), F.lit(0).cast("long").alias("key"))
 
     def batch(self, r: DataFrame, s: DataFrame) -> None:
         """Takes a batch: r and s with columns id and key."""
@@ -183,7 +240,7 @@ class OnlineTwoWay:
         sides = [x for x in "rs" if not (old.machines and new.machines) or not all(set(m) <= set(old.lines(x)[i * len(old.lines(x)) // len(new.lines(x))]) for i, m in enumerate(new.lines(x)))]
         rows = self._stored(range(self.before), sides).where(F.pmod(F.xxhash64("id"), F.lit(self.chunks)) == self.moving)
         needs = F.when(F.col("side") == "r", F.array_except(new.of("r"), old.of("r"))).otherwise(F.array_except(new.of("s"), old.of("s")))
-        sent = rows.select(F.explode(needs).alias("machine"), F.lit(PUT).alias("action"), F.lit(self.epoch + 1).alias("epoch"), "side", "id", "key")
+        sent = rows.select(F.explode(needs).alias("machine"), shard(), F.lit(PUT).alias("action"), F.lit(self.epoch + 1).alias("epoch"), "side", "id", "key")
         moved = {x.side: x.n for x in sent.groupBy("side").agg(F.count("*").alias("n")).collect()}
         self.log.append({"epoch": self.epoch + 1, "step": self.moving, "batch": self.batches, "a": new.a, "b": new.b, "moved_r": moved.get("r", 0), "moved_s": moved.get("s", 0), "received": sum(self.sizes.values())})
         return sent
@@ -195,7 +252,7 @@ class OnlineTwoWay:
             rows = rows.unionByName(part)
         rows.write.mode("append").parquet(self.source)
         arriving = self.session.readStream.schema(STEP).parquet(self.source)
-        out = arriving.groupBy("machine").transformWithState(_Machine(self.layouts), "r_id long, s_id long", "append", "None")
+        out = arriving.groupBy("machine", "shard").transformWithStateInPandas(_Machine(self.layouts), "r_id long, s_id long", "append", "None")
 
         def sink(batch: DataFrame, batch_id: int) -> None:
             batch.write.mode("overwrite").parquet(f"{self.result}/batch={batch_id}")
