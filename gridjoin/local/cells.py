@@ -7,7 +7,10 @@ from collections import defaultdict
 from collections.abc import Iterator
 from dataclasses import dataclass
 
+import numpy as np
+import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Row
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -15,6 +18,7 @@ from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.streaming import StatefulProcessor
 
 from gridjoin.local.online import LOCALS, IndexedLocalJoin, LocalGraph, ViewTreeLocalJoin
+from gridjoin.local.sets import SetJoin
 from gridjoin.query import JoinGraph, UnsupportedJoin, gap_of
 from gridjoin.routing import fan_out
 from gridjoin.schemes import Cube
@@ -67,6 +71,41 @@ class _Shape:
         self.rest = [text for text, _ in graph.theta if not (g := gap_of(text)) or not {g.left, g.right} <= set(graph.owner)]
         self.keys = {c for m in graph.classes.values() for c in m.values()} | {c for g in self.gaps for c in (g.left, g.right)}
 
+        self.fields = {r.name: to_arrow_schema(r.df.schema) for r in graph.relations}
+        plain = self.local()
+        self.key_types = [self._key_type([self.fields[r].field(i).type for r, i in c.items()]) for c in plain.classes]
+        linked = {r for c in plain.classes for r in c} == set(self.columns) and len(plain.components(frozenset(self.columns))) == 1
+        self.sets = not plain.theta and not plain.same and None not in self.key_types and linked and len(self.columns) > 1
+
+    @staticmethod
+    def _key_type(types: list[pa.DataType]) -> pa.DataType | None:
+        """The type in which a key's columns meet as sets; None if they must meet row by row."""
+        if all(map(pa.types.is_integer, types)):
+            return pa.int64()
+        simple = pa.types.is_string(types[0]) or pa.types.is_date(types[0]) or pa.types.is_timestamp(types[0]) or pa.types.is_boolean(types[0])
+        return types[0] if simple and len(set(types)) == 1 else None
+
+    def named(self, graph: LocalGraph, rel: str, rows: pa.Table, first: int = 0) -> pa.Table:
+        """Keys of a relation's rows and their numbers, for joins of sets."""
+        keys = {f"k{i}": rows.column(c[rel]).cast(t) for i, (c, t) in enumerate(zip(graph.classes, self.key_types)) if rel in c}
+        return pa.table(keys | {f"n{rel}": pa.array(np.arange(first, first + rows.num_rows))})
+
+    def taken(self, found: pa.Table, rows: dict[str, pa.Table]) -> pa.Table:
+        """Results of a join of sets with their columns."""
+        parts = {rel: rows[rel].take(found.column(f"n{rel}")) for rel in self.columns}
+        return pa.table([c for rel in self.columns for c in parts[rel].columns], schema=self.arrow)
+
+    def as_sets(self, local: str, cell: pa.Table) -> pa.Table:
+        """What results() gives, by a join of sets."""
+        graph = self.local()
+        join, rows, out = SetJoin(graph, local), {}, []
+        for rel in self.columns:
+            own = cell.column(f"r_{rel}").filter(pc.equal(cell.column("rel"), rel))
+            rows[rel] = pa.table([pa.chunked_array(x, f.type) for x, f in zip(zip(*(c.flatten() for c in own.chunks)), self.fields[rel])], schema=self.fields[rel]) if own.num_chunks and len(own) else self.fields[rel].empty_table()
+            if rows[rel].num_rows and (found := join.on_set(rel, self.named(graph, rel, rows[rel]))) is not None:
+                out.append(found)
+        return self.taken(pa.concat_tables(out), rows) if out else self.arrow.empty_table()
+
     def local(self, theta: list = ()) -> LocalGraph:
         return LocalGraph(self.columns, self.equi, theta, self.gaps)
 
@@ -110,6 +149,8 @@ def cube_local_join(graph: JoinGraph, cube: Cube, local: str = "views", arrival:
     shape = _Shape(graph)
 
     def run(cell: pa.Table) -> pa.Table:
+        if shape.sets and local in ("indexed", "views"):
+            return shape.as_sets(local, cell)
         return shape.results(LOCALS[local](shape.local()), cell)
 
     return _holding(envelope(graph, cube, arrival).groupBy("cell").applyInArrow(run, shape.schema), shape)
