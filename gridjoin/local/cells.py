@@ -272,6 +272,60 @@ class _CellJoin(StatefulProcessor):
         pass
 
 
+class _CellSets(StatefulProcessor):
+    """The local join of one cell for equalities, a batch at a time: relations and views are keyed state in pieces of Arrow tables. A
+    batch reads a cell's pieces once and adds its own, so a cell's rows must fit a task."""
+
+    PIECE = 1 << 16
+
+    def __init__(self, shape: _Shape, local: str):
+        self.shape, self.local = shape, local
+
+    def init(self, handle) -> None:
+        self.state = handle.getMapState("pieces", "k string", "v binary")
+
+    def _kept(self, nodes: int) -> dict[str, list[pa.Table]]:
+        """Pieces of each relation (r<number>) and view (v<number>) in the order in which they came."""
+        found: dict[str, dict[int, pa.Table]] = {f"{kind}{i}": {} for kind, n in (("r", len(self.shape.columns)), ("v", nodes)) for i in range(n)}
+        for (name,), (data,) in self.state.iterator():
+            of, at = name.split("/")
+            found[of][int(at)] = pa.ipc.open_stream(bytes(data)).read_all()
+        return {of: [x for _, x in sorted(own.items())] for of, own in found.items()}
+
+    def _keep(self, of: str, at: int, rows: pa.Table) -> int:
+        for i in range(0, rows.num_rows, self.PIECE):
+            out = pa.BufferOutputStream()
+            with pa.ipc.new_stream(out, rows.schema) as writer:
+                writer.write_table(rows.slice(i, self.PIECE))
+            self.state.updateValue((f"{of}/{at}",), (out.getvalue().to_pybytes(),))
+            at += 1
+        return at
+
+    def handleInputRows(self, key, rows, timerValues):
+        batch, join = pd.concat(list(rows)), SetJoin(self.shape.local(), self.local)
+        kept = self._kept(len(join.nodes))
+        at = {of: len(own) for of, own in kept.items()}
+        for i, node in enumerate(join.nodes):
+            join.stored[node] = list(kept[f"v{i}"])
+        base, found = {}, []
+        for i, (rel, fields) in enumerate(self.shape.fields.items()):
+            own = pa.array(batch.loc[batch.rel == rel, f"r_{rel}"].tolist(), pa.struct(list(fields)))
+            new, old = pa.table(own.flatten(), schema=fields), pa.concat_tables([fields.empty_table(), *kept[f"r{i}"]])
+            base[rel] = pa.concat_tables([old, new])
+            self._keep(f"r{i}", at[f"r{i}"], new)
+            if new.num_rows and (out := join.on_set(rel, self.shape.named(join.graph, rel, new, old.num_rows))) is not None:
+                found.append(out)
+        for node, grown in join.grown:
+            of = f"v{join.nodes.index(node)}"
+            at[of] = self._keep(of, at[of], grown)
+        for out in found:
+            for i in range(0, out.num_rows, self.PIECE):
+                yield self.shape.taken(out.slice(i, self.PIECE), base).to_pandas(types_mapper=pd.ArrowDtype)
+
+    def close(self) -> None:
+        pass
+
+
 def cube_online_join(rows: DataFrame, graph: JoinGraph, local: str = "views", window: Window | None = None, times: dict[str, str] | None = None) -> DataFrame:
     """The join over a stream of an envelope: every cell keeps its local join as keyed state, and a batch's new rows give the
     results they complete. Cells are groups, so several may share a task and the cube can change without touching state partitions.
@@ -287,6 +341,8 @@ def cube_online_join(rows: DataFrame, graph: JoinGraph, local: str = "views", wi
     spark = rows.sparkSession
     spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
     schema = T.StructType([*shape.schema.fields, T.StructField("_m", T.IntegerType())]) if window else shape.schema
+    if shape.sets and not window:
+        return _holding(rows.groupBy("cell").transformWithStateInPandas(_CellSets(shape, local), schema, "append", "None"), shape)
     out = rows.groupBy("cell").transformWithState(_CellJoin(shape, local, window, times or {}), schema, "append", "EventTime" if window else "None")
     return _holding(out, shape)
 

@@ -42,7 +42,7 @@ class SetJoin:
             if out is None or not out.num_rows:
                 return None
             met, left = met | part, left - part
-        return out
+        return out.select(sorted(out.column_names))  # the same columns in the same order, whichever relation grew
 
     def on_set(self, rel: str, new: pa.Table) -> pa.Table | None:
         """Results that the new rows complete; they are stored."""
