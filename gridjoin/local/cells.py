@@ -91,8 +91,8 @@ class _Shape:
         return pa.table(keys | {f"n{rel}": pa.array(np.arange(first, first + rows.num_rows))})
 
     def taken(self, found: pa.Table, rows: dict[str, pa.Table]) -> pa.Table:
-        """Results of a join of sets with their columns."""
-        parts = {rel: rows[rel].take(found.column(f"n{rel}")) for rel in self.columns}
+        """Results of a join of sets with their columns, each in one piece: Spark takes no columns in several."""
+        parts = {rel: rows[rel].take(found.column(f"n{rel}")).combine_chunks() for rel in self.columns}
         return pa.table([c for rel in self.columns for c in parts[rel].columns], schema=self.arrow)
 
     def as_sets(self, local: str, cell: pa.Table) -> pa.Table:
@@ -301,16 +301,24 @@ class _CellSets(StatefulProcessor):
             at += 1
         return at
 
+    def _arrived(self, rows: Iterator[pd.DataFrame]) -> dict[str, pa.Table]:
+        """The batch's rows of each relation; only one piece of the batch at a time is held as Python objects."""
+        found = {rel: [fields.empty_table()] for rel, fields in self.shape.fields.items()}
+        for piece in rows:
+            for rel, own in piece.groupby("rel", sort=False):
+                fields = self.shape.fields[rel]
+                found[rel].append(pa.table(pa.array(own[f"r_{rel}"].tolist(), pa.struct(list(fields))).flatten(), schema=fields))
+        return {rel: pa.concat_tables(own).combine_chunks() for rel, own in found.items()}
+
     def handleInputRows(self, key, rows, timerValues):
-        batch, join = pd.concat(list(rows)), SetJoin(self.shape.local(), self.local)
+        join, arrived = SetJoin(self.shape.local(), self.local), self._arrived(rows)
         kept = self._kept(len(join.nodes))
         at = {of: len(own) for of, own in kept.items()}
         for i, node in enumerate(join.nodes):
             join.stored[node] = list(kept[f"v{i}"])
         base, found = {}, []
         for i, (rel, fields) in enumerate(self.shape.fields.items()):
-            own = pa.array(batch.loc[batch.rel == rel, f"r_{rel}"].tolist(), pa.struct(list(fields)))
-            new, old = pa.table(own.flatten(), schema=fields), pa.concat_tables([fields.empty_table(), *kept[f"r{i}"]])
+            new, old = arrived[rel], pa.concat_tables([fields.empty_table(), *kept[f"r{i}"]])
             base[rel] = pa.concat_tables([old, new])
             self._keep(f"r{i}", at[f"r{i}"], new)
             if new.num_rows and (out := join.on_set(rel, self.shape.named(join.graph, rel, new, old.num_rows))) is not None:
