@@ -91,8 +91,8 @@ class _Shape:
         return pa.table(keys | {f"n{rel}": pa.array(np.arange(first, first + rows.num_rows))})
 
     def taken(self, found: pa.Table, rows: dict[str, pa.Table]) -> pa.Table:
-        """Results of a join of sets with their columns, each in one piece: Spark takes no columns in several."""
-        parts = {rel: rows[rel].take(found.column(f"n{rel}")).combine_chunks() for rel in self.columns}
+        """Results of a join of sets with their columns."""
+        parts = {rel: rows[rel].take(found.column(f"n{rel}")) for rel in self.columns}
         return pa.table([c for rel in self.columns for c in parts[rel].columns], schema=self.arrow)
 
     def as_sets(self, local: str, cell: pa.Table) -> pa.Table:
@@ -328,7 +328,8 @@ class _CellSets(StatefulProcessor):
             at[of] = self._keep(of, at[of], grown)
         for out in found:
             for i in range(0, out.num_rows, self.PIECE):
-                yield self.shape.taken(out.slice(i, self.PIECE), base).to_pandas(types_mapper=pd.ArrowDtype)
+                # each column as one array: what joins give in several, pandas passes on so, and Spark's writer takes one only
+                yield self.shape.taken(out.slice(i, self.PIECE), base).combine_chunks().to_pandas(types_mapper=pd.ArrowDtype)
 
     def close(self) -> None:
         pass

@@ -7,12 +7,12 @@ from pyspark.sql import functions as F
 
 from gridjoin.local.cells import Window, cube_online_join, envelope
 from gridjoin.local.native import delta_plan
-from gridjoin.query import MultiwayQuery
+from gridjoin.query import JoinGraph, MultiwayQuery
 from gridjoin.registry import query
 from gridjoin.sources import SCHEMAS, line_id, stream, table
 from gridjoin.streaming import collected, event_files, replay
 from gridjoin.operators.scans import scratch
-from gridjoin.schemes import HashCube
+from gridjoin.schemes import Cube, HashCube
 from gridjoin.workloads.cluster import MACHINE_SQL, failing_graph, machine_score
 
 
@@ -142,10 +142,21 @@ def scheduler_score_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     return machine_score(joined)
 
 
+# Rows that a cell may keep: a task holds the cell it works on.
+CELL = 1 << 19
+
+
+def online_cube(graph: JoinGraph, sizes: dict[str, float], p: int = 8) -> Cube:
+    """The hash cube of p cells, or of so many more that the load of a cell stays within CELL."""
+    while (cube := HashCube.plan(graph, sizes, p)).predicted_load() > CELL:
+        p *= 2
+    return cube
+
+
 def _online(spark: SparkSession, sf_dir: str, local: str) -> DataFrame:
     """Failed tasks of production jobs on machines, all three relations arriving in files, joined in cells that keep state."""
     graph, sizes = failing_graph(spark, sf_dir)
-    cube = HashCube.plan(graph, sizes, 8)
+    cube = online_cube(graph, sizes)
     rows, path = envelope(graph, cube), scratch(spark, "envelope")
     for i in range(2):
         rows.where(F.pmod(F.xxhash64("ord", "rel"), F.lit(2)) == i).write.mode("append").parquet(path)
