@@ -161,7 +161,10 @@ def _online(spark: SparkSession, sf_dir: str, local: str) -> DataFrame:
     for i in range(2):
         rows.where(F.pmod(F.xxhash64("ord", "rel"), F.lit(2)) == i).write.mode("append").parquet(path)
     files = len(spark.read.parquet(path).inputFiles())
-    arriving = spark.newSession().readStream.schema(rows.schema).option("maxFilesPerTrigger", -(-files // 2)).parquet(path)
+    own = spark.newSession()
+    # A new session starts from 200; each partition keeps a state store on disk and in memory, whether it has a cell or not.
+    own.conf.set("spark.sql.shuffle.partitions", min(int(spark.conf.get("spark.sql.shuffle.partitions")), 2 * cube.cells))
+    arriving = own.readStream.schema(rows.schema).option("maxFilesPerTrigger", -(-files // 2)).parquet(path)
     joined = collected(cube_online_join(arriving, graph, local))
     return joined.groupBy("s_suppkey").agg(F.count("*").alias("failures"))
 
